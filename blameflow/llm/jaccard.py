@@ -27,7 +27,7 @@ BAND = 1.4  #: a band's longest size over its shortest
 SUB = 3  #: second-level parts; all but one of them make a signature
 SMALL_RUN = 8  #: sets that share a signature up to this number are compared with each other directly
 SIGNATURES_A_BUCKET = 1_500_000
-MOST_WORDS_HELD = 1_500_000
+MOST_WORDS_HELD = 200_000  #: a worker keeps the values of the first words it meets; others are computed each time
 _P = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -41,9 +41,9 @@ def mixed(h: np.ndarray) -> np.ndarray:
 
 class _Words(dict):
     def __missing__(self, word: bytes) -> int:
-        if len(self) > MOST_WORDS_HELD:
-            self.clear()
-        value = self[word] = xxhash.xxh64_intdigest(word)
+        value = xxhash.xxh64_intdigest(word)
+        if len(self) < MOST_WORDS_HELD:
+            self[word] = value
         return value
 
 
