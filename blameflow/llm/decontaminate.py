@@ -1,9 +1,10 @@
 """Benchmark decontamination: every passage of the corpus queries a BM25 index of the test items.
 
 The index is small and the corpus large, so the index travels. Impacts are normalised by an item's score for
-its own words, so one threshold serves all items. A passage whose terms' greatest impacts add up to less is
-left at once (two sums over arrays); the rest run block-max WAND over the inverted lists. What is retrieved
-counts only if the words of the item's question and of its answer both lie there in order.
+its own words, so one threshold serves all items. The block maxima of a passage's lists are added up for all passages
+of a batch together; a block whose sum stays below the threshold is skipped, and in the others a WAND
+pivot walks the inverted lists. What is retrieved counts only if the words of the item's question and of its
+answer both lie there in order.
 """
 
 from __future__ import annotations
@@ -25,10 +26,9 @@ K1, B = 1.2, 0.75
 THRESHOLD = 0.5  #: of an item's score for its own words
 OVERLAP = 0.5  #: of the question's and of the answer's word triples
 UNIT = 64  #: words of an item that are indexed together
-STRIDE = 64  #: passages have twice as many words and overlap by half, so that each unit lies whole in one
 LEAST_WORDS = 6  #: shorter items say too little to be told from chance, and are not searched for
-BLOCK = 32
-INDEX_WORDS = 2_000_000  #: words of test items in one index; more items take more passes
+BLOCK = 8  #: units whose impacts share a maximum
+INDEX_WORDS = 60_000  #: words of test items in one index; more items take more passes
 _PLAIN = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 
 
@@ -77,77 +77,92 @@ class BlockMaxIndex:
                 lists[self.vocabulary[w]].append((u, x / own))
         self.units = [[u for u, _ in x] for x in lists]
         self.impacts = [[v for _, v in x] for x in lists]
-        self.block_most = [[max(v[i : i + BLOCK]) for i in range(0, len(v), BLOCK)] for v in self.impacts]
-        self.most = np.array([max(v) for v in self.impacts] + [0.0])
-
-    def retrieve(self, terms: list[int], threshold: float = THRESHOLD) -> list[tuple[int, float]]:
-        """All units whose score for the distinct terms reaches the threshold."""
-        cursors = [[self.units[t][0], 0, t] for t in terms]
+        self.stride = max(map(len, units), default=1)  # passages are two strides long and start at each: a unit lies whole in one
+        n_blocks = -(-len(units) // BLOCK)
+        self.block_most = np.zeros((len(lists) + 1, n_blocks), np.float32)
+        for t, postings in enumerate(lists):
+            for u, v in postings:
+                self.block_most[t, u // BLOCK] = max(self.block_most[t, u // BLOCK], v)
+
+    def retrieve(self, terms: list[int], block: int, threshold: float = THRESHOLD) -> list[tuple[int, float]]:
+        """Units of one block whose score for the distinct terms reaches the threshold: lists ordered by their
+        next unit, up to the pivot whose summed maxima can reach it."""
+        low, end = block * BLOCK, (block + 1) * BLOCK
+        cursors = []
+        for t in terms:
+            at = bisect_left(self.units[t], low)
+            if at < len(self.units[t]) and self.units[t][at] < end:
+                cursors.append([self.units[t][at], at, t, float(self.block_most[t, block])])
         out = []
         while cursors:
             cursors.sort()
             bound, pivot = 0.0, -1
-            for k, (_, _, t) in enumerate(cursors):
-                bound += self.most[t]
-                if bound >= threshold - 1e-9:
+            for k, c in enumerate(cursors):
+                bound += c[3]
+                if bound >= threshold - 1e-6:
                     pivot = k
                     break
             if pivot < 0:
                 break
             unit = cursors[pivot][0]
-            while pivot + 1 < len(cursors) and cursors[pivot + 1][0] == unit:
-                pivot += 1
-            near, ends = 0.0, []
-            for c in cursors[: pivot + 1]:
-                at = bisect_left(self.units[c[2]], unit, c[1])
-                if at < len(self.units[c[2]]):
-                    near += self.block_most[c[2]][at // BLOCK]
-                    ends.append(self.units[c[2]][min(len(self.units[c[2]]), (at // BLOCK + 1) * BLOCK) - 1])
-            if near < threshold - 1e-9:
-                to = min([e + 1 for e in ends] + [c[0] for c in cursors[pivot + 1 :]])
-                to = max(to, unit + 1)
-            elif cursors[0][0] == unit:
+            if cursors[0][0] == unit:
                 score = sum(self.impacts[c[2]][c[1]] for c in cursors if c[0] == unit)
-                if score >= threshold - 1e-9:
+                if score >= threshold:
                     out.append((unit, score))
-                to = unit + 1
-            else:
-                to = unit
+                unit += 1
             alive = []
             for c in cursors:
-                if c[0] < to:
-                    held = self.units[c[2]]
-                    c[1] = bisect_left(held, to, c[1])
-                    if c[1] == len(held):
+                held = self.units[c[2]]
+                if c[0] < unit:
+                    c[1] = bisect_left(held, unit, c[1])
+                    if c[1] == len(held) or held[c[1]] >= end:
                         continue
                     c[0] = held[c[1]]
                 alive.append(c)
             cursors = alive
         return out
 
-    def search(self, text: str | None) -> dict[int, tuple[float, float, float]]:
-        """Verified items of a whole text: item -> best score, question and answer overlap."""
-        found: dict[int, tuple[float, float, float]] = {}
-        words = words_of(text)
-        if not words or not self.owner:
+    def hopeful(self, ids: list[np.ndarray], threshold: float = THRESHOLD) -> Iterator[tuple[int, int, list[int], list[int]]]:
+        """Of many texts' term numbers: (text, passage, terms, blocks whose maxima reach the threshold)."""
+        none, many = len(self.block_most) - 1, len(self.block_most)
+        strides = [max(1, -(-len(x) // self.stride) - 1) for x in ids]
+        first = np.cumsum([0, *strides])
+        keys = []
+        for k, x in enumerate(ids):
+            at = np.flatnonzero(x != none)
+            step, term = at // self.stride, x[at]
+            keys.append((first[k] + step[step < strides[k]]) * many + term[step < strides[k]])
+            keys.append((first[k] + step[step > 0] - 1) * many + term[step > 0])
+        pairs = np.concatenate(keys)
+        pairs.sort()
+        pairs = pairs[np.r_[True, pairs[1:] != pairs[:-1]]] if len(pairs) else pairs
+        passage, term = pairs // many, pairs % many
+        heads = np.flatnonzero(np.r_[True, passage[1:] != passage[:-1]]) if len(pairs) else np.zeros(0, np.int64)
+        ends = np.r_[heads[1:], len(pairs)]
+        for at in range(0, len(heads), 2048):
+            a, b = heads[at : at + 2048], ends[at : at + 2048]
+            bound = np.add.reduceat(self.block_most[term[a[0] : b[-1]]], a - a[0])
+            for row in np.flatnonzero(bound.max(1) >= threshold - 1e-4).tolist():
+                k = int(np.searchsorted(first, passage[a[row]], "right")) - 1
+                yield k, int(passage[a[row]] - first[k]), term[a[row] : b[row]].tolist(), np.flatnonzero(bound[row] >= threshold - 1e-4).tolist()
+
+    def search(self, texts: list[str | None]) -> list[dict[int, tuple[float, float, float]]]:
+        """Verified items of whole texts: for each, item -> best score, question and answer overlap."""
+        found: list[dict[int, tuple[float, float, float]]] = [{} for _ in texts]
+        if not self.owner:
             return found
-        ids = np.fromiter(map(self.vocabulary.get, words, repeat(len(self.most) - 1)), np.int64, len(words))
-        total = np.r_[0.0, np.cumsum(self.most[ids])]
-        starts = np.arange(0, max(1, len(words) - STRIDE), STRIDE)
-        ends = np.minimum(starts + 2 * STRIDE, len(words))
-        hopeful = total[ends] - total[starts] >= THRESHOLD - 1e-6
-        for a, b in zip(starts[hopeful].tolist(), ends[hopeful].tolist()):
-            terms = np.unique(ids[a:b])
-            terms = terms[terms < len(self.most) - 1]
-            if self.most[terms].sum() < THRESHOLD - 1e-6:
-                continue
-            for unit, score in self.retrieve(terms.tolist()):
-                item, question, answer, n = self.items[self.owner[unit]]
-                here = triples(words[max(0, a - n) : b + n])
-                q, x = len(question & here) / max(1, len(question)), len(answer & here) / max(1, len(answer))
-                if q >= OVERLAP and x >= OVERLAP:
-                    old = found.get(item, (0.0, 0.0, 0.0))
-                    found[item] = (max(score, old[0]), max(q, old[1]), max(x, old[2]))
+        words = [words_of(t) for t in texts]
+        ids = [np.fromiter(map(self.vocabulary.get, w, repeat(len(self.block_most) - 1)), np.int64, len(w)) for w in words]
+        for k, passage, terms, blocks in self.hopeful(ids):
+            for block in blocks:
+                for unit, score in self.retrieve(terms, block):
+                    item, question, answer, n = self.items[self.owner[unit]]
+                    a = passage * self.stride
+                    here = triples(words[k][max(0, a - n) : a + 2 * self.stride + n])
+                    q, x = len(question & here) / max(1, len(question)), len(answer & here) / max(1, len(answer))
+                    if q >= OVERLAP and x >= OVERLAP:
+                        old = found[k].get(item, (0.0, 0.0, 0.0))
+                        found[k][item] = (max(score, old[0]), max(q, old[1]), max(x, old[2]))
         return found
 
 
@@ -179,7 +194,7 @@ def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
             for batch in batches:
                 texts = [t if isinstance(t, str) else None for t in batch["text"]]
                 for a, b in parts(texts):
-                    rows = [(doc, item, *x) for doc, t in zip(batch["doc_id"].array[a:b], texts[a:b]) for item, x in index.search(t).items()]
+                    rows = [(doc, item, *x) for doc, found in zip(batch["doc_id"].array[a:b], index.search(texts[a:b])) for item, x in found.items()]
                     if rows:
                         yield pd.DataFrame(rows, columns=["doc_id", "item_id", "score", "question_overlap", "answer_overlap"])
 
