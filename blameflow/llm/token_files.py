@@ -1,6 +1,6 @@
 """Token ids of documents in flat files.
 
-A part has three files: ``.ids`` (unsigned 32-bit), ``.ends`` (unsigned 64-bit, ids up to each document's
+A part has three files: ``.ids`` (unsigned, 16-bit where the vocabulary fits and else 32-bit), ``.ends`` (unsigned 64-bit, ids up to each document's
 end within the part) and ``.docs`` (64-bit document ids; the part's leading null ids are counted in the
 manifest). All are little-endian. Parts follow each other in ascending doc_id order, so a prefix sum over the
 parts' counts gives each part's base and nothing is renumbered.
@@ -22,8 +22,9 @@ from pyspark.sql import functions as F
 from .common import parts, scratch_path, worker_cache
 
 END_ID = 2
-MOST_PIECES = 1_000_000  #: encodings a worker keeps; they are dropped and made anew beyond
-MANIFEST = "part int, name string, docs long, null_ids long, tokens long"
+MOST_PIECES = 2_000_000  #: encodings a worker keeps, those of the first pieces it meets; others are made each time
+TOGETHER = 2000
+MANIFEST = "part int, name string, kind string, docs long, null_ids long, tokens long"
 
 
 def default_vocabulary() -> str:
@@ -64,20 +65,41 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(vocabulary)
+        added = self.tokenizer.get_added_tokens_decoder()
+        self.kind = "<u2" if max(self.tokenizer.get_vocab_size(), *added, END_ID) < 1 << 16 else "<u4"
+        self.mark_id, self.mark = min(((i, t.content) for i, t in added.items()), default=(None, ""))
         self.held: dict[str, bytes] = {}
 
+    def _ids(self, piece: str) -> bytes:
+        return np.array(self.tokenizer.encode(piece, add_special_tokens=False).ids, self.kind).tobytes()
+
+    def _learn(self, new: list[str]) -> None:
+        """Many pieces in one call, with a special token between them to tell where each ends."""
+        plain = [p for p in new if self.mark not in p] if self.mark else []
+        for piece in new if not self.mark else [p for p in new if self.mark in p]:
+            self.held[piece] = self._ids(piece)
+        for at in range(0, len(plain), TOGETHER):
+            some = plain[at : at + TOGETHER]
+            ids = np.array(self.tokenizer.encode(self.mark.join(some), add_special_tokens=False).ids, self.kind)
+            stops = np.flatnonzero(ids == self.mark_id)
+            data, width, a = ids.tobytes(), ids.itemsize, 0
+            if len(stops) != len(some) - 1:
+                self.held.update((p, self._ids(p)) for p in some)
+                continue
+            for piece, stop in zip(some, [*stops.tolist(), len(ids)]):
+                self.held[piece] = data[a * width : stop * width]
+                a = stop + 1
+
     def encode(self, texts: list[str | None], end_id: int = END_ID) -> list[bytes]:
         pieces = [(t or "").replace("\n", " ").split(" ") for t in texts]
         new = list(set().union(*pieces) - self.held.keys())
-        if len(self.held) + len(new) > MOST_PIECES:
-            self.held.clear()
-            new = list(set().union(*pieces))
-        for at in range(0, len(new), 20_000):
-            some = new[at : at + 20_000]
-            for piece, got in zip(some, self.tokenizer.encode_batch(some, add_special_tokens=False)):
-                self.held[piece] = np.array(got.ids, "<u4").tobytes()
-        end, look = np.array([end_id], "<u4").tobytes(), self.held.__getitem__
-        return [b"".join(map(look, p)) + end for p in pieces]
+        self._learn(new)
+        end, look = np.array([end_id], self.kind).tobytes(), self.held.__getitem__
+        out = [b"".join(map(look, p)) + end for p in pieces]
+        if len(self.held) > MOST_PIECES:
+            for piece in new:
+                del self.held[piece]
+        return out
 
 
 def write_tokens(docs: DataFrame, root: str, vocabulary: str | None = None, end_id: int = END_ID) -> list:
@@ -97,6 +119,7 @@ def write_tokens(docs: DataFrame, root: str, vocabulary: str | None = None, end_
         part = TaskContext.get().partitionId()
         name, ends, ids, total, nulls = f"{part:06d}-{uuid.uuid4().hex[:12]}", [], [], 0, 0
         encoder = worker_cache(f"pieces {vocabulary}", lambda: PieceEncoder(vocabulary))
+        width = int(encoder.kind[-1])
         out = None
         for batch in batches:
             texts = [t if isinstance(t, str) else None for t in batch["text"]]
@@ -104,7 +127,7 @@ def write_tokens(docs: DataFrame, root: str, vocabulary: str | None = None, end_
             for a, b in parts(texts):
                 blobs = encoder.encode(texts[a:b], end_id)
                 out.write(b"".join(blobs))
-                ends.append(total + np.cumsum([len(x) // 4 for x in blobs]).astype("<u8"))
+                ends.append(total + np.cumsum([len(x) // width for x in blobs]).astype("<u8"))
                 total = int(ends[-1][-1])
             nulls += int(batch["doc_id"].isna().sum())
             ids.append(batch["doc_id"].fillna(0).to_numpy("<i8"))
@@ -114,7 +137,7 @@ def write_tokens(docs: DataFrame, root: str, vocabulary: str | None = None, end_
         for suffix, arrays in (("ends", ends), ("docs", ids)):
             with _open(root, f"{name}.{suffix}", "wb") as f:
                 f.write(np.concatenate(arrays).tobytes())
-        yield pd.DataFrame({"part": [part], "name": [name], "docs": [sum(map(len, ids))], "null_ids": [nulls], "tokens": [total]})
+        yield pd.DataFrame({"part": [part], "name": [name], "kind": [encoder.kind], "docs": [sum(map(len, ids))], "null_ids": [nulls], "tokens": [total]})
 
     placed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
     return sorted(placed.mapInPandas(write, MANIFEST).collect())  # a row per part, whatever the documents
@@ -123,16 +146,16 @@ def write_tokens(docs: DataFrame, root: str, vocabulary: str | None = None, end_
 def read_tokens(spark: SparkSession, root: str, manifest: list) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32 of each document, from the memory-mapped files alone."""
     bases = np.cumsum([0, *(m.tokens for m in manifest)]).tolist()
-    files = spark.createDataFrame([(m.name, m.null_ids, b) for m, b in zip(manifest, bases)], "name string, null_ids long, base long")
+    files = spark.createDataFrame([(m.name, m.kind, m.null_ids, b) for m, b in zip(manifest, bases)], "name string, kind string, null_ids long, base long")
 
     def read(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            for name, nulls, base in batch.itertuples(index=False):
-                ids, ends, docs = (_mapped(root, f"{name}.{s}", k) for s, k in (("ids", "<u4"), ("ends", "<u8"), ("docs", "<i8")))
+            for name, kind, nulls, base in batch.itertuples(index=False):
+                ids, ends, docs = (_mapped(root, f"{name}.{s}", k) for s, k in (("ids", kind), ("ends", "<u8"), ("docs", "<i8")))
                 bounds = np.concatenate([np.zeros(1, np.int64), ends.astype(np.int64)])
                 for at in range(0, len(docs), 20_000):
                     to = min(len(docs), at + 20_000)
-                    sums = [zlib.crc32(ids[a:b]) for a, b in zip(bounds[at:to].tolist(), bounds[at + 1 : to + 1].tolist())]
+                    sums = [zlib.crc32(ids[a:b].astype("<u4")) for a, b in zip(bounds[at:to].tolist(), bounds[at + 1 : to + 1].tolist())]
                     key = pd.array(np.array(docs[at:to]), "Int64")
                     key[: max(0, nulls - at)] = pd.NA
                     yield pd.DataFrame({"doc_id": key, "start": base + bounds[at:to], "n_tokens": np.diff(bounds[at : to + 1]), "ids_crc32": sums})
