@@ -124,7 +124,7 @@ def write_tokens(docs: DataFrame, root: str, vocabulary: str | None = None, end_
         for batch in batches:
             texts = [t if isinstance(t, str) else None for t in batch["text"]]
             out = out or _open(root, f"{name}.ids", "wb")
-            for a, b in parts(texts):
+            for a, b in parts(texts, 2_000_000):
                 blobs = encoder.encode(texts[a:b], end_id)
                 out.write(b"".join(blobs))
                 ends.append(total + np.cumsum([len(x) // width for x in blobs]).astype("<u8"))
