@@ -14,7 +14,7 @@ from .operators.repair import repair_cells
 from .operators.rules import check, fd
 from .operators.state import cut
 from .plans.plan import compiled
-from .workloads import LINE_ATTRIBUTES, Q10, W1_GROUND, q10_tables
+from .workloads import LINE_ATTRIBUTES, Q10, q10_tables
 
 
 def _row(df) -> dict:
@@ -27,9 +27,11 @@ def scenario_cap(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0):
     clean = compiled(Q10, t)
     cap = float(-(-clean.agg(F.max("revenue")).first()[0] // 1000) * 1000)
     reach = t["lineitem"].join(trace(Q10, t)["lineitem"], "tid", "left_semi")
-    dirty, chosen = induce(t["lineitem"], reach, W1_GROUND, budget, {"l_extendedprice": F.lit(1.5 * cap)}, n)
+    top = reach.groupBy("l_shipmode", "l_shipinstruct").agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), "l_shipmode", "l_shipinstruct").limit(2).collect()
+    ground = [f"l_shipmode = '{r.l_shipmode}' and l_shipinstruct = '{r.l_shipinstruct}'" for r in top]
+    dirty, chosen = induce(t["lineitem"], reach, ground, budget, {"l_extendedprice": F.lit(1.5 * cap)}, n)
     t["lineitem"], chosen = cut(dirty), cut(chosen)
-    return Q10, t, [check("cap", "revenue", "<=", cap)], "lineitem", chosen, LINE_ATTRIBUTES, W1_GROUND
+    return Q10, t, [check("cap", "revenue", "<=", cap)], "lineitem", chosen, LINE_ATTRIBUTES, ground
 
 
 def scenario_phone(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0):

@@ -11,10 +11,10 @@ from pyspark.sql import functions as F
 
 def _quality(hit: DataFrame, found: DataFrame, true: DataFrame) -> DataFrame:
     one = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
-    n = one(hit, "hit").crossJoin(one(found, "found")).crossJoin(one(true, "true"))  # three rows of one count each
-    p, r = F.col("hit") / F.nullif("found", F.lit(0)), F.col("hit") / F.nullif("true", F.lit(0))
+    n = one(hit, "n_hit").crossJoin(one(found, "n_found")).crossJoin(one(true, "n_true"))  # three rows of one count each
+    p, r = F.col("n_hit") / F.nullif("n_found", F.lit(0)), F.col("n_hit") / F.nullif("n_true", F.lit(0))
     f = F.coalesce(2 * p * r / F.nullif(p + r, F.lit(0.0)), F.lit(0.0))
-    return n.select("hit", "found", "true", F.round(p, 6).alias("precision"), F.round(r, 6).alias("recall"), F.round(f, 6).alias("f"))
+    return n.select("n_hit", "n_found", "n_true", F.round(p, 6).alias("precision"), F.round(r, 6).alias("recall"), F.round(f, 6).alias("f"))
 
 
 def error_quality(found: DataFrame, induced: DataFrame) -> DataFrame:

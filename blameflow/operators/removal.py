@@ -109,20 +109,30 @@ def _of_code(node, tables, report, rule: CodeRule) -> DataFrame:
     if isinstance(node, Aggregate):
         raise NotImplementedError("removal for code rules over aggregates: use removal_by_rerun")
     run = lambda g: pd.DataFrame(rule.fn(g), columns=["vid", "tid", "att"])
-    by = rule.group_by
-    found = report.groupBy(*by).applyInPandas(lambda g: run(g)[["vid"]].drop_duplicates().assign(**{c: g[c].iloc[0] for c in by}), report.select(F.lit("").alias("vid"), *by).schema)
     b = traced_rows(node, tables)
     edges = reduce(DataFrame.unionByName, [b.rows.select("tid", F.lit(x).alias("source"), F.col(f"`tid@{x}`").alias("child")).filter("child is not null") for x in b.leaves]).distinct()
-    held = found.join(report.select("tid", *by), by).join(edges, "tid").select("vid", "source", "child", *by).distinct()
-    again = held.join(report, by).join(edges.select(F.col("tid").alias("tid"), F.col("source").alias("source"), F.col("child").alias("child"), F.lit(True).alias("own")), ["tid", "source", "child"], "left")
+    made = edges.groupBy("tid").agg(F.collect_list(F.concat_ws("\t", "source", "child")).alias("_from"))  # a row's leaves: as many as the plan has
     columns = report.columns
 
     def one(g: pd.DataFrame) -> pd.DataFrame:
-        rest = g[g["own"].isna()][columns]
-        still = len(rest) and g["vid"].iloc[0] in set(run(rest)["vid"])
-        return pd.DataFrame({"source": [g["source"].iloc[0]], "tid": [g["child"].iloc[0]], "vid": [f"{rule.name}#{g['vid'].iloc[0]}"], "rs": [0 if still else 1]})
-
-    return again.groupBy("vid", "source", "child").applyInPandas(one, "source string, tid string, vid string, rs int")
+        rows = g[columns]
+        found = run(rows)
+        out = []
+        if len(found):
+            where = dict(zip(g["tid"], map(list, g["_from"])))
+            cells = found.groupby("vid")["tid"].agg(set)
+            needed = {}
+            for vid, tids in cells.items():
+                for t in tids:
+                    for leaf in where.get(t, ()):
+                        needed.setdefault(leaf, set()).add(vid)
+            for leaf, vids in needed.items():
+                rest = rows[[leaf not in w for w in g["_from"]]]
+                still = set(run(rest)["vid"]) if len(rest) else set()
+                out += [(*leaf.split("\t", 1), f"{rule.name}#{v}", 0 if v in still else 1) for v in vids]
+        return pd.DataFrame(out, columns=["source", "tid", "vid", "rs"])
+
+    return report.join(made, "tid").groupBy(*rule.group_by).applyInPandas(one, "source string, tid string, vid string, rs int")
 
 
 def removal_by_rerun(node, tables: dict[str, DataFrame], rules: list, source: str, tids: list[str]) -> dict[str, set[str]]:

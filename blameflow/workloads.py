@@ -10,7 +10,7 @@ from .operators.rules import CodeRule, check, fd
 from .plans.plan import Aggregate, Join, Project, Scan, Select, UnionAll
 from .sources.tables import load_tables, prepared
 
-Q10_CAP, Q3_CAP, HOUR_CAP, DAY_CAP = 200_000.0, 300_000.0, 80.0, 2_500_000.0
+Q10_CAP, Q3_CAP, HOUR_CAP, DAY_CAP = 200_000.0, 300_000.0, 80.0, 1_200_000.0
 
 Q10 = Aggregate(
     Project(
