@@ -58,8 +58,15 @@ QUOTE_SQL = """qt AS (SELECT p_partkey AS item, p_retailprice AS price, 'master'
  UNION ALL SELECT l_partkey, CASE WHEN l_linenumber % 3 + 1 = 1 AND l_orderkey % 7 = 0 THEN p_retailprice * 1.5 WHEN l_linenumber % 3 + 1 = 3 AND l_orderkey % 5 = 0 THEN p_retailprice * 0.5 ELSE p_retailprice END, 'extracted', l_linenumber % 3 + 1,
  concat_ws('|', p_partkey, concat_ws('|', l_orderkey, l_linenumber, l_partkey, l_suppkey, strftime(l_shipdate, '%Y-%m-%d'))) FROM lineitem JOIN part ON l_partkey = p_partkey)"""
 
-first_key = F.split("tid", r"\|")[0].cast("long")
-vid_key = F.split(F.element_at(F.split("vid", "#"), 2), r"\|")[0].cast("long")
+
+def first_key():
+    """The first part of a report row's id."""
+    return F.split("tid", r"\|")[0].cast("long")
+
+
+def vid_key():
+    """The first part of the id of a violation's first row."""
+    return F.split(F.element_at(F.split("vid", "#"), 2), r"\|")[0].cast("long")
 
 
 def r6(c):
@@ -113,25 +120,25 @@ def report_quotes(spark, d):
 @query(f"WITH {Q10} SELECT c_custkey, round(revenue, 4) AS revenue FROM r10 WHERE revenue > 200000")
 def detect_cap_q10(spark, d):
     v = detect(compiled(w.Q10, w.q10_tables(spark, d)), [w.Q10_RULE])
-    return v.select(first_key.alias("c_custkey"), F.round("val_num", 4).alias("revenue"))
+    return v.select(first_key().alias("c_custkey"), F.round("val_num", 4).alias("revenue"))
 
 
 @query(f"WITH {HH} SELECT a.c_custkey AS a, b.c_custkey AS b FROM rep a JOIN rep b ON a.hname = b.hname AND a.phone <> b.phone AND a.c_custkey < b.c_custkey")
 def detect_fd_phone(spark, d):
     v = detect(compiled(w.Q10, w.household_tables(spark, d)), [w.PHONE_RULE]).filter("att = 'c_phone'")
-    ids = v.groupBy("vid").agg(F.min(first_key).alias("a"), F.max(first_key).alias("b"))
+    ids = v.groupBy("vid").agg(F.min(first_key()).alias("a"), F.max(first_key()).alias("b"))
     return ids.select("a", "b")
 
 
 @query(f"WITH {Q3} SELECT l_orderkey, round(revenue, 4) AS revenue FROM r3 WHERE revenue > 300000")
 def detect_cap_q3(spark, d):
-    return detect(compiled(w.Q3, w.q3_tables(spark, d)), [w.Q3_RULE]).select(first_key.alias("l_orderkey"), F.round("val_num", 4).alias("revenue"))
+    return detect(compiled(w.Q3, w.q3_tables(spark, d)), [w.Q3_RULE]).select(first_key().alias("l_orderkey"), F.round("val_num", 4).alias("revenue"))
 
 
 @query(f"WITH {Q3} SELECT a.l_orderkey AS a, b.l_orderkey AS b, a.day FROM r3 a JOIN r3 b ON a.day = b.day AND a.o_shippriority <> b.o_shippriority AND a.l_orderkey < b.l_orderkey")
 def detect_fd_priority(spark, d):
     v = detect(compiled(w.Q3, w.q3_tables(spark, d)), [w.PRIORITY_RULE]).filter("att = 'o_orderdate'")
-    return v.groupBy("vid").agg(F.min(first_key).alias("a"), F.max(first_key).alias("b"), F.max("val").alias("day")).select("a", "b", "day")
+    return v.groupBy("vid").agg(F.min(first_key()).alias("a"), F.max(first_key()).alias("b"), F.max("val").alias("day")).select("a", "b", "day")
 
 
 @query(f"WITH {HOURS} SELECT hour, round(mean_value, 6) AS mean_value FROM h WHERE mean_value > 80")
@@ -215,7 +222,7 @@ def rule_holds(spark, d):
 
 @query(f"WITH {HH}, n AS (SELECT hname, phone, count(*) AS n FROM rep GROUP BY ALL), b AS (SELECT hname, phone AS best, row_number() OVER (PARTITION BY hname ORDER BY n DESC, phone) AS k FROM n) SELECT c_custkey, phone AS val FROM rep JOIN b USING (hname) WHERE k = 1 AND phone <> best")
 def repair_majority(spark, d):
-    return majority(compiled(w.Q10, w.household_tables(spark, d)), w.PHONE_RULE).select(first_key.alias("c_custkey"), "val")
+    return majority(compiled(w.Q10, w.household_tables(spark, d)), w.PHONE_RULE).select(first_key().alias("c_custkey"), "val")
 
 
 @query(f"WITH {QUOTE_SQL} SELECT e.tid FROM qt e JOIN qt m ON e.item = m.item AND m.src = 'master' AND e.src = 'extracted' AND abs(e.price - m.price) > 0.1 * m.price + 1e-9")
@@ -233,7 +240,7 @@ def repair_user(spark, d):
 @query()
 def repair_hitting_set(spark, d):
     v = detect(compiled(w.Q10, w.household_tables(spark, d)), [w.PHONE_RULE]).filter("att = 'c_phone'")
-    return repair_cells(v, "hitting_set").select(first_key.alias("c_custkey"), "att").distinct()
+    return repair_cells(v, "hitting_set").select(first_key().alias("c_custkey"), "att").distinct()
 
 
 # lineage
@@ -290,12 +297,12 @@ def _hours(spark, d, rule, mode="share"):
 
 @query(f"WITH {Q10} SELECT c_custkey, tid, unnest(['l_extendedprice', 'l_discount']) AS att, round(CAST(vol AS DOUBLE) / revenue / 2, 6) AS cs FROM b10")
 def contrib_sum_le(spark, d):
-    return _cells(spark, d).select(vid_key.alias("c_custkey"), "tid", "att", r6("cs").alias("cs"))
+    return _cells(spark, d).select(vid_key().alias("c_custkey"), "tid", "att", r6("cs").alias("cs"))
 
 
 @query(f"WITH {Q10} SELECT c_custkey, tid, unnest(['l_extendedprice', 'l_discount']) AS att, round((1 - CAST(vol AS DOUBLE) / revenue) / 2, 6) AS cs FROM q10 JOIN r10 USING (c_custkey) WHERE revenue < 20000")
 def contrib_sum_ge(spark, d):
-    return _cells(spark, d, check("floor", "revenue", ">=", 20_000.0)).select(vid_key.alias("c_custkey"), "tid", "att", r6("cs").alias("cs"))
+    return _cells(spark, d, check("floor", "revenue", ">=", 20_000.0)).select(vid_key().alias("c_custkey"), "tid", "att", r6("cs").alias("cs"))
 
 
 @query(f"WITH {HOURS} SELECT hour, event_id, 'value' AS att, round(value / CAST(total AS DOUBLE), 6) AS cs FROM ev JOIN h USING (hour) WHERE mean_value > 80")
@@ -327,12 +334,12 @@ def contrib_uniform(spark, d):
 
 @query(f"WITH {Q10} SELECT c_custkey, tid, unnest(['l_extendedprice', 'l_discount']) AS att, round(CAST(vol AS DOUBLE) / n / 2, 3) AS cs FROM b10")
 def contrib_sensitivity(spark, d):
-    return _cells(spark, d, mode="sensitivity").select(vid_key.alias("c_custkey"), "tid", "att", F.round("cs", 3).alias("cs"))
+    return _cells(spark, d, mode="sensitivity").select(vid_key().alias("c_custkey"), "tid", "att", F.round("cs", 3).alias("cs"))
 
 
 @query(f"WITH {S10} SELECT c_custkey, tid, round(cs, 6) AS cs FROM s10")
 def contrib_tuple(spark, d):
-    return contribution.tuple_contribution(_cells(spark, d)).select(vid_key.alias("c_custkey"), "tid", r6("cs").alias("cs"))
+    return contribution.tuple_contribution(_cells(spark, d)).select(vid_key().alias("c_custkey"), "tid", r6("cs").alias("cs"))
 
 
 @query(f"WITH {DAYS}, m AS (SELECT substr(day, 1, 7) AS month, sum(total) AS mt, count(*) AS days FROM dy GROUP BY 1), o AS (SELECT o_orderkey, strftime(o_orderdate, '%Y-%m-%d') AS day, o_totalprice FROM orders JOIN customer ON o_custkey = c_custkey WHERE o_orderstatus = 'F') SELECT month, o_orderkey, round(o_totalprice / mt, 6) AS cs FROM o JOIN m ON substr(day, 1, 7) = month WHERE mt > 16000000")
@@ -348,7 +355,7 @@ def contrib_two_levels(spark, d):
 
 @query(f"WITH {Q10}, o AS (SELECT c_custkey, o_orderkey, exact, n, sum(vol) AS v, count(*) AS k FROM b10 GROUP BY ALL) SELECT c_custkey, 'lineitem' AS source, tid, CAST(CASE WHEN n = 1 OR CAST(exact - vol AS DOUBLE) <= 200000 THEN 1 ELSE 0 END AS INT) AS rs FROM b10 UNION ALL SELECT c_custkey, 'orders', CAST(o_orderkey AS VARCHAR), CAST(CASE WHEN k = n OR CAST(exact - v AS DOUBLE) <= 200000 THEN 1 ELSE 0 END AS INT) FROM o UNION ALL SELECT DISTINCT c_custkey, 'customer', CAST(c_custkey AS VARCHAR), 1 FROM b10 UNION ALL SELECT DISTINCT c_custkey, 'nation', CAST(n_nationkey AS VARCHAR), 1 FROM b10")
 def removal_sum(spark, d):
-    return removal_scores(w.Q10, w.q10_tables(spark, d), [w.Q10_RULE]).select(vid_key.alias("c_custkey"), "source", "tid", F.col("rs").cast("int").alias("rs"))
+    return removal_scores(w.Q10, w.q10_tables(spark, d), [w.Q10_RULE]).select(vid_key().alias("c_custkey"), "source", "tid", F.col("rs").cast("int").alias("rs"))
 
 
 def _hour_removal(spark, d, rule):
@@ -396,12 +403,12 @@ def _scores(spark, d):
 
 @query(f"WITH {S10} SELECT c_custkey, tid, round(cs, 6) AS cs, CAST(rs AS INT) AS rs, round(c, 6) AS c FROM c10")
 def combined_scores(spark, d):
-    return _scores(spark, d).select(vid_key.alias("c_custkey"), "tid", r6("cs").alias("cs"), "rs", r6("c").alias("c"))
+    return _scores(spark, d).select(vid_key().alias("c_custkey"), "tid", r6("cs").alias("cs"), "rs", r6("c").alias("c"))
 
 
 @query(f"WITH {S10} SELECT c_custkey, tid, CAST(k AS INT) AS k, round(sum(k * c - above) OVER (PARTITION BY c_custkey ORDER BY c DESC, tid ROWS UNBOUNDED PRECEDING), 5) AS gain FROM k10")
 def separation_gain(spark, d):
-    return separate.separation_gain(_scores(spark, d)).select(vid_key.alias("c_custkey"), "tid", "k", F.round("gain", 5).alias("gain"))
+    return separate.separation_gain(_scores(spark, d)).select(vid_key().alias("c_custkey"), "tid", "k", F.round("gain", 5).alias("gain"))
 
 
 @query(f"WITH {S10} SELECT DISTINCT tid FROM k10 WHERE k * c - above > 0 AND c > 0")
