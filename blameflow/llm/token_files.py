@@ -12,6 +12,7 @@ import os
 import uuid
 import zlib
 from collections.abc import Iterator
+from itertools import chain
 from urllib.parse import urlparse
 
 import numpy as np
@@ -22,7 +23,7 @@ from pyspark.sql import functions as F
 from .common import parts, scratch_path, worker_cache
 
 END_ID = 2
-MOST_PIECES = 2_000_000  #: encodings a worker keeps, those of the first pieces it meets; others are made each time
+MOST_PIECES = 2_500_000  #: encodings a worker keeps, those of the first pieces it meets; others are made each time
 TOGETHER = 2000
 MANIFEST = "part int, name string, kind string, docs long, null_ids long, tokens long"
 
@@ -57,49 +58,104 @@ def _mapped(root: str, name: str, kind: str) -> np.ndarray:
 
 
 class PieceEncoder:
-    """Ids of whole texts as bytes. White space always splits in this vocabulary, so each piece between
-    blanks is encoded once and looked up after that."""
+    """Ids of whole texts. White space always splits in this vocabulary, so each piece between blanks is encoded
+    once. What is known lies in arrays ordered by the piece's 64-bit hash, about 20 bytes a piece."""
 
-    def __init__(self, vocabulary: str):
+    def __init__(self, vocabulary: str, end_id: int = END_ID):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(vocabulary)
         added = self.tokenizer.get_added_tokens_decoder()
-        self.kind = "<u2" if max(self.tokenizer.get_vocab_size(), *added, END_ID) < 1 << 16 else "<u4"
+        self.kind = "<u2" if max(self.tokenizer.get_vocab_size(), *added, end_id) < 1 << 16 else "<u4"
         self.mark_id, self.mark = min(((i, t.content) for i, t in added.items()), default=(None, ""))
-        self.held: dict[str, bytes] = {}
+        ids = lambda x: self.tokenizer.encode(x, add_special_tokens=False).ids
+        self.splits = all(ids("Word" + x) == ids("word") + ids(x) and ids("É" + x) == ids("é") + ids(x) for x in ".,!")
+        self.keys, self.start, self.count = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int32)
+        self.flat, self.used = np.full(1 << 16, end_id, self.kind), 1  # the end id stands first
 
     def _ids(self, piece: str) -> bytes:
         return np.array(self.tokenizer.encode(piece, add_special_tokens=False).ids, self.kind).tobytes()
 
-    def _learn(self, new: list[str]) -> None:
-        """Many pieces in one call, with a special token between them to tell where each ends."""
+    def _find(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        if not len(self.keys):
+            return np.zeros(len(hashes), np.int64), np.zeros(len(hashes), bool)
+        at = np.minimum(np.searchsorted(self.keys, hashes), len(self.keys) - 1)
+        return at, self.keys[at] == hashes
+
+    def _learn(self, new: list[str], hashes: np.ndarray) -> None:
+        """Case is folded and a word's end mark stands alone in this vocabulary, so most new pieces are known
+        words; the rest are encoded many in one call, with a special token between them to tell where each ends."""
+        cores = [self._core(p) for p in new]
+        wanted = list({c for core in cores for c in core})
+        core_hash = np.fromiter(map(hash, wanted), np.int64, len(wanted))
+        at, found = self._find(core_hash)
+        known: dict[str, bytes] = {}
+        for k in np.flatnonzero(found).tolist():
+            a = self.start[at[k]]
+            known[wanted[k]] = self.flat[a : a + self.count[at[k]]].tobytes()
+        fresh = [wanted[k] for k in np.flatnonzero(~found).tolist()]
+        self._encode(fresh, known)
+        own = set(new)
+        more = [c for c in fresh if c not in own]
+        blobs = [known[c[0]] if len(c) == 1 else known[c[0]] + known[c[1]] for c in cores] + [known[c] for c in more]
+        ids = np.frombuffer(b"".join(blobs), self.kind)
+        count = np.array([len(x) for x in blobs], np.int64) // ids.itemsize
+        start = self.used + np.r_[0, np.cumsum(count)[:-1]]
+        while self.used + len(ids) > len(self.flat):
+            self.flat = np.r_[self.flat, np.zeros(len(self.flat), self.kind)]
+        self.flat[self.used : self.used + len(ids)] = ids
+        self.used += len(ids)
+        keys = np.r_[hashes, np.fromiter(map(hash, more), np.int64, len(more))]
+        order = np.argsort(keys, kind="stable")
+        place = np.searchsorted(self.keys, keys[order])
+        self.keys, self.start, self.count = (np.insert(old, place, add[order]) for old, add in ((self.keys, keys), (self.start, start), (self.count, count.astype(np.int32))))
+
+    def _core(self, piece: str) -> tuple[str, ...]:
+        if not self.splits or not piece or not (piece.isascii() or max(piece) < "\u0130"):
+            return (piece,)
+        low = piece.lower()
+        return (low[:-1], low[-1]) if low[-1] in ".,!" and low[-2:-1].isalpha() else (low,)
+
+    def _encode(self, new: list[str], known: dict[str, bytes]) -> None:
         plain = [p for p in new if self.mark not in p] if self.mark else []
         for piece in new if not self.mark else [p for p in new if self.mark in p]:
-            self.held[piece] = self._ids(piece)
+            known[piece] = self._ids(piece)
         for at in range(0, len(plain), TOGETHER):
             some = plain[at : at + TOGETHER]
             ids = np.array(self.tokenizer.encode(self.mark.join(some), add_special_tokens=False).ids, self.kind)
             stops = np.flatnonzero(ids == self.mark_id)
             data, width, a = ids.tobytes(), ids.itemsize, 0
             if len(stops) != len(some) - 1:
-                self.held.update((p, self._ids(p)) for p in some)
+                known.update((p, self._ids(p)) for p in some)
                 continue
             for piece, stop in zip(some, [*stops.tolist(), len(ids)]):
-                self.held[piece] = data[a * width : stop * width]
+                known[piece] = data[a * width : stop * width]
                 a = stop + 1
 
-    def encode(self, texts: list[str | None], end_id: int = END_ID) -> list[bytes]:
-        pieces = [(t or "").replace("\n", " ").split(" ") for t in texts]
-        new = list(set().union(*pieces) - self.held.keys())
-        self._learn(new)
-        end, look = np.array([end_id], self.kind).tobytes(), self.held.__getitem__
-        out = [b"".join(map(look, p)) + end for p in pieces]
-        if len(self.held) > MOST_PIECES:
-            for piece in new:
-                del self.held[piece]
-        return out
+    def encode(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+        """All ids, each text's followed by the end id, and how many ids there are up to each text's end."""
+        split = [(t or "").replace("\n", " ").split(" ") for t in texts]
+        pieces = list(chain.from_iterable(split))
+        hashes = np.fromiter(map(hash, pieces), np.int64, len(pieces))
+        before = self.keys, self.start, self.count, self.used
+        order = np.argsort(hashes)
+        ordered = hashes[order]
+        new = np.r_[True, ordered[1:] != ordered[:-1]]
+        each, first = ordered[new], order[new]  # distinct pieces in the table's order: the look-ups run along it
+        at, found = self._find(each)
+        if not found.all():
+            self._learn([pieces[i] for i in first[~found].tolist()], each[~found])
+            at, _ = self._find(each)
+        which = np.empty(len(order), np.int64)
+        which[order] = np.cumsum(new) - 1
+        ends = np.cumsum([len(p) for p in split])
+        start, count = np.insert(self.start[at][which], ends, 0), np.insert(self.count[at][which], ends, 1).astype(np.int64)
+        upto = np.cumsum(count)
+        ids = self.flat[np.repeat(start - (upto - count), count) + np.arange(upto[-1])]
+        if len(self.keys) > MOST_PIECES:
+            self.keys, self.start, self.count, self.used = before
+        return ids, upto[ends + np.arange(len(ends))]
 
 
 def write_tokens(docs: DataFrame, root: str, vocabulary: str | None = None, end_id: int = END_ID) -> list:
@@ -118,16 +174,15 @@ def write_tokens(docs: DataFrame, root: str, vocabulary: str | None = None, end_
 
         part = TaskContext.get().partitionId()
         name, ends, ids, total, nulls = f"{part:06d}-{uuid.uuid4().hex[:12]}", [], [], 0, 0
-        encoder = worker_cache(f"pieces {vocabulary}", lambda: PieceEncoder(vocabulary))
-        width = int(encoder.kind[-1])
+        encoder = worker_cache(f"pieces {vocabulary} {end_id}", lambda: PieceEncoder(vocabulary, end_id))
         out = None
         for batch in batches:
             texts = [t if isinstance(t, str) else None for t in batch["text"]]
             out = out or _open(root, f"{name}.ids", "wb")
-            for a, b in parts(texts, 2_000_000):
-                blobs = encoder.encode(texts[a:b], end_id)
-                out.write(b"".join(blobs))
-                ends.append(total + np.cumsum([len(x) // width for x in blobs]).astype("<u8"))
+            for a, b in parts(texts, 4_000_000):
+                found, upto = encoder.encode(texts[a:b])
+                out.write(found.tobytes())
+                ends.append((total + upto).astype("<u8"))
                 total = int(ends[-1][-1])
             nulls += int(batch["doc_id"].isna().sum())
             ids.append(batch["doc_id"].fillna(0).to_numpy("<i8"))
