@@ -76,3 +76,18 @@ def worker_cache(name: str, make):
     if name not in held:
         held[name] = make()
     return held[name]
+
+
+def rows_where(docs: DataFrame, judge) -> DataFrame:
+    """The rows of docs, with all columns as they are, whose text the function keeps: it takes a list of texts
+    and returns as many booleans. Rows are judged where they lie, so nothing is moved between machines."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            texts = batch.column(batch.schema.get_field_index("text")).to_pylist()
+            keep = [k for a, b in parts(texts) for k in judge(texts[a:b])]
+            yield batch.filter(pa.array(keep, pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)

@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import parts
+from .common import parts, rows_where
 
 K1, B = 1.2, 0.75
 THRESHOLD = 0.5  #: of an item's score for its own words
@@ -205,5 +205,12 @@ def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
     return out
 
 
+def without_items(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """The rows of docs, unchanged, that hold no test item."""
+    for index in _indexes(items):
+        docs = rows_where(docs, lambda texts, index=index: [not found for found in index.search(texts)])
+    return docs
+
+
 def op5_decontamination(spark, sf_dir):
     return contaminated(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))

@@ -16,7 +16,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_remainder, parts
+from .common import id_remainder, parts, rows_where
 
 SAMPLE_DOCS = 64  #: labelled documents per language that the automaton may learn from
 SAMPLE_BYTES = 24_000  #: bytes per language of them
@@ -167,5 +167,11 @@ def identify(docs: DataFrame, parser: CrossParser | None = None) -> DataFrame:
     return docs.select("doc_id", held, "text").mapInPandas(run, "doc_id long, held_out boolean, lang_pred string, score double")
 
 
+def with_language(docs: DataFrame, parser: CrossParser | None = None) -> DataFrame:
+    """The rows of docs, unchanged, whose language is not ``und``."""
+    parser = parser or learn(docs)
+    return rows_where(docs, lambda texts: [lang != UNKNOWN for lang in parser.predict(texts)[0]])
+
+
 def op1_language_id(spark, sf_dir):
     return identify(spark.read.parquet(f"{sf_dir}/documents.parquet"))
