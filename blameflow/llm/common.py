@@ -55,7 +55,7 @@ def n_words(text: Column) -> Column:
     return F.coalesce(F.size(F.array_remove(F.split(spaced, " "), "")), F.lit(0)).cast("long")
 
 
-def parts(texts: list, most_chars: int = 8_000_000) -> Iterator[tuple[int, int]]:
+def parts(texts: list, most_chars: int = 3_000_000) -> Iterator[tuple[int, int]]:
     """Bounds of consecutive slices of about most_chars characters, so that work arrays stay small."""
     start = size = 0
     for i, text in enumerate(texts):
@@ -90,4 +90,29 @@ def rows_where(docs: DataFrame, judge) -> DataFrame:
             keep = [k for a, b in parts(texts) for k in judge(texts[a:b])]
             yield batch.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidied(run), docs.schema)
+
+
+def tidied(run):
+    """The same function of batches; after its last one the worker gives freed memory back to the system, since
+    idle workers stay."""
+
+    def whole(batches):
+        yield from run(batches)
+        tidy()
+
+    return whole
+
+
+def tidy() -> None:
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except AttributeError:  # not this C library
+        pass

@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import parts, rows_where
+from .common import parts, rows_where, tidied
 
 K1, B = 1.2, 0.75
 THRESHOLD = 0.5  #: of an item's score for its own words
@@ -198,7 +198,7 @@ def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
                     if rows:
                         yield pd.DataFrame(rows, columns=["doc_id", "item_id", "score", "question_overlap", "answer_overlap"])
 
-        found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, "doc_id long, item_id long, score double, question_overlap double, answer_overlap double")
+        found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(tidied(run), "doc_id long, item_id long, score double, question_overlap double, answer_overlap double")
         out = found if out is None else out.unionByName(found)
     if out is None:
         return docs.sparkSession.createDataFrame([], "doc_id long, item_id long, score double, question_overlap double, answer_overlap double")

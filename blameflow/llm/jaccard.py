@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut, parts, stored, worker_cache
+from .common import cut, parts, stored, worker_cache, tidied, tidy
 from .components import components
 
 WORDS = 5
@@ -170,7 +170,7 @@ def described(docs: DataFrame) -> DataFrame:
             out.insert(0, "doc_id", batch["doc_id"].array)
             yield out
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, SET)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(tidied(run), SET)
 
 
 def _signed(docs: DataFrame, buckets: int) -> DataFrame:
@@ -192,7 +192,7 @@ def _signed(docs: DataFrame, buckets: int) -> DataFrame:
                 rows = [(int(bucket[x]), sig[x:y].tobytes(), low[x:y].tobytes(), high[x:y].tobytes()) for x, y in zip(heads.tolist(), ends.tolist())]
                 yield pd.DataFrame(rows, columns=["bucket", "sig", "low", "high"])
 
-    return docs.select("doc_id", "text").mapInPandas(run, "bucket int, sig binary, low binary, high binary")
+    return docs.select("doc_id", "text").mapInPandas(tidied(run), "bucket int, sig binary, low binary, high binary")
 
 
 def _runs(key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -228,7 +228,9 @@ def met(packed: pd.DataFrame) -> pd.DataFrame:
     run[:n_pairs] = pd.NA
     b = pd.array(np.r_[pairs[:, 1], np.zeros(len(members), np.int64)], "Int64")
     b[n_pairs:] = pd.NA
-    return pd.DataFrame({"run": run, "a": np.r_[pairs[:, 0], members], "b": b})
+    out = pd.DataFrame({"run": run, "a": np.r_[pairs[:, 0], members], "b": b})
+    tidy()
+    return out
 
 
 def _within_reach(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -239,7 +241,7 @@ def _within_reach(pairs: DataFrame, sets: DataFrame) -> DataFrame:
             yield p.loc[[may_link(*x) for x in zip(p["sa"], p["sb"], p["na"], p["nb"])], ["a", "b"]]
 
     side = lambda x: sets.select(F.col("doc_id").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("sketch").alias(f"s{x}"))
-    return pairs.join(side("a"), "a").join(side("b"), "b").mapInPandas(run, "a long, b long")
+    return pairs.join(side("a"), "a").join(side("b"), "b").mapInPandas(tidied(run), "a long, b long")
 
 
 def _verified(pairs: DataFrame, docs: DataFrame) -> DataFrame:
@@ -261,9 +263,9 @@ def _verified(pairs: DataFrame, docs: DataFrame) -> DataFrame:
             yield p.loc[keep, ["a", "b"]]
 
     needed = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    sets = stored(docs.join(needed, "doc_id", "left_semi").mapInPandas(rows, "doc_id long, held binary"), "sets")
+    sets = stored(docs.join(needed, "doc_id", "left_semi").mapInPandas(tidied(rows), "doc_id long, held binary"), "sets")
     side = lambda x: sets.select(F.col("doc_id").alias(x), F.col("held").alias(f"h{x}"))
-    return pairs.join(side("a"), "a").join(side("b"), "b").mapInPandas(check, "a long, b long")
+    return pairs.join(side("a"), "a").join(side("b"), "b").mapInPandas(tidied(check), "a long, b long")
 
 
 BLOCK = 1024

@@ -16,7 +16,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_remainder, parts, rows_where
+from .common import id_remainder, parts, rows_where, tidied
 
 SAMPLE_DOCS = 64  #: labelled documents per language that the automaton may learn from
 SAMPLE_BYTES = 24_000  #: bytes per language of them
@@ -164,7 +164,7 @@ def identify(docs: DataFrame, parser: CrossParser | None = None) -> DataFrame:
                 yield pd.DataFrame({"doc_id": batch["doc_id"].array[a:b], "held_out": batch["held_out"].array[a:b], "lang_pred": langs, "score": scores})
 
     held = F.coalesce(id_remainder("doc_id", 4) == 2, F.lit(False)).alias("held_out")
-    return docs.select("doc_id", held, "text").mapInPandas(run, "doc_id long, held_out boolean, lang_pred string, score double")
+    return docs.select("doc_id", held, "text").mapInPandas(tidied(run), "doc_id long, held_out boolean, lang_pred string, score double")
 
 
 def with_language(docs: DataFrame, parser: CrossParser | None = None) -> DataFrame:

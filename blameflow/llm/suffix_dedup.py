@@ -180,7 +180,7 @@ def _scan(docs: DataFrame, buckets: int) -> DataFrame:
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             texts, ids = batch["text"].tolist(), batch["doc_id"].to_numpy(np.int64)
-            for a, b in parts(texts):
+            for a, b in parts(texts, 8_000_000):
                 found = []
                 for doc, text in zip(ids[a:b].tolist(), texts[a:b]):
                     raw = text.encode("utf-8", "surrogatepass")

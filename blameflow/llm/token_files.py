@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import parts, scratch_path, worker_cache
+from .common import parts, scratch_path, worker_cache, tidied
 
 END_ID = 2
 MOST_PIECES = 2_500_000  #: encodings a worker keeps, those of the first pieces it meets; others are made each time
@@ -179,7 +179,7 @@ def write_tokens(docs: DataFrame, root: str, vocabulary: str | None = None, end_
         for batch in batches:
             texts = [t if isinstance(t, str) else None for t in batch["text"]]
             out = out or _open(root, f"{name}.ids", "wb")
-            for a, b in parts(texts, 4_000_000):
+            for a, b in parts(texts, 1_000_000):
                 found, upto = encoder.encode(texts[a:b])
                 out.write(found.tobytes())
                 ends.append((total + upto).astype("<u8"))
@@ -195,7 +195,7 @@ def write_tokens(docs: DataFrame, root: str, vocabulary: str | None = None, end_
         yield pd.DataFrame({"part": [part], "name": [name], "kind": [encoder.kind], "docs": [sum(map(len, ids))], "null_ids": [nulls], "tokens": [total]})
 
     placed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
-    return sorted(placed.mapInPandas(write, MANIFEST).collect())  # a row per part, whatever the documents
+    return sorted(placed.mapInPandas(tidied(write), MANIFEST).collect())  # a row per part, whatever the documents
 
 
 def read_tokens(spark: SparkSession, root: str, manifest: list) -> DataFrame:
@@ -215,7 +215,7 @@ def read_tokens(spark: SparkSession, root: str, manifest: list) -> DataFrame:
                     key[: max(0, nulls - at)] = pd.NA
                     yield pd.DataFrame({"doc_id": key, "start": base + bounds[at:to], "n_tokens": np.diff(bounds[at : to + 1]), "ids_crc32": sums})
 
-    return files.repartition(max(1, len(manifest))).mapInPandas(read, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return files.repartition(max(1, len(manifest))).mapInPandas(tidied(read), "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def tokenise(docs: DataFrame, root: str | None = None, vocabulary: str | None = None) -> DataFrame:
