@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import experiments
 from . import workloads as w
 from .functions.temporal import asof_join, session_starts
 from .operators import baselines, contribution, induce, metrics, mine, separate
@@ -54,9 +55,9 @@ HH = """cust AS (SELECT *, 'Household#' || lpad(CAST(c_custkey // 40 AS VARCHAR)
 rep AS (SELECT DISTINCT c_custkey, hname, phone FROM cust JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey
  WHERE l_returnflag = 'R' AND o_orderdate >= TIMESTAMP '1997-10-01' AND o_orderdate < TIMESTAMP '1998-01-01')"""
 SITE_SQL = """st AS (SELECT c_name AS name, CASE WHEN s IN (3, 5) AND c_custkey % 50 = 0 THEN '1900-01-01' ELSE strftime(DATE '1950-01-01' + CAST(c_custkey * 17 % 15000 AS INT), '%Y-%m-%d') END AS birthdate, 'site' || s AS site, c_custkey FROM customer, (VALUES (1),(2),(3),(4),(5),(6)) v(s))"""
-QUOTE_SQL = """qt AS (SELECT p_partkey AS item, p_retailprice AS price, 'master' AS src, 0 AS extractor, CAST(p_partkey AS VARCHAR) AS tid FROM part
+QUOTE_SQL = """qt AS (SELECT p_partkey AS item, p_retailprice AS price, 'master' AS src, 0 AS extractor, '1:' || p_partkey AS tid FROM part
  UNION ALL SELECT l_partkey, CASE WHEN l_linenumber % 3 + 1 = 1 AND l_orderkey % 7 = 0 THEN p_retailprice * 1.5 WHEN l_linenumber % 3 + 1 = 3 AND l_orderkey % 5 = 0 THEN p_retailprice * 0.5 ELSE p_retailprice END, 'extracted', l_linenumber % 3 + 1,
- concat_ws('|', p_partkey, concat_ws('|', l_orderkey, l_linenumber, l_partkey, l_suppkey, strftime(l_shipdate, '%Y-%m-%d'))) FROM lineitem JOIN part ON l_partkey = p_partkey)"""
+ '2:' || concat_ws('|', p_partkey, concat_ws('|', l_orderkey, l_linenumber, l_partkey, l_suppkey, strftime(l_shipdate, '%Y-%m-%d'))) FROM lineitem JOIN part ON l_partkey = p_partkey)"""
 
 
 def first_key():
@@ -153,20 +154,14 @@ def detect_cap_daily(spark, d):
 
 @query(f"WITH {SITE_SQL} SELECT a.name, least(a.birthdate, b.birthdate) AS low, greatest(a.birthdate, b.birthdate) AS high, count(*) AS pairs FROM st a JOIN st b ON a.name = b.name AND a.birthdate <> b.birthdate AND a.site < b.site GROUP BY ALL")
 def detect_fd_birthdate(spark, d):
-    v = detect(_sites_with_ids(spark, d), [w.BIRTH_RULE])
+    v = detect(compiled(w.SITES, w.site_tables(spark, d)), [w.BIRTH_RULE])
     p = v.groupBy("vid").agg(F.max(F.when(F.col("att") == "name", F.col("val"))).alias("name"), F.min(F.when(F.col("att") == "birthdate", F.col("val"))).alias("low"), F.max(F.when(F.col("att") == "birthdate", F.col("val"))).alias("high"))
     return p.groupBy("name", "low", "high").agg(F.count(F.lit(1)).alias("pairs"))
 
 
-def _sites_with_ids(spark, d) -> DataFrame:
-    """A site's rows keep the site in their id: the same customer stands in six sources."""
-    r = compiled(w.SITES, w.site_tables(spark, d))
-    return r.withColumn("tid", F.concat_ws("@", "site", "tid"))
-
-
 @query(f"WITH {SITE_SQL} SELECT count(*) AS pairs FROM st a JOIN st b ON a.name = b.name AND a.birthdate <> b.birthdate AND a.site < b.site WHERE a.site IN ('site1', 'site3') AND b.site IN ('site1', 'site3')")
 def detect_cfd(spark, d):
-    v = detect(_sites_with_ids(spark, d), [cfd("two", "name", "birthdate", "site in ('site1', 'site3')")])
+    v = detect(compiled(w.SITES, w.site_tables(spark, d)), [cfd("two", "name", "birthdate", "site in ('site1', 'site3')")])
     return v.agg(F.countDistinct("vid").alias("pairs"))
 
 
@@ -641,3 +636,58 @@ def stream_hourly_monitor(spark, d):
     q = hourly_mean(events).writeStream.format("memory").queryName(name).outputMode("complete").trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.table(name).select(F.date_format("hour", "yyyy-MM-dd HH").alias("hour"), "n", F.round(F.col("total").cast("double"), 4).alias("total"))
+
+
+# experiments: measured accuracy, not expressible in SQL
+
+
+def _experiment(name: str, n: float, mode: str):
+    def run(spark, d):
+        rows = load(spark, d, "lineitem").count()
+        budget = max(6, rows // 2000) if name in ("cap", "both") else max(4, rows // 10_000)
+        return experiments.as_table(spark, experiments.run(spark, d, experiments.SCENARIOS[name], budget, n, mode))
+
+    return run
+
+
+for _key, _args in {
+    "experiment_cap": ("cap", 1.0, "source_violations"), "experiment_cap_noise": ("cap", 0.5, "source_violations"), "experiment_cap_errors": ("cap", 1.0, "source_errors"),
+    "experiment_phone": ("phone", 1.0, "source_violations"), "experiment_phone_errors": ("phone", 1.0, "source_errors"), "experiment_household": ("household", 1.0, "source_violations"),
+    "experiment_both": ("both", 1.0, "source_violations"), "experiment_both_noise": ("both", 0.5, "source_violations"),
+}.items():
+    QUERIES[_key] = _experiment(*_args)
+
+
+@query()
+def case_hours(spark, d):
+    return experiments.explain_case(spark, d, "hours", "source_violations")
+
+
+@query()
+def case_hours_influence(spark, d):
+    return experiments.case_influence(spark, d, "hours")
+
+
+@query()
+def case_days(spark, d):
+    return experiments.explain_case(spark, d, "days", "source_violations")
+
+
+@query()
+def case_days_influence(spark, d):
+    return experiments.case_influence(spark, d, "days")
+
+
+@query()
+def case_sensors(spark, d):
+    return experiments.explain_case(spark, d, "sensors", "source_violations", "local")
+
+
+@query()
+def case_quotes_precision(spark, d):
+    return experiments.case_precision(spark, d, "quotes")
+
+
+@query()
+def case_players_precision(spark, d):
+    return experiments.case_precision(spark, d, "players")

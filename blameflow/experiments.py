@@ -1,74 +1,251 @@
-"""The paper's experiments on the stand-in workloads: accuracy over error rates and noise, and time per stage."""
+"""The paper's experiments on the stand-in workloads: accuracy over error rates and noise, time per stage, and
+what the stand-ins of the real data sets give in every mode."""
 
 from __future__ import annotations
 
-from pyspark.sql import SparkSession
+from dataclasses import dataclass
+from functools import reduce
+
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .operators import metrics, mine
+from . import workloads as w
+from .operators import baselines, metrics, mine
 from .operators.detect import detect
-from .operators.explain import SPLITTERS, scores_of
+from .operators.explain import SPLITTERS, explain, scores_of
 from .operators.induce import induce
 from .operators.lineage import trace
 from .operators.repair import repair_cells
-from .operators.rules import check, fd
+from .operators.rules import FunctionalDependency, check, fd
 from .operators.state import cut
 from .plans.plan import compiled
-from .workloads import LINE_ATTRIBUTES, Q10, q10_tables
+
+
+@dataclass
+class Part:
+    """One source with induced errors: what was changed, the attributes to explain it by, the ground queries."""
+
+    chosen: DataFrame
+    attrs: list[str]
+    ground: list[str]
+
+
+@dataclass
+class Scenario:
+    node: object
+    tables: dict[str, DataFrame]
+    rules: list
+    parts: dict[str, Part]
+
+    def attrs(self) -> dict[str, list[str]]:
+        return {s: p.attrs for s, p in self.parts.items()}
 
 
 def _row(df) -> dict:
     return df.first().asDict()
 
 
-def scenario_cap(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0):
+def _reach(node, tables: dict[str, DataFrame], source: str) -> DataFrame:
+    return tables[source].join(trace(node, tables)[source], "tid", "left_semi")
+
+
+def _ground(reach: DataFrame, a: str, b: str, n: int = 2) -> list[str]:
+    """The n most frequent value pairs of two attributes, as conditions."""
+    top = reach.groupBy(a, b).agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), a, b).limit(n).collect()
+    return [metrics.condition(f"{a}={r[a]} & {b}={r[b]}") for r in top]
+
+
+def _above(report: DataFrame, column: str) -> float:
+    """A cap that the clean report keeps: its greatest value, rounded up to thousands."""
+    return float(-(-(report.agg(F.max(column)).first()[0] or 0) // 1000) * 1000)
+
+
+def _put(t: dict[str, DataFrame], source: str, reach: DataFrame, ground: list[str], budget: int, changes: dict, n: float, attrs: list[str]) -> Part:
+    dirty, chosen = induce(t[source], reach, ground, budget, changes, n)
+    t[source] = cut(dirty)
+    return Part(cut(chosen), attrs, ground)
+
+
+def scenario_cap(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0) -> Scenario:
     """Scenario 1: extended prices raised above the cap inside (a share n of) two ship queries."""
-    t = q10_tables(spark, sf_dir)
-    clean = compiled(Q10, t)
-    cap = float(-(-clean.agg(F.max("revenue")).first()[0] // 1000) * 1000)
-    reach = t["lineitem"].join(trace(Q10, t)["lineitem"], "tid", "left_semi")
-    top = reach.groupBy("l_shipmode", "l_shipinstruct").agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), "l_shipmode", "l_shipinstruct").limit(2).collect()
-    ground = [f"l_shipmode = '{r.l_shipmode}' and l_shipinstruct = '{r.l_shipinstruct}'" for r in top]
-    dirty, chosen = induce(t["lineitem"], reach, ground, budget, {"l_extendedprice": F.lit(1.5 * cap)}, n)
-    t["lineitem"], chosen = cut(dirty), cut(chosen)
-    return Q10, t, [check("cap", "revenue", "<=", cap)], "lineitem", chosen, LINE_ATTRIBUTES, ground
-
-
-def scenario_phone(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0):
+    t = w.q10_tables(spark, sf_dir)
+    cap = _above(compiled(w.Q10, t), "revenue")
+    reach = _reach(w.Q10, t, "lineitem")
+    part = _put(t, "lineitem", reach, _ground(reach, "l_shipmode", "l_shipinstruct"), budget, {"l_extendedprice": F.lit(1.5 * cap)}, n, w.LINE_ATTRIBUTES)
+    return Scenario(w.Q10, t, [check("cap", "revenue", "<=", cap)], {"lineitem": part})
+
+
+def scenario_phone(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0) -> Scenario:
     """Scenario 2: phones of single members of a household changed; each conflicts with all other members."""
-    t = q10_tables(spark, sf_dir, True)
-    reach = t["customer"].join(trace(Q10, t)["customer"], "tid", "left_semi")
-    top = reach.groupBy("c_mktsegment", "c_nationkey").agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), "c_mktsegment", "c_nationkey").limit(2).collect()
-    ground = [f"c_mktsegment = '{r.c_mktsegment}' and c_nationkey = {r.c_nationkey}" for r in top]
-    dirty, chosen = induce(t["customer"], reach, ground, budget, {"c_phone": F.concat(F.lit("99-"), F.col("tid"))}, n)
-    t["customer"], chosen = cut(dirty), cut(chosen)
-    return Q10, t, [fd("phone", "c_name", "c_phone")], "customer", chosen, ["c_mktsegment", "c_nationkey"], ground
+    t = w.q10_tables(spark, sf_dir, True)
+    reach = _reach(w.Q10, t, "customer")
+    part = _put(t, "customer", reach, _ground(reach, "c_mktsegment", "c_nationkey"), budget, {"c_phone": F.concat(F.lit("99-"), F.col("tid"))}, n, ["c_mktsegment", "c_nationkey"])
+    return Scenario(w.Q10, t, [fd("phone", "c_name", "c_phone")], {"customer": part})
+
+
+def scenario_household(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0) -> Scenario:
+    """Scenario 2, names changed instead: a member takes the next household's name and conflicts with all who bear it."""
+    t = w.q10_tables(spark, sf_dir, True)
+    reach = _reach(w.Q10, t, "customer")
+    other = F.concat(F.lit("Household#"), F.lpad((F.floor(F.col("c_custkey") / 40) + 1).cast("string"), 6, "0"))
+    part = _put(t, "customer", reach, _ground(reach, "c_mktsegment", "c_nationkey"), budget, {"c_name": other}, n, ["c_mktsegment", "c_nationkey"])
+    return Scenario(w.Q10, t, [fd("phone", "c_name", "c_phone")], {"customer": part})
+
+
+def scenario_both(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0) -> Scenario:
+    """Scenario 3: a cap broken through lineitem and a dependency broken through orders, on days with three orders or
+    more (of two that differ, nothing tells the wrong one)."""
+    t = w.tables(spark, sf_dir, "customer", "orders", "lineitem")
+    clean = cut(compiled(w.Q3, t))
+    cap = _above(clean, "revenue")
+    lines, orders = _reach(w.Q3, t, "lineitem"), _reach(w.Q3, t, "orders")
+    busy = clean.groupBy("o_orderdate").agg(F.count(F.lit(1)).alias("n")).filter("n >= 3").select(F.col("o_orderdate").alias("day"))
+    orders = orders.join(busy, F.date_format("o_orderdate", "yyyy-MM-dd") == F.col("day"), "left_semi")
+    parts = {
+        "lineitem": _put(t, "lineitem", lines, _ground(lines, "l_shipmode", "l_shipinstruct"), budget, {"l_extendedprice": F.lit(1.5 * cap)}, n, w.LINE_ATTRIBUTES),
+        "orders": _put(t, "orders", orders, _ground(orders, "o_orderpriority", "o_orderstatus"), budget, {"o_shippriority": F.lit(1)}, n, ["o_orderpriority", "o_orderstatus"]),
+    }
+    return Scenario(w.Q3, t, [check("cap", "revenue", "<=", cap), w.PRIORITY_RULE], parts)
+
+
+SCENARIOS = {"cap": scenario_cap, "phone": scenario_phone, "household": scenario_household, "both": scenario_both}
+
+
+def report_errors(node, tables: dict[str, DataFrame], rules: list) -> DataFrame:
+    """Likely wrong report cells: dependencies by majority, other rules by a small hitting set."""
+    report = compiled(node, tables)
+    each = [repair_cells(detect(report, [r]), "majority", report, r) if isinstance(r, FunctionalDependency) else repair_cells(detect(report, [r])) for r in rules]
+    return reduce(DataFrame.unionByName, each)
+
+
+def _pooled(rows: list[dict]) -> dict:
+    """Precision (None if nothing is found), recall and F over the tuples of several sources."""
+    hit, found, true = (sum(r[k] for r in rows) for k in ("n_hit", "n_found", "n_true"))
+    p, r = hit / found if found else None, hit / true if true else None
+    return {"precision": p if p is None else round(p, 6), "recall": r if r is None else round(r, 6), "f": round(2 * p * r / (p + r), 6) if p and r else 0.0}
 
 
 def run(spark: SparkSession, sf_dir: str, scenario, budget: int, n: float = 1.0, mode: str = "source_violations", scope: str = "relation", max_pred: int = 2) -> list[dict]:
-    """Error and explanation quality of every splitter, and seconds per stage."""
-    node, t, rules, source, chosen, attrs, ground = scenario(spark, sf_dir, budget, n)
+    """Error and explanation quality of every splitter over all sources with errors, and seconds per stage."""
+    s = scenario(spark, sf_dir, budget, n)
     timer = metrics.StageTimer()
     with timer.stage("rewrite_and_score"):
-        errors = None
-        if mode == "source_errors":
-            report = compiled(node, t)
-            rule = rules[0]
-            errors = cut(repair_cells(detect(report, rules), "majority", report, rule) if hasattr(rule, "lhs") else repair_cells(detect(report, rules)))
-        scores = cut(scores_of(node, t, rules, errors).filter(F.col("source") == source))
-    reach = cut(t[source].join(trace(node, t)[source], "tid", "left_semi"))
+        errors = cut(report_errors(s.node, s.tables, s.rules)) if mode == "source_errors" else None
+        scores = cut(scores_of(s.node, s.tables, s.rules, errors).filter(F.col("source").isin(list(s.parts))))
+    own = {x: scores.filter(F.col("source") == x) for x in s.parts}
+    reach = {x: cut(_reach(s.node, s.tables, x)) for x in s.parts}
+    rate = sum(p.chosen.count() for p in s.parts.values()) / max(1, scores.select("source", "tid").distinct().count())
     out = []
     for name, split in SPLITTERS.items():
         with timer.stage(f"split_{name}"):
-            found = cut(split(scores, 1.0).select("tid"))
-        with timer.stage(f"mine_{name}"):
-            bad = t[source].join(found, "tid", "left_semi")
-            relation = t[source] if scope == "relation" else reach
-            expl = mine.explain_greedy(relation, bad, attrs, None, max_pred, lineage=scores.select("tid").distinct())
-            queries = [r.pattern for r in expl.orderBy("rank").collect()]
-        e = _row(metrics.error_quality(found, chosen))
-        q = _row(metrics.explanation_quality(reach, [metrics.condition(p) for p in queries], ground))
-        out.append({"splitter": name, "n": n, "mode": mode, "error": {k: e[k] for k in ("precision", "recall", "f")}, "explanation": {k: q[k] for k in ("precision", "recall", "f")}, "queries": queries[:6], "size": len(queries)})
+            likely = cut(split(scores, 1.0).select("source", "tid"))
+        error, cover, queries = [], [], []
+        for source, part in s.parts.items():
+            found = likely.filter(F.col("source") == source).select("tid")
+            with timer.stage(f"mine_{name}"):
+                relation = s.tables[source] if scope == "relation" else reach[source]
+                expl = mine.explain_greedy(relation, s.tables[source].join(found, "tid", "left_semi"), part.attrs, None, max_pred, lineage=own[source].select("tid").distinct())
+                some = [r.pattern for r in expl.orderBy("rank").collect()]
+            error.append(_row(metrics.error_quality(found, part.chosen)))
+            cover.append(_row(metrics.explanation_quality(reach[source], [metrics.condition(p) for p in some], part.ground)))
+            queries += some
+        out.append({"splitter": name, "n": n, "mode": mode, "budget": budget, "error_rate": round(rate, 6), "error": _pooled(error), "explanation": _pooled(cover), "queries": queries, "size": len(queries)})
     for r in out:
         r["seconds"] = {"rewrite_and_score": round(timer.seconds["rewrite_and_score"], 2), "split": round(timer.seconds[f"split_{r['splitter']}"], 2), "mine": round(timer.seconds[f"mine_{r['splitter']}"], 2)}
     return out
+
+
+def sweep(spark: SparkSession, sf_dir: str, scenario, budgets: list[int], noises: tuple = (1.0, 0.5), modes: tuple = ("source_violations", "source_errors")) -> list[dict]:
+    """run() over error budgets, shares n of errors inside the ground explanation, and modes."""
+    return [r for b in budgets for n in noises for m in modes for r in run(spark, sf_dir, scenario, b, n, m)]
+
+
+RESULT = "splitter string, mode string, n double, budget int, error_rate double, error_precision double, error_recall double, error_f double, explanation_precision double, explanation_recall double, explanation_f double, size int, queries array<string>"
+
+
+def as_table(spark: SparkSession, results: list[dict]) -> DataFrame:
+    """Results of run() or sweep(), a row each."""
+    part = lambda r, k: tuple(None if r[k][x] is None else float(r[k][x]) for x in ("precision", "recall", "f"))
+    rows = [(r["splitter"], r["mode"], float(r["n"]), r["budget"], float(r["error_rate"]), *part(r, "error"), *part(r, "explanation"), r["size"], r["queries"]) for r in results]
+    return spark.createDataFrame(rows, RESULT)
+
+
+# the real data sets' stand-ins
+
+
+def case_hours(spark: SparkSession, sf_dir: str, budget: int = 40) -> Scenario:
+    """Hourly means: one user's values are far too high. Expected: that user."""
+    t = w.tables(spark, sf_dir, "events")
+    hours = compiled(w.HOURLY, t)
+    cap = float(hours.agg(F.ceil(F.max("mean_value")).alias("m")).first()[0] + 1)
+    u = t["events"].groupBy("user_id").agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), "user_id").first().user_id
+    busiest = hours.agg(F.max("n")).first()[0]
+    part = _put(t, "events", t["events"], [f"user_id = {u}"], budget, {"value": F.lit(2.0 * cap * busiest)}, 1.0, ["user_id", "event_type"])
+    part.ground = [f"user_id={u}"]
+    return Scenario(w.HOURLY, t, [check("hot", "mean_value", "<=", cap)], {"events": part})
+
+
+def case_days(spark: SparkSession, sf_dir: str, budget: int = 40) -> Scenario:
+    """Daily totals of orders with their customers as one source: prices too high for one priority and segment."""
+    t = {"campaign": w.campaign(spark, sf_dir)}
+    cap = _above(compiled(w.CAMPAIGN, t), "total")
+    first = _ground(t["campaign"].filter("o_orderstatus = 'F'"), "o_orderpriority", "c_mktsegment", 1)
+    part = _put(t, "campaign", t["campaign"].filter("o_orderstatus = 'F'"), first, budget, {"o_totalprice": F.lit(1.5 * cap)}, 1.0, ["o_orderpriority", "c_mktsegment"])
+    one = t["campaign"].join(part.chosen, "tid", "left_semi").select("o_orderpriority", "c_mktsegment").first()
+    part.ground = [f"c_mktsegment={one.c_mktsegment} & o_orderpriority={one.o_orderpriority}"]
+    return Scenario(w.CAMPAIGN, t, [check("spent", "total", "<=", cap)], {"campaign": part})
+
+
+def case_sensors(spark: SparkSession, sf_dir: str) -> Scenario:
+    """Five classifiers over nine sensors, one of them broken for one label; a code rule compares with the truth."""
+    t = {"sensors9": cut(w.sensors(spark, sf_dir))}
+    chosen = t["sensors9"].filter("label = 3").select("tid")
+    return Scenario(w.CLASSIFIED, t, [w.TRUTH_RULE], {"sensors9": Part(chosen, ["label"], ["label=3"])})
+
+
+def case_quotes(spark: SparkSession, sf_dir: str) -> Scenario:
+    """Master quotes against three extractors, of which the second is right."""
+    t = w.quote_tables(spark, sf_dir)
+    bad = t["quotes_extracted"].filter("extractor <> 2").select("tid")
+    return Scenario(w.QUOTE_REPORT, t, [w.PRICE_RULE], {"quotes_extracted": Part(bad, ["extractor"], ["extractor=1", "extractor=3"])})
+
+
+def case_players(spark: SparkSession, sf_dir: str) -> Scenario:
+    """Six sites with birthdates; two of them have a placeholder for some people."""
+    t = w.player_tables(spark, sf_dir)
+    parts = {s: Part(d.filter("birthdate = '1900-01-01'").select("tid"), ["birthdate"], ["birthdate=1900-01-01"]) for s, d in t.items()}
+    return Scenario(w.PLAYER_REPORT, t, [w.BIRTH_RULE], parts)
+
+
+CASES = {"hours": case_hours, "days": case_days, "sensors": case_sensors, "quotes": case_quotes, "players": case_players}
+#: Attributes of the report, and the queries taken as right there.
+TARGETS = {"quotes": (["src", "extractor"], ["src=extracted", "extractor=1", "extractor=3"]), "players": (["birthdate", "site"], ["birthdate=1900-01-01", "birthdate=1900-01-01 & site=site3", "birthdate=1900-01-01 & site=site5"])}
+
+
+def explain_case(spark: SparkSession, sf_dir: str, name: str, mode: str, splitter: str = "global") -> DataFrame:
+    """(source, rank, pattern, bcover, clean, accepted) of one stand-in in one mode; accepted replaces the human judge."""
+    s = CASES[name](spark, sf_dir)
+    how = {"quotes": {"repair": "master", "trusted": F.col("src") == "master"}, "players": {"repair": "majority", "repair_rule": w.BIRTH_RULE}}.get(name, {})
+    target = mode.startswith("target")
+    found = explain(s.node, s.tables, s.rules, mode, splitter, TARGETS[name][0] if target else s.attrs(), max_pred=2, scope="relation", **how)
+    right = {x: p.ground for x, p in s.parts.items()} | {"report": TARGETS.get(name, ([], []))[1]}
+    if name == "players":
+        right |= {x: [] for x in s.parts if x not in ("site3", "site5")}
+    each = [d.select(F.lit(x).alias("source"), "rank", "pattern", "bcover", "clean", F.col("pattern").isin(right[x]).alias("accepted") if right[x] else F.lit(False).alias("accepted")) for x, d in found.items()]
+    return reduce(DataFrame.unionByName, each) if each else spark.createDataFrame([], "source string, rank int, pattern string, bcover long, clean long, accepted boolean")
+
+
+def case_precision(spark: SparkSession, sf_dir: str, name: str, modes: tuple = ("target_violations", "target_errors", "source_errors", "source_violations")) -> DataFrame:
+    """(mode, queries, precision): accepted queries over all, per mode."""
+    each = [explain_case(spark, sf_dir, name, m).agg(F.lit(m).alias("mode"), F.count(F.lit(1)).alias("queries"), F.round(F.avg(F.col("accepted").cast("double")), 6).alias("precision")) for m in modes]
+    return reduce(DataFrame.unionByName, each).select("mode", "queries", "precision")
+
+
+def case_influence(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """Patterns of the influence baseline on the dirty hours or days, (pattern, n_pred, influence)."""
+    s = CASES[name](spark, sf_dir)
+    (source, part), rule = next(iter(s.parts.items())), s.rules[0]
+    group, value, fn = ("hour", "value", "avg") if name == "hours" else ("day", "o_totalprice", "sum")
+    rows = s.tables[source].filter("o_orderstatus = 'F'").withColumn("day", F.date_format("o_orderdate", "yyyy-MM-dd")) if name == "days" else s.tables[source].withColumn("hour", F.date_format("ts", "yyyy-MM-dd HH"))
+    flagged = compiled(s.node, s.tables).filter(~F.expr(f"{'mean_value' if name == 'hours' else 'total'} <= {rule.preds[0][2]}")).select(group)
+    return baselines.aggregate_influence(rows, group, value, flagged, part.attrs, max_pred=2, fn=fn)

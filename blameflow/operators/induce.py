@@ -10,7 +10,7 @@ def choose(lineage: DataFrame, ground: list[str], budget: int, n: float = 1.0, s
     """(tid, in_ground): ``budget`` tuples of the lineage, a share n of them inside the ground queries (SQL
     conditions), those of least md5: the same in every run. The limits are the induction's own size."""
     mark = F.md5(F.concat(F.lit(seed), F.col("tid")))
-    inside = lineage.withColumn("in_ground", F.coalesce(F.expr(" or ".join(f"({g})" for g in ground)), F.lit(False)))
+    inside = lineage.withColumn("in_ground", F.coalesce(F.expr(" or ".join(f"({g})" for g in ground) or "false"), F.lit(False)))
     k = round(budget * n)
     top = lambda flag, m: inside.filter(F.col("in_ground") == flag).orderBy(mark, "tid").limit(m).select("tid", "in_ground")
     return top(True, k).unionByName(top(False, budget - k))

@@ -23,6 +23,13 @@ def separation_gain(scores: DataFrame) -> DataFrame:
     return rows.withColumn("gain", F.sum("rise").over(order.rowsBetween(Window.unboundedPreceding, 0)))
 
 
+def pair_distance(scores: DataFrame) -> DataFrame:
+    """(source, vid, a, b, distance): how far the scores of two tuples of a violation lie apart, each pair once. Quadratic
+    in a violation's tuples, so splitters use the sorted prefix; this is for looking into single violations."""
+    a, b = scores.select("source", "vid", F.col("tid").alias("a"), F.col("c").alias("ca")), scores.select("source", "vid", F.col("tid").alias("b"), F.col("c").alias("cb"))
+    return a.join(b, ["source", "vid"]).filter("a < b").select("source", "vid", "a", "b", F.abs(F.col("ca") - F.col("cb")).alias("distance"))
+
+
 def local_split(scores: DataFrame) -> DataFrame:
     """(source, tid): in each violation the prefix of highest scores until the gain stops rising; all violations together."""
     return separation_gain(scores).filter("rise > 0 and c > 0").select("source", "tid").distinct()

@@ -57,14 +57,18 @@ class UnionAll:
 
 @dataclass
 class Block:
-    """Rows of an aggregate-free part: columns, a ``tid@leaf`` column per leaf, and where each column comes from."""
+    """Rows of an aggregate-free part: columns, a ``tid@leaf`` column per leaf, and where each column comes from.
+
+    Below a union a ``branch@`` column tells its branches apart: equal ids of two branches are two report rows.
+    """
 
     rows: DataFrame
     leaves: dict  #: leaf name -> Scan or Aggregate
     origin: dict = field(default_factory=dict)  #: column -> [(leaf, column)]
+    branches: list = field(default_factory=list)  #: names of branch columns
 
-
-
+    def marks(self) -> list[str]:
+        return [*self.branches, *(f"tid@{x}" for x in self.leaves)]
 
 
 def _names(expression: str, columns: list[str]) -> list[str]:
@@ -81,12 +85,11 @@ def block(node, tables: dict[str, DataFrame], keys: DataFrame | None = None) ->
         return Block(rows, {node.name: node}, {c: [(node.name, c)] for c in [*node.keys, *node.aggs]})
     if isinstance(node, Select):
         b = block(node.child, tables)
-        return Block(b.rows.filter(node.where), b.leaves, b.origin)
+        return Block(b.rows.filter(node.where), b.leaves, b.origin, b.branches)
     if isinstance(node, Project):
         b = block(node.child, tables)
-        ids = [f"tid@{x}" for x in b.leaves]
-        rows = b.rows.select(*(F.col(f"`{i}`") for i in ids), *(F.expr(e).alias(c) for c, e in node.columns.items()))
-        return Block(rows, b.leaves, {c: [o for n in _names(e, list(b.origin)) for o in b.origin[n]] for c, e in node.columns.items()})
+        rows = b.rows.select(*(F.col(f"`{i}`") for i in b.marks()), *(F.expr(e).alias(c) for c, e in node.columns.items()))
+        return Block(rows, b.leaves, {c: [o for n in _names(e, list(b.origin)) for o in b.origin[n]] for c, e in node.columns.items()}, b.branches)
     if isinstance(node, Join):
         a, b = block(node.left, tables), block(node.right, tables)
         if "=" not in node.on:
@@ -97,24 +100,26 @@ def block(node, tables: dict[str, DataFrame], keys: DataFrame | None = None) ->
         origin = dict(a.origin)
         for c, o in b.origin.items():
             origin[c] = [*origin.get(c, []), *o]
-        return Block(rows, a.leaves | b.leaves, origin)
+        return Block(rows, a.leaves | b.leaves, origin, [*a.branches, *b.branches])
     if isinstance(node, UnionAll):
         blocks = [block(c, tables) for c in node.children]
         leaves = {k: v for b in blocks for k, v in b.leaves.items()}
-        rows = None
-        for b in blocks:
-            part = b.rows.select(*(F.col(f"`tid@{x}`") if x in b.leaves else F.lit(None).cast("string").alias(f"tid@{x}") for x in leaves), *blocks[0].origin)
+        rows, branch = None, f"branch@{'+'.join(leaves)}"
+        for k, b in enumerate(blocks, 1):
+            mark = F.concat_ws(".", F.lit(str(k)), *(F.col(f"`{x}`") for x in b.branches)).alias(branch)
+            part = b.rows.select(mark, *(F.col(f"`tid@{x}`") if x in b.leaves else F.lit(None).cast("string").alias(f"tid@{x}") for x in leaves), *blocks[0].origin)
             rows = part if rows is None else rows.unionByName(part)
-        return Block(rows, leaves, {c: [o for b in blocks for o in b.origin.get(c, [])] for c in blocks[0].origin})
+        return Block(rows, leaves, {c: [o for b in blocks for o in b.origin.get(c, [])] for c in blocks[0].origin}, [branch])
     raise TypeError(f"not a plan: {node!r}")
 
 
 def report_tid(node, b: Block):
-    """Of a report row: its grouping key, or else the ids of the rows that made it."""
+    """Of a report row: its grouping key, or else the union's branch and the ids of the rows that made it."""
     if isinstance(node, Aggregate):
         kinds = dict(b.rows.dtypes)
         return F.concat_ws("|", *(F.date_format(k, "yyyy-MM-dd HH:mm") if kinds[k].startswith("timestamp") else F.coalesce(F.col(k).cast("string"), F.lit("\\N")) for k in node.keys))
-    return F.concat_ws("|", *(F.col(f"`tid@{x}`") for x in b.leaves))
+    ids = F.concat_ws("|", *(F.col(f"`tid@{x}`") for x in b.leaves))
+    return F.concat_ws(":", *(F.col(f"`{x}`") for x in b.branches), ids) if b.branches else ids
 
 
 def _agg(fn: str, column: str):
@@ -132,7 +137,7 @@ def compiled(node, tables: dict[str, DataFrame]) -> DataFrame:
         b = block(node.child, tables)
         return b.rows.withColumn("tid", report_tid(node, b)).groupBy(*node.keys, "tid").agg(*(_agg(fn, c).alias(n) for n, (fn, c) in node.aggs.items()))
     b = block(node, tables)
-    return b.rows.withColumn("tid", report_tid(node, b)).drop(*(f"tid@{x}" for x in b.leaves))
+    return b.rows.withColumn("tid", report_tid(node, b)).drop(*b.marks())
 
 
 def traced_rows(node, tables: dict[str, DataFrame], keys: DataFrame | None = None) -> Block:
@@ -142,7 +147,7 @@ def traced_rows(node, tables: dict[str, DataFrame], keys: DataFrame | None = Non
     rows = b.rows.withColumn("tid", report_tid(node, b))
     if keys is not None:
         rows = rows.join(keys.select("tid").distinct(), "tid", "left_semi")
-    return Block(rows, b.leaves, b.origin)
+    return Block(rows, b.leaves, b.origin, b.branches)
 
 
 def push_rule(rule, node):

@@ -112,6 +112,60 @@ def not_master(g: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"tid": bad["tid"], "att": bad["att"]})
 
 
+CAMPAIGN = Aggregate(
+    Project(Select(Scan("campaign"), "o_orderstatus = 'F'"), {"day": "date_format(o_orderdate, 'yyyy-MM-dd')", "o_totalprice": "o_totalprice"}),
+    ("day",),
+    {"total": ("sum", "o_totalprice")},
+)
+#: Five classifiers over the sensors x1 to x9.
+CLASSIFIERS = {"o1": "x1 + x2 > 0", "o2": "x2 - x3 > 0", "o3": "x4 + x5 + x6 > 0", "o4": "x7 - x8 > 0", "o5": "x1 - x9 > 0"}
+CLASSIFIED = Project(Scan("sensors9"), {"vec_id": "vec_id", **CLASSIFIERS, **{f"t{k}": f"t{k}" for k in range(1, 6)}})
+QUOTE_REPORT = UnionAll((
+    Project(Scan("quotes_master"), {"item": "item", "price": "price", "src": "'master'", "extractor": "0"}),
+    Project(Scan("quotes_extracted"), {"item": "item", "price": "price", "src": "'extracted'", "extractor": "extractor"}),
+))
+PLAYER_REPORT = UnionAll(tuple(Project(Scan(f"site{k}"), {"name": "name", "birthdate": "birthdate", "site": f"'site{k}'"}) for k in range(1, 7)))
+
+
+def campaign(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Orders with their customers as one wide source."""
+    t = tables(spark, sf_dir, "orders", "customer")
+    return t["orders"].join(t["customer"].drop("tid"), F.col("o_custkey") == F.col("c_custkey"))
+
+
+def sensors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Nine dimensions as sensors; x1 is stuck where the label is 3; t1 to t5 are the outputs before that."""
+    s = load_tables(spark, sf_dir, "embeddings")["embeddings"]
+    s = s.select("tid", "vec_id", "label", *(F.get("embedding", F.lit(k - 1)).cast("double").alias(f"x{k}") for k in range(1, 10)))
+    s = s.select("*", *(F.expr(e).alias(f"t{o[1:]}") for o, e in CLASSIFIERS.items()))
+    return s.withColumn("x1", F.when(F.col("label") == 3, 9.0).otherwise(F.col("x1")))
+
+
+def quote_tables(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
+    """Master quotes by part, and extracted ones by order line, with the extractor that read them."""
+    t = load_tables(spark, sf_dir, "lineitem", "part")
+    read = t["lineitem"].join(t["part"].drop("tid"), F.col("l_partkey") == F.col("p_partkey"))
+    return {
+        "quotes_master": t["part"].select("tid", F.col("p_partkey").alias("item"), F.col("p_retailprice").alias("price")),
+        "quotes_extracted": read.select("tid", F.col("l_partkey").alias("item"), F.expr(_PRICE).alias("price"), F.expr("l_linenumber % 3 + 1").alias("extractor")),
+    }
+
+
+def player_tables(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
+    """Six sites with a name and a birthdate each."""
+    return {f"site{k}": c.select("tid", F.col("c_name").alias("name"), F.expr(_site(k).columns["birthdate"]).alias("birthdate")) for k, c in ((k, site_tables(spark, sf_dir)[f"site{k}"]) for k in range(1, 7))}
+
+
+def wrong_outputs(g: pd.DataFrame) -> pd.DataFrame:
+    """Cells of classifier outputs that differ from the truth, a violation each."""
+    found = [(f"{t}.o{k}", t, f"o{k}") for k in range(1, 6) for t in g["tid"][g[f"o{k}"].ne(g[f"t{k}"])]]
+    return pd.DataFrame(found, columns=["vid", "tid", "att"])
+
+
+def wrong_output_cells(g: pd.DataFrame) -> pd.DataFrame:
+    return wrong_outputs(g)[["tid", "att"]]
+
+
 Q10_RULE = check("cap", "revenue", "<=", Q10_CAP)
 PHONE_RULE = fd("phone", "c_name", "c_phone")
 Q3_RULE = check("cap", "revenue", "<=", Q3_CAP)
@@ -120,5 +174,6 @@ HOUR_RULE = check("hot", "mean_value", "<=", HOUR_CAP)
 DAY_RULE = check("spent", "total", "<=", DAY_CAP)
 BIRTH_RULE = fd("born", "name", "birthdate")
 PRICE_RULE = CodeRule("price", price_gaps, ["item"], not_master)
+TRUTH_RULE = CodeRule("truth", wrong_outputs, ["vec_id"], wrong_output_cells)
 LINE_ATTRIBUTES = ["l_returnflag", "l_linestatus", "l_linenumber", "l_tax", "l_shipmode", "l_shipinstruct"]
 W1_GROUND = ["l_shipmode = 'AIR' and l_shipinstruct = 'NONE'", "l_shipmode = 'RAIL' and l_shipinstruct = 'DELIVER'"]

@@ -6,7 +6,7 @@ import pytest
 from blameflow.catalog import ORACLES, QUERIES
 
 D = "/root/testdata/sf0.001"
-SLOW = {"explain_source_violations", "removal_code"}
+MEASURED = ("experiment_", "case_")  #: see test_experiments.py
 
 
 @pytest.fixture(scope="module")
@@ -17,7 +17,7 @@ def duck():
     return con
 
 
-@pytest.mark.parametrize("name", sorted(QUERIES))
+@pytest.mark.parametrize("name", sorted(q for q in QUERIES if not q.startswith(MEASURED)))
 def test_query(spark, duck, name):
     got = QUERIES[name](spark, D).toPandas()
     if name not in ORACLES:
