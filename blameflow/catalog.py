@@ -17,7 +17,7 @@ from .operators.repair import majority, repair_cells
 from .operators.rules import DenialRule, SqlRule, cfd, check
 from .plans.plan import compiled
 from .sources.tables import load
-from .streaming.monitor import event_stream, hourly_mean
+from .streaming.monitor import event_stream, hourly_mean, sessions, without_replays
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -626,16 +626,39 @@ def props_json_context(spark, d):
     return e.groupBy(F.get_json_object("props", "$.k").alias("k")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum(F.col("value").cast("decimal(18,6)")).cast("double"), 4).alias("total"))
 
 
+def _event_stream(spark, d) -> DataFrame:
+    return event_stream(spark, f"{d}/event[s].parquet", spark.read.parquet(f"{d}/events.parquet").schema)
+
+
+def _drained(df: DataFrame, mode: str) -> DataFrame:
+    """What a stream gives when it is read to its end; in complete mode the last windows are there too."""
+    import uuid
+
+    name = f"drained_{uuid.uuid4().hex}"
+    df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+    return df.sparkSession.table(name)
+
+
 @query("SELECT strftime(ts, '%Y-%m-%d %H') AS hour, count(value) AS n, round(CAST(sum(CAST(value AS DECIMAL(18,6))) AS DOUBLE), 4) AS total FROM events GROUP BY 1")
 def stream_hourly_monitor(spark, d):
-    """The events as a stream, read to its end; complete mode, so that the last windows are there too."""
-    import uuid
+    found = _drained(hourly_mean(_event_stream(spark, d)), "complete")
+    return found.select(F.date_format("hour", "yyyy-MM-dd HH").alias("hour"), "n", F.round(F.col("total").cast("double"), 4).alias("total"))
+
+
+@query(ORACLES["sliding_mean"])
+def stream_sliding_mean(spark, d):
+    found = _drained(hourly_mean(_event_stream(spark, d), "1 hour", "15 minutes"), "complete")
+    return found.select(F.date_format("hour", "yyyy-MM-dd HH:mm").alias("start"), "n", F.round(F.col("total").cast("double"), 4).alias("total"))
+
+
+@query("WITH g AS (SELECT user_id, ts, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) < 1800000000 THEN 0 ELSE 1 END AS f FROM events), s AS (SELECT *, sum(f) OVER (PARTITION BY user_id ORDER BY ts RANGE UNBOUNDED PRECEDING) AS session FROM g) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS began, count(*) AS n FROM s GROUP BY user_id, session")
+def stream_sessions(spark, d):
+    return _drained(sessions(_event_stream(spark, d)), "complete").select("user_id", F.date_format("began", "yyyy-MM-dd HH:mm:ss").alias("began"), "n")
+
 
-    name = f"hours_{uuid.uuid4().hex}"
-    events = event_stream(spark, f"{d}/event[s].parquet", spark.read.parquet(f"{d}/events.parquet").schema)
-    q = hourly_mean(events).writeStream.format("memory").queryName(name).outputMode("complete").trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name).select(F.date_format("hour", "yyyy-MM-dd HH").alias("hour"), "n", F.round(F.col("total").cast("double"), 4).alias("total"))
+@query("SELECT DISTINCT event_id FROM events")
+def stream_without_replays(spark, d):
+    return _drained(without_replays(_event_stream(spark, d), "10000 days").select("event_id"), "append")
 
 
 # experiments: measured accuracy, not expressible in SQL
