@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from itertools import combinations
 
 from pyspark.sql import Column, DataFrame
@@ -9,6 +10,7 @@ from pyspark.sql import functions as F
 
 from .state import cut
 
+MOST_HELD = 200_000  #: pairs of pattern and error up to which the cover is picked on the driver; beyond, in rounds of jobs
 MOST_PATTERNS = 1 << 16  #: conjunctions of one row; more attributes need max_pred
 
 
@@ -64,9 +66,10 @@ def first_pick(weighed: DataFrame) -> DataFrame:
     return weighed.withColumn("cost", F.round(F.col("weight") / F.col("bcover"), 9)).orderBy("cost", F.col("bcover").desc(), "n_pred", "pattern").limit(1)
 
 
-def explain_greedy(relation: DataFrame, errors: DataFrame, attrs: list[str], lam: float | None = None, max_pred: int | None = None, lineage: DataFrame | None = None) -> DataFrame:
+def explain_greedy(relation: DataFrame, errors: DataFrame, attrs: list[str], lam: float | None = None, max_pred: int | None = None, lineage: DataFrame | None = None, most_held: int = MOST_HELD) -> DataFrame:
     """(rank, pattern, n_pred, bcover, clean, weight, cost): weighted set cover, one query a round until every
-    error that a pattern can cover is covered. relation and errors have ``tid`` and the attributes."""
+    error that a pattern can cover is covered. relation and errors have ``tid`` and the attributes. Where pairs of
+    pattern and error number ``most_held`` at most, the rounds need no jobs."""
     errors = cut(errors.select("tid", *attrs).dropDuplicates(["tid"]))
     spark, n = errors.sparkSession, errors.count()
     schema = "rank int, pattern string, n_pred int, bcover long, clean long, weight double, cost double"
@@ -77,6 +80,8 @@ def explain_greedy(relation: DataFrame, errors: DataFrame, attrs: list[str], lam
     cands = weigh(candidates(errors, attrs, max_pred), relation, n, attrs, lam, max_pred)
     cands = cut(prune_dominated(cands, errors, attrs, max_pred))
     todo = cut(_exploded(errors, attrs, max_pred).join(cands.select("pattern"), "pattern", "left_semi").select("pattern", "tid"))
+    if todo.count() <= most_held:
+        return spark.createDataFrame(_picked(cands.collect(), todo.collect()), schema)
     out = []
     while True:
         left = todo.groupBy("pattern").agg(F.count(F.lit(1)).alias("now"))
@@ -90,6 +95,30 @@ def explain_greedy(relation: DataFrame, errors: DataFrame, attrs: list[str], lam
     return spark.createDataFrame(out, schema)
 
 
+def _picked(cands: list, pairs: list) -> list[tuple]:
+    """The same rounds over bounded lists: counts of uncovered errors fall as errors are covered."""
+    holds: dict[str, list] = {}
+    of: dict[str, list] = {}
+    for p in pairs:
+        holds.setdefault(p.pattern, []).append(p.tid)
+        of.setdefault(p.tid, []).append(p.pattern)
+    now, done, out = {p: len(t) for p, t in holds.items()}, set(), []
+    rows = {c.pattern: c for c in cands if c.pattern in now}
+    cost = lambda p: math.floor(rows[p].weight / now[p] * 1e9 + 0.5) / 1e9
+    while now:
+        p = min(now, key=lambda x: (cost(x), -rows[x].bcover, rows[x].n_pred, x))
+        b = rows[p]
+        out.append((len(out) + 1, p, b.n_pred, b.bcover, b.clean, float(b.weight), float(cost(p))))
+        for t in holds[p]:
+            if t not in done:
+                done.add(t)
+                for x in of[t]:
+                    now[x] -= 1
+                    if not now[x]:
+                        del now[x]
+    return out
+
+
 def uncovered(errors: DataFrame, explanation: DataFrame, attrs: list[str], max_pred: int | None = None) -> DataFrame:
     held = _exploded(errors, attrs, max_pred).join(explanation.select("pattern"), "pattern", "left_semi").select("tid").distinct()
     return errors.select("tid").distinct().join(held, "tid", "left_anti")

@@ -62,3 +62,12 @@ def test_distances_add_up_to_the_gain(spark):
     apart = pair_distance(s).agg(F.sum("distance")).first()[0]
     gain = separation_gain(s).agg(F.max_by("gain", "k")).first()[0]
     assert apart == pytest.approx(1.4) and gain == pytest.approx(1.8 - apart)
+
+
+def test_cover_on_the_driver_equals_rounds_of_jobs(spark):
+    from blameflow.operators.mine import explain_greedy
+
+    rows = spark.range(120).selectExpr("cast(id as string) tid", "id % 3 a", "id % 5 b", "if(id % 7 = 0, null, id % 4) c")
+    bad = rows.filter("(a = 1 and b = 2) or c = 3 and b = 1")
+    here, there = (explain_greedy(rows, bad, ["a", "b", "c"], most_held=m).collect() for m in (10_000, 0))
+    assert here == there and len(here) > 1
