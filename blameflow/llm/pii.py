@@ -11,6 +11,7 @@ import hashlib
 import random
 import re
 from collections.abc import Iterator
+from itertools import islice
 
 import numpy as np
 import pandas as pd
@@ -23,13 +24,16 @@ SAMPLE_DOCS = 240  #: documents with a digit or an at sign that the field learns
 REGIONS_A_DOC = 3
 EPOCHS = 5
 CONTEXT = 2
+MOST_RUN = 200  #: tokens decoded at once; a longer run goes on in the next one
 
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
-_TRIGGER = re.compile(r"[0-9@]")
+_AT = re.compile(r"\(at\)|\[at\]")
+_TRIGGER = re.compile(r"[0-9@]|\(at\)|\[at\]")
+_LETTERS = str.maketrans("0123456789", "abcdefghij")
 _DIGIT = re.compile(r"[0-9]")
 _TOKEN = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -76,10 +80,12 @@ def base_spans(text: str | None) -> list[tuple[str, int, int]]:
     return found
 
 
-def regions(text: str) -> Iterator[list[tuple[int, int]]]:
-    """Runs of tokens around digits and at signs. No other place can hold an entity."""
+def regions(text: str) -> Iterator[tuple[list[tuple[int, int]], int, int]]:
+    """Runs of tokens around digits, at signs and their written forms, and which of a run's tokens entities may
+    begin at. No other place can hold an entity. A run of MOST_RUN tokens goes on in the next one, which repeats
+    its last MOST_TOKENS tokens and CONTEXT more: an entity lies whole in the run that holds its first token."""
     open_run: list[tuple[int, int]] = []
-    reach, done = -1, 0
+    reach, done, first = -1, 0, 0
     for m in _TRIGGER.finditer(text):
         if m.start() < done:
             continue
@@ -101,18 +107,18 @@ def regions(text: str) -> Iterator[list[tuple[int, int]]]:
             at = start
         fresh = [t for t in reversed(before) if t[0] >= reach]
         if open_run and (not before or before[-1][0] > reach):
-            yield open_run
-            open_run = list(reversed(before))
+            yield open_run, first, len(open_run)
+            open_run, first = list(reversed(before)), 0
         else:
             open_run += fresh
         if not open_run or open_run[-1] != token:
             open_run.append(token)
         reach = done = token[1]
-        if len(open_run) >= 200:
-            yield open_run
-            open_run = []
+        if len(open_run) >= MOST_RUN:
+            yield open_run, first, len(open_run) - MOST_TOKENS
+            open_run, first = open_run[-MOST_TOKENS - CONTEXT :], CONTEXT
     if open_run:
-        yield open_run
+        yield open_run, first, len(open_run)
 
 
 _CUES = frozenset("phone tel call mobile fax card visa credit ip host server mail email e-mail contact".split())
@@ -147,6 +153,8 @@ def features(text: str, tokens: list[tuple[int, int]], i: int, j: int) -> list[s
         out.append(f"quad{all(int(p[-4:]) <= 255 for p in m.group().split('.'))}")
     if "@" in s:
         out.append(f"address{next(emails(s), (1, 0)) == (0, len(s))}")
+    if _AT.search(s):
+        out.append(f"written{next(emails(w := _AT.sub('@', s)), (1, 0)) == (0, len(w))}")
     if cue in _CUES:
         out.append("cue" + cue)
     return out
@@ -266,12 +274,14 @@ def rewritten(kind: str, s: str, rng: random.Random) -> str:
         d, by = _digits(s), rng.choice(" -.")
         return by.join(d[i : i + 4] for i in range(0, len(d), 4))
     if kind == "email":
-        return rng.choice((s.replace("@", "(at)"), s.replace("@", "[at]")))
+        plain = s.translate(_LETTERS) if rng.random() < 0.7 else s  # a written address need not have a digit
+        return plain.replace("@", rng.choice(("(at)", "[at]")))
     return s
 
 
 def learn(docs: DataFrame, sample: int = SAMPLE_DOCS) -> SpanField:
-    """Fits the field on at most ``sample`` documents, REGIONS_A_DOC regions of each, as they are and rewritten."""
+    """Fits the field on at most ``sample`` documents, REGIONS_A_DOC regions of each, as they are and rewritten.
+    Regions with a written at sign are left out: no pattern says whether they hold an address."""
     able = docs.select("doc_id", "text").filter(F.col("doc_id").isNotNull() & F.col("text").rlike("[0-9@]"))
     ids = able.select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample).collect()
     if not ids:
@@ -280,11 +290,9 @@ def learn(docs: DataFrame, sample: int = SAMPLE_DOCS) -> SpanField:
     def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             for doc_id, text in batch.itertuples(index=False):
-                for k, run in enumerate(regions(text)):
-                    if k == REGIONS_A_DOC:
-                        break
-                    if run:
-                        yield pd.DataFrame({"doc_id": [doc_id], "k": [k], "text": [text[run[0][0] : run[-1][1]][:600]]})
+                known = (x for run, _, _ in regions(text) if not _AT.search(x := text[run[0][0] : run[-1][1]]))
+                for k, x in enumerate(islice(known, REGIONS_A_DOC)):
+                    yield pd.DataFrame({"doc_id": [doc_id], "k": [k], "text": [x[:600]]})
 
     held = docs.select("doc_id", "text").filter(F.col("doc_id").isin([r.doc_id for r in ids])).mapInPandas(cut, "doc_id long, k int, text string")
     rng, examples = random.Random(7), []
@@ -318,7 +326,7 @@ def _possible(kind: str, s: str) -> bool:
         return 16 <= n <= 19 and not letters and luhn(_digits(s))
     if kind == "ip":
         return n >= 4 and not letters and s.count(".") == 3
-    return letters and re.search(r"@|\(at\)|\[at\]", s) is not None and "." in s
+    return letters and ("@" in s or _AT.search(s) is not None) and "." in s
 
 
 def find(text: str | None, field: SpanField) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, int]]]:
@@ -327,11 +335,13 @@ def find(text: str | None, field: SpanField) -> tuple[list[tuple[str, int, int]]
     if not text or not len(field.weights) or not _TRIGGER.search(text):
         return base, base
     added, taken = [], sorted(((a, b) for _, a, b in base), key=lambda x: x)
-    for run in regions(text):
+    end = 0
+    for run, first, last in regions(text):
         for i, j, y in field.decode(text, run):
             a, b = trimmed(text, run[i][0], run[j - 1][1])
-            if a < b and _possible(KINDS[y - 1], text[a:b]) and not any(x < b and a < z for x, z in taken):
+            if first <= i < last and end <= a < b and _possible(KINDS[y - 1], text[a:b]) and not any(x < b and a < z for x, z in taken):
                 added.append((KINDS[y - 1], a, b))
+                end = b
     return base, sorted(base + added, key=lambda s: (KINDS.index(s[0]), s[1], s[2]))
 
 

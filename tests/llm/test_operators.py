@@ -264,6 +264,27 @@ def test_personal_data():
     assert spans(None) == [] == spans("")
 
 
+def test_written_addresses_are_found_without_a_digit(spark):
+    from pyspark.sql import functions as F
+
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choice("abcdefghijklmnoprstuw") for _ in range(rng.randint(2, 7)))
+    known = [f"{word()} {word()} {word()}.{k}@{word()}{k}.example.com {word()} {word()} 17 {word()}" for k in range(60)]
+    asked = ["write to jane.doe(at)mail.example.com", "jane.doe[at]mail.example.com knows more of it", "we meet (at) noon, at the gate[at]"]
+    rows = [(k, t) for k, t in enumerate(known + asked)]
+    got = {r.doc_id: r for r in pii.detect(spark.createDataFrame(rows, "doc_id long, text string")).filter(F.col("doc_id") >= 60).collect()}
+    assert [got[k].spans for k in (60, 61, 62)] == ["email:9:37", "email:0:28", ""]
+    assert [got[k].n_email for k in (60, 61, 62)] == [0, 0, 0]
+
+
+def test_an_entity_at_a_cut_run_is_decoded_whole():
+    for n in (1, 190, 200, 393, 1000):
+        text = " ".join(str(k) for k in range(n))
+        tokens = [m.span() for m in re.finditer(r"\S+", text)]
+        held = [(a, b) for run, first, last in pii.regions(text) for i, (a, _) in enumerate(run) if first <= i < last for _, b in run[i : i + pii.MOST_TOKENS]]
+        assert held == [(a, b) for i, (a, _) in enumerate(tokens) for _, b in tokens[i : i + pii.MOST_TOKENS]]
+
+
 def test_pipeline_keeps_columns_and_takes_effect(spark, docs):
     import corpus_pipeline
 
