@@ -9,7 +9,7 @@ import time
 from pyspark.sql import SparkSession
 
 HEADLINE = [
-    "report_q10_like", "detect_cap_q10", "detect_fd_phone", "detect_fd_priority", "detect_ineq_pairs", "lineage_q10", "contrib_sum_le", "removal_sum",
+    "report_q10_like", "detect_cap_q10", "detect_fd_phone", "detect_fd_priority", "detect_ineq_pairs_all", "lineage_q10", "contrib_sum_le", "removal_sum",
     "combined_scores", "split_local", "split_global_cap", "candidate_weights", "explain_greedy", "influence_baseline", "stream_hourly_monitor",
 ]
 

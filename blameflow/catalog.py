@@ -176,11 +176,24 @@ INEQ = DenialRule("order", [("t1.s_acctbal", "<", "t2.s_acctbal"), ("t1.s_nation
 
 @query("SELECT a.s_suppkey AS a, b.s_suppkey AS b FROM supplier a JOIN supplier b ON a.s_acctbal < b.s_acctbal AND a.s_nationkey > b.s_nationkey AND a.s_suppkey <= 40 AND a.s_suppkey <> b.s_suppkey")
 def detect_ineq_pairs(spark, d):
-    v = detect(load(spark, d, "supplier"), [INEQ]).select("vid").distinct()
+    """With a constant beside the order predicates; detect_ineq_pairs_all has every supplier on the left."""
+    return _supplier_pairs(spark, d, INEQ)
+
+
+def _supplier_pairs(spark, d, rule):
+    v = detect(load(spark, d, "supplier"), [rule]).select("vid").distinct()
     p = F.split("vid", "#")
     return v.select(p[1].cast("long").alias("a"), p[2].cast("long").alias("b"))
 
 
+INEQ_ALL = DenialRule("order", [("t1.s_acctbal", "<", "t2.s_acctbal"), ("t1.s_nationkey", ">", "t2.s_nationkey")], 2)
+
+
+@query("SELECT a.s_suppkey AS a, b.s_suppkey AS b FROM supplier a JOIN supplier b ON a.s_acctbal < b.s_acctbal AND a.s_nationkey > b.s_nationkey AND a.s_suppkey <> b.s_suppkey")
+def detect_ineq_pairs_all(spark, d):
+    return _supplier_pairs(spark, d, INEQ_ALL)
+
+
 THREE = DenialRule("turns", [("t1.conv_id", "=", "t2.conv_id"), ("t2.conv_id", "=", "t3.conv_id"), ("t1.role", "=", "t2.role"), ("t2.role", "=", "t3.role"), ("t1.turn", "<", "t2.turn"), ("t2.turn", "<", "t3.turn")], 3)
 
 

@@ -71,3 +71,17 @@ def test_empty_found_has_no_precision(spark):
     none = spark.createDataFrame([], "tid string")
     r = error_quality(none, spark.createDataFrame([("a",)], "tid string")).first()
     assert r.precision is None and r.f == 0
+
+
+def test_order_pairs_cover_every_supplier(spark):
+    from blameflow.catalog import INEQ_ALL, QUERIES
+    from blameflow.operators.detect import matches
+    from blameflow.sources.tables import load
+
+    d = "/root/testdata/sf0.01"
+    rows = spark.read.parquet(f"{d}/supplier.parquet").collect()
+    want = {(a.s_suppkey, b.s_suppkey) for a in rows for b in rows if a.s_acctbal < b.s_acctbal and a.s_nationkey > b.s_nationkey}
+    got = [(r.a, r.b) for r in QUERIES["detect_ineq_pairs_all"](spark, d).collect()]
+    assert len(got) == len(want) and set(got) == want and max(a for a, _ in got) > 40
+    plan = matches(load(spark, d, "supplier"), INEQ_ALL)._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" not in plan and "NestedLoop" not in plan
