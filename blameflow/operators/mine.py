@@ -124,35 +124,76 @@ def uncovered(errors: DataFrame, explanation: DataFrame, attrs: list[str], max_p
     return errors.select("tid").distinct().join(held, "tid", "left_anti")
 
 
-def explain_exact(relation: DataFrame, errors: DataFrame, attrs: list[str], limit: int = 16, max_pred: int | None = None) -> list[str] | None:
+def explain_exact(relation: DataFrame, errors: DataFrame, attrs: list[str], max_pred: int | None = None) -> list[str] | None:
     """The fewest queries that cover all errors and no clean tuple, if there are any; for small inputs."""
-    return _search(relation, errors, attrs, limit, max_pred, lambda clean, n: clean == 0, lambda some, w: (len(some),))
+    return _search(relation, errors, attrs, max_pred, lambda clean: clean == 0, lambda r: 1.0)
 
 
-def explain_optimal(relation: DataFrame, errors: DataFrame, attrs: list[str], lam: float, limit: int = 14, max_pred: int | None = None) -> list[str] | None:
-    """The queries of least total weight that cover all errors, by trying all sets; for tests."""
-    return _search(relation, errors, attrs, limit, max_pred, lambda clean, n: True, lambda some, w: (round(sum(w[p] for p in some), 9), len(some)), lam)
+def explain_optimal(relation: DataFrame, errors: DataFrame, attrs: list[str], lam: float, max_pred: int | None = None) -> list[str] | None:
+    """The queries of least total weight that cover all errors; of these the fewest. For tests."""
+    if lam < 0:
+        raise ValueError("lam is negative")
+    return _search(relation, errors, attrs, max_pred, lambda clean: True, lambda r: float(r.weight), lam)
 
 
-def _search(relation, errors, attrs, limit, max_pred, usable, cost, lam=1.0):
+def _search(relation, errors, attrs, max_pred, usable, price, lam=1.0):
+    """Over all usable candidates, on the driver; errors that the same candidates cover count as one."""
     errors = errors.select("tid", *attrs).dropDuplicates(["tid"])
     n = errors.count()
-    w = prune_dominated(weigh(candidates(errors, attrs, max_pred), relation, n, attrs, lam, max_pred), errors, attrs, max_pred)
-    rows = [r for r in w.orderBy("n_pred", "pattern").collect() if usable(r.clean, n)]
-    if len(rows) > limit:
-        rows = sorted(rows, key=lambda r: (-r.bcover, r.n_pred, r.pattern))[:limit]
+    w = cut(prune_dominated(weigh(candidates(errors, attrs, max_pred), relation, n, attrs, lam, max_pred), errors, attrs, max_pred))
+    rows = [r for r in w.orderBy("n_pred", "pattern").collect() if usable(r.clean)]
     names = [r.pattern for r in rows]
-    cover: dict[str, set] = {p: set() for p in names}
-    for r in _exploded(errors, attrs, max_pred).collect():
-        if r.pattern in cover:
-            cover[r.pattern].add(r.tid)
-    weight, best = {r.pattern: r.weight for r in rows}, None
-    for k in range(1, len(names) + 1):
-        for some in combinations(names, k):
-            if len(set().union(*(cover[p] for p in some))) == n:
-                key = (*cost(some, weight), some)
-                best = min(best, key) if best else key
-    return list(best[-1]) if best else None
+    if not names:
+        return None
+    held = _exploded(errors, attrs, max_pred).join(F.broadcast(errors.sparkSession.createDataFrame(list(zip(names, range(len(names)))), "pattern string, k int")), "pattern")
+    sets = held.groupBy("tid").agg(F.sort_array(F.collect_set("k")).alias("ks")).groupBy("ks").agg(F.count(F.lit(1)).alias("n")).collect()
+    if sum(r.n for r in sets) < n:
+        return None
+    best = least_cover([list(r.ks) for r in sets], [price(r) for r in rows], names)
+    return [names[k] for k in best]
+
+
+def least_cover(sets: list[list[int]], price: list[float], names: list[str]) -> list[int]:
+    """Positions that hit every set, of least total price (none is negative), then fewest, then first by name: branch
+    and bound. Branches are the positions of the set with fewest left; what was tried is shut for its siblings. An unhit
+    set adds, to the bound, the least share that a position's price has per unhit set. Time can grow exponentially."""
+    covers = [0] * len(price)
+    for i, s in enumerate(sets):
+        for k in s:
+            covers[k] |= 1 << i
+    best: tuple | None = None
+
+    def down(left: int, chosen: list[int], spent: float, shut: set[int]) -> None:
+        nonlocal best
+        if not left:
+            some = sorted(chosen)
+            key = (round(sum(price[k] for k in some), 9), len(some), tuple(names[k] for k in some), some)
+            best = min(best, key) if best else key
+            return
+        if best and (spent > best[0] + 1e-8 or spent > best[0] - 1e-8 and len(chosen) >= best[1]):
+            return
+        share: dict[int, tuple[float, int]] = {}
+        bound, narrow = spent, None
+        for i, s in enumerate(sets):
+            if left >> i & 1:
+                able = [k for k in s if k not in shut]
+                if not able:
+                    return
+                for k in able:
+                    if k not in share:
+                        share[k] = (price[k] / (m := (covers[k] & left).bit_count()), m)
+                bound += min(share[k][0] for k in able)
+                if narrow is None or len(able) < len(narrow):
+                    narrow = able
+        if best and bound > best[0] + 1e-8:
+            return
+        shut = set(shut)
+        for k in sorted(narrow, key=lambda k: (share[k][0], -share[k][1], k)):
+            down(left & ~covers[k], [*chosen, k], spent + price[k], shut)
+            shut.add(k)
+
+    down((1 << len(sets)) - 1, [], 0.0, set())
+    return best[3]
 
 
 def explanation_profile(relation: DataFrame, errors: DataFrame, explanation: DataFrame, attrs: list[str], max_pred: int | None = None) -> DataFrame:

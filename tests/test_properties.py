@@ -85,3 +85,26 @@ def test_order_pairs_cover_every_supplier(spark):
     assert len(got) == len(want) and set(got) == want and max(a for a, _ in got) > 40
     plan = matches(load(spark, d, "supplier"), INEQ_ALL)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "NestedLoop" not in plan
+
+
+def test_exact_explanations_take_as_many_queries_as_needed(spark):
+    from blameflow.operators import mine
+
+    rows = spark.range(40).selectExpr("cast(id as string) tid", "id a")
+    assert sorted(mine.explain_exact(rows, rows.filter("a < 17"), ["a"])) == sorted(f"a={k}" for k in range(17))
+    assert len(mine.explain_optimal(rows, rows.filter("a < 17"), ["a"], 1.0)) == 17
+
+
+def test_least_cover_equals_all_sets():
+    import random
+    from itertools import combinations
+
+    from blameflow.operators.mine import least_cover
+
+    rng = random.Random(5)
+    for _ in range(200):
+        n = rng.randint(1, 9)
+        sets = [sorted(rng.sample(range(n), rng.randint(1, min(3, n)))) for _ in range(rng.randint(1, 8))]
+        price, names = [rng.choice((0.0, 1.0, 1.0, 2.5, rng.random())) for _ in range(n)], [f"p{(k * 7) % n}_{k}" for k in range(n)]
+        every = [(round(sum(price[k] for k in some), 9), m, tuple(names[k] for k in some), list(some)) for m in range(1, n + 1) for some in combinations(range(n), m) if all(set(some) & set(s) for s in sets)]
+        assert least_cover(sets, price, names) == min(every)[3]
