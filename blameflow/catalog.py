@@ -505,7 +505,7 @@ def explain_exact_single(spark, d):
 
 @query()
 def explain_source_violations(spark, d):
-    return explain(w.Q10, w.q10_tables(spark, d), [w.Q10_RULE], "source_violations", "global", {"lineitem": w.LINE_ATTRIBUTES}, max_pred=2)["lineitem"]
+    return explain(w.Q10, w.q10_tables(spark, d), [w.Q10_RULE], "source_violations", "global", {"lineitem": w.LINE_ATTRIBUTES})["lineitem"]
 
 
 @query()

@@ -125,7 +125,7 @@ def _pooled(rows: list[dict]) -> dict:
     return {"precision": p if p is None else round(p, 6), "recall": r if r is None else round(r, 6), "f": round(2 * p * r / (p + r), 6) if p and r else 0.0}
 
 
-def run(spark: SparkSession, sf_dir: str, scenario, budget: int, n: float = 1.0, mode: str = "source_violations", scope: str = "relation", max_pred: int = 2) -> list[dict]:
+def run(spark: SparkSession, sf_dir: str, scenario, budget: int, n: float = 1.0, mode: str = "source_violations", scope: str = "relation", max_pred: int | None = None) -> list[dict]:
     """Error and explanation quality of every splitter over all sources with errors, and seconds per stage."""
     s = scenario(spark, sf_dir, budget, n)
     timer = metrics.StageTimer()
@@ -227,7 +227,7 @@ def explain_case(spark: SparkSession, sf_dir: str, name: str, mode: str, splitte
     s = CASES[name](spark, sf_dir)
     how = {"quotes": {"repair": "master", "trusted": F.col("src") == "master"}, "players": {"repair": "majority", "repair_rule": w.BIRTH_RULE}}.get(name, {})
     target = mode.startswith("target")
-    found = explain(s.node, s.tables, s.rules, mode, splitter, TARGETS[name][0] if target else s.attrs(), max_pred=2, scope="relation", **how)
+    found = explain(s.node, s.tables, s.rules, mode, splitter, TARGETS[name][0] if target else s.attrs(), scope="relation", **how)
     right = {x: p.ground for x, p in s.parts.items()} | {"report": TARGETS.get(name, ([], []))[1]}
     if name == "players":
         right |= {x: [] for x in s.parts if x not in ("site3", "site5")}
@@ -248,4 +248,4 @@ def case_influence(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     group, value, fn = ("hour", "value", "avg") if name == "hours" else ("day", "o_totalprice", "sum")
     rows = s.tables[source].filter("o_orderstatus = 'F'").withColumn("day", F.date_format("o_orderdate", "yyyy-MM-dd")) if name == "days" else s.tables[source].withColumn("hour", F.date_format("ts", "yyyy-MM-dd HH"))
     flagged = compiled(s.node, s.tables).filter(~F.expr(f"{'mean_value' if name == 'hours' else 'total'} <= {rule.preds[0][2]}")).select(group)
-    return baselines.aggregate_influence(rows, group, value, flagged, part.attrs, max_pred=2, fn=fn)
+    return baselines.aggregate_influence(rows, group, value, flagged, part.attrs, max_pred=None, fn=fn)

@@ -26,8 +26,10 @@ def patterns(attrs: list[str], max_pred: int | None = None) -> Column:
     sets = [c for n in range(1, top + 1) for c in combinations(sorted(attrs), n)]
     if len(sets) > MOST_PATTERNS:
         raise ValueError(f"{len(sets)} conjunctions a row: set max_pred")
-    one = lambda c: F.when(F.concat(*map(F.col, c)).isNotNull() if len(c) > 1 else F.col(c[0]).isNotNull(), F.concat_ws(" & ", *(F.concat(F.lit(f"{a}="), F.col(a).cast("string")) for a in c)))
-    return F.filter(F.array(*(F.struct(one(c).alias("pattern"), F.lit(len(c)).alias("n_pred")) for c in sets)), lambda p: p["pattern"].isNotNull())
+    held = F.array(*(F.concat(F.lit(f"{a}="), F.col(a).cast("string")) for a in sorted(attrs)))
+    at = {a: i for i, a in enumerate(sorted(attrs))}
+    able = F.filter(F.array(*(F.array(*(F.lit(at[a]) for a in c)) for c in sets)), lambda c: ~F.exists(c, lambda i: held[i].isNull()))
+    return F.transform(able, lambda c: F.struct(F.array_join(F.transform(c, lambda i: held[i]), " & ").alias("pattern"), F.size(c).alias("n_pred")))
 
 
 def _exploded(df: DataFrame, attrs: list[str], max_pred: int | None) -> DataFrame:

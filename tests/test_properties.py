@@ -108,3 +108,21 @@ def test_least_cover_equals_all_sets():
         price, names = [rng.choice((0.0, 1.0, 1.0, 2.5, rng.random())) for _ in range(n)], [f"p{(k * 7) % n}_{k}" for k in range(n)]
         every = [(round(sum(price[k] for k in some), 9), m, tuple(names[k] for k in some), list(some)) for m in range(1, n + 1) for some in combinations(range(n), m) if all(set(some) & set(s) for s in sets)]
         assert least_cover(sets, price, names) == min(every)[3]
+
+
+def test_explanations_use_all_conjunctions(spark, monkeypatch):
+    import inspect
+
+    from blameflow import catalog, experiments
+    from blameflow.operators.mine import patterns
+    from blameflow.workloads import LINE_ATTRIBUTES
+
+    row = spark.createDataFrame([tuple("abcdef"), (None, *"bcdef")], sorted(LINE_ATTRIBUTES)).select(patterns(LINE_ATTRIBUTES).alias("p"))
+    found = [{p.pattern: p.n_pred for p in r.p} for r in row.collect()]
+    assert [len(f) for f in found] == [63, 31] and max(found[0].values()) == 6
+    assert all(p.count(" & ") + 1 == n for f in found for p, n in f.items()) and found[1].keys() < found[0].keys()
+    seen = []
+    keep = lambda *a, **b: seen.append(b.get("max_pred")) or {"lineitem": None}
+    monkeypatch.setattr(catalog, "explain", keep)
+    catalog.QUERIES["explain_source_violations"](spark, "/root/testdata/sf0.001")
+    assert seen == [None] and inspect.signature(experiments.run).parameters["max_pred"].default is None
