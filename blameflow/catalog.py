@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import re
+import uuid
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -9,13 +12,14 @@ from . import experiments
 from . import workloads as w
 from .functions.temporal import asof_join, session_starts
 from .operators import baselines, contribution, induce, metrics, mine, separate
-from .operators.detect import detect, holds
+from .operators.detect import detect, holds, on_report
 from .operators.explain import explain, scores_of
-from .operators.lineage import problem_keys, trace
+from .operators.lineage import edges, problem_keys, trace
 from .operators.removal import removal_scores
 from .operators.repair import majority, repair_cells
-from .operators.rules import DenialRule, SqlRule, cfd, check
-from .plans.plan import compiled
+from .operators.rules import CodeRule, DenialRule, SqlRule, cfd, check, inverse_predicates
+from .operators.state import scratch
+from .plans.plan import Project, Scan, Select, compiled
 from .sources.tables import load
 from .streaming.monitor import event_stream, hourly_mean, sessions, without_replays
 
@@ -55,9 +59,34 @@ HH = """cust AS (SELECT *, 'Household#' || lpad(CAST(c_custkey // 40 AS VARCHAR)
 rep AS (SELECT DISTINCT c_custkey, hname, phone FROM cust JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey
  WHERE l_returnflag = 'R' AND o_orderdate >= TIMESTAMP '1997-10-01' AND o_orderdate < TIMESTAMP '1998-01-01')"""
 SITE_SQL = """st AS (SELECT c_name AS name, CASE WHEN s IN (3, 5) AND c_custkey % 50 = 0 THEN '1900-01-01' ELSE strftime(DATE '1950-01-01' + CAST(c_custkey * 17 % 15000 AS INT), '%Y-%m-%d') END AS birthdate, 'site' || s AS site, c_custkey FROM customer, (VALUES (1),(2),(3),(4),(5),(6)) v(s))"""
-QUOTE_SQL = """qt AS (SELECT p_partkey AS item, p_retailprice AS price, 'master' AS src, 0 AS extractor, '1:' || p_partkey AS tid FROM part
- UNION ALL SELECT l_partkey, CASE WHEN l_linenumber % 3 + 1 = 1 AND l_orderkey % 7 = 0 THEN p_retailprice * 1.5 WHEN l_linenumber % 3 + 1 = 3 AND l_orderkey % 5 = 0 THEN p_retailprice * 0.5 ELSE p_retailprice END, 'extracted', l_linenumber % 3 + 1,
- '2:' || concat_ws('|', p_partkey, concat_ws('|', l_orderkey, l_linenumber, l_partkey, l_suppkey, strftime(l_shipdate, '%Y-%m-%d'))) FROM lineitem JOIN part ON l_partkey = p_partkey)"""
+QUOTE_SQL = """qr AS (SELECT l_partkey AS item, strftime(l_shipdate, '%Y-%m-%d') AS day, p_retailprice AS retail, l_linenumber % 3 + 1 AS extractor, l_returnflag AS section, l_linestatus AS desk, l_orderkey,
+ concat_ws('|', l_orderkey, l_linenumber, l_partkey, l_suppkey, strftime(l_shipdate, '%Y-%m-%d')) AS sid FROM lineitem JOIN part ON l_partkey = p_partkey),
+qm AS (SELECT DISTINCT item, day, retail AS price, concat_ws('|', item, day) AS sid FROM qr),
+qe AS (SELECT item, day, CASE WHEN extractor = 1 AND l_orderkey % 7 = 0 THEN retail * 1.5 WHEN extractor = 3 AND l_orderkey % 5 = 0 THEN retail * 0.5 ELSE retail END AS price, extractor, section, desk, sid FROM qr),
+qt AS (SELECT item, day, price, 'master' AS src, 0 AS extractor, 'none' AS section, 'none' AS desk, '1:' || sid AS tid, sid FROM qm
+ UNION ALL SELECT item, day, price, 'extracted', extractor, section, desk, '2:' || sid, sid FROM qe),
+qv AS (SELECT e.tid, e.item, e.sid, m.tid AS mtid, m.sid AS msid FROM qt e JOIN qt m ON e.item = m.item AND e.day = m.day AND m.src = 'master' AND e.src = 'extracted' AND abs(e.price - m.price) > 0.1 * m.price + 1e-9)"""
+
+
+def greedy_sql(prefix: str, relation: str, attrs: list[str], lam: str, tail: str = "SELECT CAST(step AS INTEGER) AS rank, text, bcover, clean, round(cost, 6) AS cost FROM gr JOIN gw USING (text) WHERE step > 0") -> str:
+    """Weighted set cover over all conjunctions of the attributes; relation: a query with the attributes as text and ``bad``."""
+    cols = ", ".join(attrs)
+    group = ", ".join(f"grouping({a}) AS g_{a}" for a in attrs)
+    real = " AND ".join(f"(g_{a} = 1 OR {a} IS NOT NULL)" for a in attrs)
+    text = "concat_ws(' & ', " + ", ".join(f"CASE WHEN g_{a} = 0 THEN '{a}=' || {a} END" for a in sorted(attrs)) + ")"
+    size = f"CAST({len(attrs)} - " + " - ".join(f"g_{a}" for a in attrs) + " AS INT)"
+    meets = " AND ".join(f"(c.g_{a} = 1 OR c.{a} = e.{a})" for a in attrs)
+    return f"""WITH RECURSIVE {prefix}{', ' if prefix else ''}grel AS ({relation}),
+ge AS (SELECT {cols}, count(*) AS n, row_number() OVER (ORDER BY {cols}) AS cid FROM grel WHERE bad GROUP BY {cols}),
+gc AS (SELECT *, {text} AS text, {size} AS n_pred FROM (SELECT {cols}, {group}, CAST(sum(n) AS BIGINT) AS bcover FROM ge GROUP BY CUBE ({cols})) WHERE {real} AND {size} > 0),
+ga AS (SELECT {text} AS text, covered FROM (SELECT {cols}, {group}, count(*) AS covered FROM grel GROUP BY CUBE ({cols})) WHERE {real}),
+gw AS (SELECT text, n_pred, bcover, covered - bcover AS clean, (SELECT sum(n) FROM ge) - bcover + ({lam}) * (covered - bcover) AS weight FROM gc JOIN ga USING (text)),
+gp AS (SELECT c.text, e.cid, e.n FROM gc c JOIN ge e ON {meets}),
+gr AS (SELECT 0 AS step, CAST([] AS BIGINT[]) AS done, CAST(NULL AS VARCHAR) AS text, CAST(NULL AS DOUBLE) AS cost
+ UNION ALL SELECT step + 1, list_concat(done, cids), text, cost FROM (
+  SELECT gr.step, gr.done, gw.text, list(gp.cid) AS cids, CAST(round(weight / sum(gp.n), 9) AS DOUBLE) AS cost, row_number() OVER (ORDER BY round(weight / sum(gp.n), 9), bcover DESC, n_pred, gw.text) AS k
+  FROM gr JOIN gp ON NOT list_contains(gr.done, gp.cid) JOIN gw ON gw.text = gp.text GROUP BY gr.step, gr.done, gw.text, weight, bcover, n_pred) WHERE k = 1)
+{tail}"""
 
 
 def first_key():
@@ -110,9 +139,22 @@ def report_six_sites(spark, d):
     return compiled(w.SITES, w.site_tables(spark, d)).select("name", "birthdate", "site")
 
 
-@query(f"WITH {QUOTE_SQL} SELECT item, round(price, 4) AS price, src, CAST(extractor AS INT) AS extractor FROM qt")
+@query(f"WITH {QUOTE_SQL} SELECT item, day, round(price, 4) AS price, src, CAST(extractor AS INT) AS extractor, section FROM qt")
 def report_quotes(spark, d):
-    return compiled(w.QUOTES, w.tables(spark, d, "part", "lineitem")).select("item", F.round("price", 4).alias("price"), "src", F.col("extractor").cast("int").alias("extractor"))
+    return compiled(w.QUOTES, w.quote_tables(spark, d)).select("item", "day", F.round("price", 4).alias("price"), "src", F.col("extractor").cast("int").alias("extractor"), "section")
+
+
+REPEAT_SQL = """od AS (SELECT o_orderkey AS k, o_custkey AS c, strftime(o_orderdate, '%Y-%m') AS m FROM orders), rp AS (SELECT a.c, a.k AS x, b.k AS y FROM od a JOIN od b ON a.c = b.c AND a.m = b.m AND a.k < b.k)"""
+
+
+@query(f"WITH {REPEAT_SQL} SELECT c AS a_cust, count(*) AS pairs, max(y) AS latest FROM rp GROUP BY c")
+def report_self_join(spark, d):
+    return compiled(w.REPEATS, w.tables(spark, d, "orders")).select("a_cust", "pairs", "latest")
+
+
+@query("SELECT DISTINCT o_custkey AS c_custkey, o_orderstatus FROM orders JOIN customer ON o_custkey = c_custkey")
+def report_distinct(spark, d):
+    return compiled(w.STATUSES, w.tables(spark, d, "orders", "customer")).select("c_custkey", "o_orderstatus")
 
 
 # detection
@@ -171,29 +213,16 @@ def detect_cfd_constant(spark, d):
     return detect(c, [cfd("seven", "c_mktsegment", "c_nationkey", "c_mktsegment = 'BUILDING'", 7)]).agg(F.countDistinct("vid").alias("singles"))
 
 
-INEQ = DenialRule("order", [("t1.s_acctbal", "<", "t2.s_acctbal"), ("t1.s_nationkey", ">", "t2.s_nationkey"), ("t1.s_suppkey", "<=", 40)], 2)
+INEQ = DenialRule("order", [("t1.s_acctbal", "<", "t2.s_acctbal"), ("t1.s_nationkey", ">", "t2.s_nationkey")], 2)
 
 
-@query("SELECT a.s_suppkey AS a, b.s_suppkey AS b FROM supplier a JOIN supplier b ON a.s_acctbal < b.s_acctbal AND a.s_nationkey > b.s_nationkey AND a.s_suppkey <= 40 AND a.s_suppkey <> b.s_suppkey")
+@query("SELECT a.s_suppkey AS a, b.s_suppkey AS b FROM supplier a JOIN supplier b ON a.s_acctbal < b.s_acctbal AND a.s_nationkey > b.s_nationkey AND a.s_suppkey <> b.s_suppkey")
 def detect_ineq_pairs(spark, d):
-    """With a constant beside the order predicates; detect_ineq_pairs_all has every supplier on the left."""
-    return _supplier_pairs(spark, d, INEQ)
-
-
-def _supplier_pairs(spark, d, rule):
-    v = detect(load(spark, d, "supplier"), [rule]).select("vid").distinct()
+    v = detect(load(spark, d, "supplier"), [INEQ]).select("vid").distinct()
     p = F.split("vid", "#")
     return v.select(p[1].cast("long").alias("a"), p[2].cast("long").alias("b"))
 
 
-INEQ_ALL = DenialRule("order", [("t1.s_acctbal", "<", "t2.s_acctbal"), ("t1.s_nationkey", ">", "t2.s_nationkey")], 2)
-
-
-@query("SELECT a.s_suppkey AS a, b.s_suppkey AS b FROM supplier a JOIN supplier b ON a.s_acctbal < b.s_acctbal AND a.s_nationkey > b.s_nationkey AND a.s_suppkey <> b.s_suppkey")
-def detect_ineq_pairs_all(spark, d):
-    return _supplier_pairs(spark, d, INEQ_ALL)
-
-
 THREE = DenialRule("turns", [("t1.conv_id", "=", "t2.conv_id"), ("t2.conv_id", "=", "t3.conv_id"), ("t1.role", "=", "t2.role"), ("t2.role", "=", "t3.role"), ("t1.turn", "<", "t2.turn"), ("t2.turn", "<", "t3.turn")], 3)
 
 
@@ -211,9 +240,30 @@ def detect_sql_rule(spark, d):
     return detect(load(spark, d, "customer"), [rule]).select(F.col("tid").cast("long").alias("c_custkey"))
 
 
-@query(f"WITH {QUOTE_SQL} SELECT e.tid, e.item FROM qt e JOIN qt m ON e.item = m.item AND m.src = 'master' AND e.src = 'extracted' AND abs(e.price - m.price) > 0.1 * m.price + 1e-9")
+@query("SELECT l_orderkey, l_linenumber, l_partkey FROM lineitem WHERE l_discount > 0.09 AND l_quantity >= 45")
+def detect_pushed(spark, d):
+    """A rule of the report, checked on its source: no other column of it is computed."""
+    node = Select(Project(Scan("lineitem"), {"discount": "l_discount", "many": "l_quantity", "vol": "l_extendedprice * (1 - l_discount)"}), "many >= 45")
+    p = F.split("tid", r"\|")
+    return on_report(node, w.tables(spark, d, "lineitem"), [check("discount", "discount", "<=", 0.09)]).select(p[0].cast("long").alias("l_orderkey"), p[1].cast("int").alias("l_linenumber"), p[2].cast("long").alias("l_partkey"))
+
+
+@query("SELECT c_custkey FROM customer WHERE c_acctbal < 0")
+def detect_code_rule_by_row(spark, d):
+    rule = CodeRule("owing", lambda g: g.loc[g["c_acctbal"] < 0, ["tid"]].assign(vid=lambda x: x["tid"], att="c_acctbal")[["vid", "tid", "att"]], row_local=True)
+    return detect(load(spark, d, "customer"), [rule]).select(F.col("tid").cast("long").alias("c_custkey"))
+
+
+@query("SELECT 't1.pay <= t2.pay' AS fix UNION ALL SELECT 't1.sid != t2.sid'")
+def inverse_fixes(spark, d):
+    """The alternative repairs of a denial."""
+    rule = DenialRule("pay", [("t1.sid", "=", "t2.sid"), ("t1.pay", ">", "t2.pay")], 2)
+    return spark.createDataFrame([(f"{a} {op} {b}",) for a, op, b in inverse_predicates(rule)], "fix string")
+
+
+@query(f"WITH {QUOTE_SQL} SELECT tid, item FROM qv")
 def detect_code_rule(spark, d):
-    report = compiled(w.QUOTES, w.tables(spark, d, "part", "lineitem"))
+    report = compiled(w.QUOTES, w.quote_tables(spark, d))
     v = detect(report, [w.PRICE_RULE])
     return v.join(report.filter("src = 'extracted'").select("tid", "item"), "tid").select("tid", "item").distinct()
 
@@ -233,19 +283,27 @@ def repair_majority(spark, d):
     return majority(compiled(w.Q10, w.household_tables(spark, d)), w.PHONE_RULE).select(first_key().alias("c_custkey"), "val")
 
 
-@query(f"WITH {QUOTE_SQL} SELECT e.tid FROM qt e JOIN qt m ON e.item = m.item AND m.src = 'master' AND e.src = 'extracted' AND abs(e.price - m.price) > 0.1 * m.price + 1e-9")
+@query(f"WITH {QUOTE_SQL} SELECT tid FROM qv")
 def repair_master(spark, d):
-    report = compiled(w.QUOTES, w.tables(spark, d, "part", "lineitem"))
+    report = compiled(w.QUOTES, w.quote_tables(spark, d))
     return repair_cells(detect(report, [w.PRICE_RULE]), "master", report, trusted=F.col("src") == "master").select("tid").distinct()
 
 
-@query(f"WITH {QUOTE_SQL} SELECT e.tid FROM qt e JOIN qt m ON e.item = m.item AND m.src = 'master' AND e.src = 'extracted' AND abs(e.price - m.price) > 0.1 * m.price + 1e-9")
+@query(f"WITH {QUOTE_SQL} SELECT tid FROM qv")
 def repair_user(spark, d):
-    report = compiled(w.QUOTES, w.tables(spark, d, "part", "lineitem"))
+    report = compiled(w.QUOTES, w.quote_tables(spark, d))
     return repair_cells(detect(report, [w.PRICE_RULE]), "user", report, w.PRICE_RULE).select("tid").distinct()
 
 
-@query()
+def _star(order: str) -> str:
+    """Members of households picked one by one: the one with most conflicts left, until none is left."""
+    return f"""WITH RECURSIVE {HH}, pairs AS (SELECT a.c_custkey AS a, b.c_custkey AS b FROM rep a JOIN rep b ON a.hname = b.hname AND a.phone <> b.phone AND a.c_custkey <> b.c_custkey),
+ deg AS (SELECT a, count(*) AS whole FROM pairs GROUP BY a),
+ g AS (SELECT CAST([] AS BIGINT[]) AS done, CAST(NULL AS BIGINT) AS who UNION ALL SELECT list_append(done, a), a FROM (
+  SELECT g.done, p.a, row_number() OVER (ORDER BY {order}) AS k FROM g JOIN pairs p ON NOT list_contains(g.done, p.a) AND NOT list_contains(g.done, p.b) JOIN deg ON deg.a = p.a GROUP BY g.done, p.a, whole) WHERE k = 1)"""
+
+
+@query(_star("count(*) DESC, p.a || '|'") + " SELECT who AS c_custkey, 'c_phone' AS att FROM g WHERE who IS NOT NULL")
 def repair_hitting_set(spark, d):
     v = detect(compiled(w.Q10, w.household_tables(spark, d)), [w.PHONE_RULE]).filter("att = 'c_phone'")
     return repair_cells(v, "hitting_set").select(first_key().alias("c_custkey"), "att").distinct()
@@ -279,6 +337,17 @@ def lineage_q3(spark, d):
     return _named(trace(w.Q3, t, problem_keys(detect(compiled(w.Q3, t), [w.Q3_RULE]))))
 
 
+@query("SELECT 'orders' AS child_rel, strftime(o_orderdate, '%Y-%m-%d') AS parent_tid, CAST(o_orderkey AS VARCHAR) AS child_tid FROM orders JOIN customer ON o_custkey = c_custkey WHERE o_orderstatus = 'F' UNION SELECT 'customer', strftime(o_orderdate, '%Y-%m-%d'), CAST(c_custkey AS VARCHAR) FROM orders JOIN customer ON o_custkey = c_custkey WHERE o_orderstatus = 'F'")
+def lineage_edges(spark, d):
+    """Edges of one level: selection, projection and join below an aggregate."""
+    return edges(w.DAILY, w.tables(spark, d, "orders", "customer")).select("child_rel", "parent_tid", "child_tid")
+
+
+@query(f"WITH {REPEAT_SQL} SELECT x AS o_orderkey FROM rp UNION SELECT y FROM rp")
+def lineage_self_join(spark, d):
+    return trace(w.REPEATS, w.tables(spark, d, "orders"))["orders"].select(F.col("tid").cast("long").alias("o_orderkey"))
+
+
 @query("SELECT 'site' || s AS source, CAST(c_custkey AS VARCHAR) AS tid FROM customer, (VALUES (1),(2),(3),(4),(5),(6)) v(s)")
 def lineage_union(spark, d):
     return _named(trace(w.SITES, w.site_tables(spark, d)))
@@ -345,6 +414,26 @@ def contrib_sensitivity(spark, d):
     return _cells(spark, d, mode="sensitivity").select(vid_key().alias("c_custkey"), "tid", "att", F.round("cs", 3).alias("cs"))
 
 
+@query(f"WITH {HOURS}, t2 AS (SELECT hour, event_id, value, row_number() OVER (PARTITION BY hour ORDER BY value DESC) AS k, lead(value) OVER (PARTITION BY hour ORDER BY value DESC) AS below FROM ev) SELECT hour, event_id, 'value' AS att, round(CASE WHEN k = 1 THEN value - coalesce(below, 0) ELSE 0 END / nv, 6) AS cs FROM t2 JOIN h USING (hour) WHERE top > 150")
+def contrib_sensitivity_max(spark, d):
+    return _hours(spark, d, check("top", "top", "<=", 150.0), "sensitivity")
+
+
+@query(f"WITH {HOURS}, u AS (SELECT hour, user_id, count(*) AS k FROM ev GROUP BY ALL) SELECT hour, event_id, 'user_id' AS att, round(CASE WHEN k = 1 THEN 1.0 ELSE 0.0 END::DOUBLE / n, 6) AS cs FROM ev JOIN h USING (hour) JOIN u USING (hour, user_id) WHERE users > 17")
+def contrib_sensitivity_distinct(spark, d):
+    return _hours(spark, d, check("crowd", "users", "<=", 17), "sensitivity")
+
+
+@query(f"WITH {HH}, n AS (SELECT hname, phone, count(*) AS n FROM rep GROUP BY ALL), b AS (SELECT hname, phone AS best, row_number() OVER (PARTITION BY hname ORDER BY n DESC, phone) AS k FROM n), x AS (SELECT c_custkey, hname, phone FROM rep JOIN b USING (hname) WHERE k = 1 AND phone <> best) SELECT x.c_custkey, count(*) AS violations, CAST(count(*) AS DOUBLE) AS cs FROM x JOIN rep r ON r.hname = x.hname AND r.phone <> x.phone GROUP BY ALL")
+def contrib_errors_only(spark, d):
+    """Scores that start at the cells which a majority repair would change."""
+    t = w.household_tables(spark, d)
+    report = compiled(w.Q10, t)
+    v = detect(report, [w.PHONE_RULE])
+    s = contribution.contribution_scores(w.Q10, t, v, repair_cells(v, "majority", report, w.PHONE_RULE)).filter("source = 'customer'")
+    return s.groupBy(F.col("tid").cast("long").alias("c_custkey")).agg(F.countDistinct("vid").alias("violations"), F.sum("cs").alias("cs"))
+
+
 @query(f"WITH {S10} SELECT c_custkey, tid, round(cs, 6) AS cs FROM s10")
 def contrib_tuple(spark, d):
     return contribution.tuple_contribution(_cells(spark, d)).select(vid_key().alias("c_custkey"), "tid", r6("cs").alias("cs"))
@@ -396,10 +485,50 @@ def removal_spj(spark, d):
     return removal_scores(w.LINES, w.tables(spark, d, "lineitem"), [check("discount", "l_discount", "<=", 0.09)]).select("tid", F.col("rs").cast("int").alias("rs"))
 
 
-@query()
+@query(f"WITH {QUOTE_SQL} SELECT sid AS v, 'quotes_extracted' AS source, sid AS tid, CAST(1 AS INT) AS rs FROM qv UNION ALL SELECT sid, 'quotes_master', msid, 1 FROM qv")
 def removal_code(spark, d):
-    s = removal_scores(w.QUOTES, w.tables(spark, d, "part", "lineitem"), [w.PRICE_RULE])
-    return s.groupBy("source", F.col("rs").cast("int").alias("rs")).agg(F.count(F.lit(1)).alias("n"))
+    s = removal_scores(w.QUOTES, w.quote_tables(spark, d), [w.PRICE_RULE])
+    return s.select(F.expr("substring(vid, 9)").alias("v"), "source", "tid", F.col("rs").cast("int").alias("rs"))
+
+
+HOT_SQL = ORACLES["removal_avg"]
+
+
+@query(HOT_SQL)
+def removal_sql_rule(spark, d):
+    """A rule in SQL over an aggregate: judged again without each tuple."""
+    return _hour_removal(spark, d, SqlRule("hot", f"select tid as vid, tid, 'mean_value' as att from {{report}} where mean_value > {w.HOUR_CAP}", ("tid",)))
+
+
+@query(HOT_SQL)
+def removal_code_aggregate(spark, d):
+    """A rule in code over an aggregate."""
+    cap = w.HOUR_CAP
+    return _hour_removal(spark, d, CodeRule("hot", lambda g: [(t, t, "mean_value") for t, m in zip(g["tid"], g["mean_value"]) if m > cap], row_local=True))
+
+
+MONTHS = "od AS (SELECT o_orderkey, c_custkey, strftime(o_orderdate, '%Y-%m') AS month, strftime(o_orderdate, '%Y-%m-%d') AS day, CAST(o_totalprice AS DECIMAL(38,6)) AS price FROM orders JOIN customer ON o_custkey = c_custkey WHERE o_orderstatus = 'F'), mo AS (SELECT month, sum(price) AS total, count(*) AS n FROM od GROUP BY month HAVING CAST(sum(price) AS DOUBLE) > 16000000)"
+
+
+@query(f"WITH {MONTHS}, cu AS (SELECT month, c_custkey, sum(price) AS price, count(*) AS n FROM od GROUP BY ALL) SELECT month, 'orders' AS source, CAST(o_orderkey AS VARCHAR) AS tid, CAST(CASE WHEN n = 1 OR CAST(total - price AS DOUBLE) <= 16000000 THEN 1 ELSE 0 END AS INT) AS rs FROM od JOIN mo USING (month) UNION ALL SELECT month, 'customer', CAST(c_custkey AS VARCHAR), CAST(CASE WHEN mo.n = cu.n OR CAST(total - price AS DOUBLE) <= 16000000 THEN 1 ELSE 0 END AS INT) FROM cu JOIN mo USING (month)")
+def removal_two_levels(spark, d):
+    """Through a total of daily totals, one level at a time."""
+    s = removal_scores(w.MONTHLY, w.tables(spark, d, "orders", "customer"), [w.MONTH_RULE])
+    return s.select(F.element_at(F.split("vid", "#"), 2).alias("month"), "source", "tid", F.col("rs").cast("int").alias("rs"))
+
+
+@query(f"WITH {REPEAT_SQL}, n AS (SELECT c, count(*) AS n FROM rp GROUP BY c HAVING count(*) > 2), o AS (SELECT c, x AS k FROM rp UNION ALL SELECT c, y FROM rp), t AS (SELECT c, k, count(*) AS own FROM o GROUP BY ALL) SELECT c AS a_cust, k AS o_orderkey, CAST(CASE WHEN n - own <= 2 THEN 1 ELSE 0 END AS INT) AS rs FROM t JOIN n USING (c)")
+def removal_self_join(spark, d):
+    """A tuple goes from both sides of a table joined with itself."""
+    s = removal_scores(w.REPEATS, w.tables(spark, d, "orders"), [w.REPEAT_RULE])
+    return s.select(F.element_at(F.split("vid", "#"), 2).cast("long").alias("a_cust"), F.col("tid").cast("long").alias("o_orderkey"), F.col("rs").cast("int").alias("rs"))
+
+
+@query("WITH n AS (SELECT o_custkey, o_orderstatus, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY ALL) SELECT o_orderkey, CAST(CASE WHEN n = 1 THEN 1 ELSE 0 END AS INT) AS rs FROM orders JOIN n USING (o_custkey, o_orderstatus) WHERE o_orderstatus = 'P'")
+def removal_distinct_rows(spark, d):
+    """A row of several derivations goes only with a tuple that all of them use."""
+    s = removal_scores(w.STATUSES, w.tables(spark, d, "orders", "customer"), [check("open", "o_orderstatus", "!=", "P")]).filter("source = 'orders'")
+    return s.select(F.col("tid").cast("long").alias("o_orderkey"), F.col("rs").cast("int").alias("rs"))
 
 
 # scores and splitters
@@ -439,7 +568,7 @@ def split_global_cap(spark, d):
     return separate.global_split(_scores(spark, d)).select("tid")
 
 
-@query()
+@query(_star("count(*) DESC, whole DESC, CAST(p.a AS VARCHAR)") + " SELECT who AS c_custkey FROM g WHERE who IS NOT NULL")
 def split_global_fd(spark, d):
     s = scores_of(w.Q10, w.household_tables(spark, d), [w.PHONE_RULE]).filter("source = 'customer'")
     return separate.global_split(s).select(F.col("tid").cast("long").alias("c_custkey"))
@@ -456,6 +585,38 @@ def marginal_gain_round1(spark, d):
     return separate.marginal_gains(_scores(spark, d)).select("tid", r6("gain").alias("gain"))
 
 
+SIX = [("s1", 0.67), ("s2", 0.54), ("s3", 0.47), ("s4", 0.08), ("s5", 0.06), ("s6", 0.05)]
+FOUR = [("v1", "s1", 0.8), ("v1", "s2", 0.1), ("v1", "s3", 0.1), ("v2", "s3", 0.5), ("v2", "s4", 0.5)]
+SUBSETS = "m AS (SELECT unnest(range(1, 64)) AS m)"
+VALUES_6 = "s(i, t, c) AS (VALUES " + ", ".join(f"({k}, '{t}', {c}::DOUBLE)" for k, (t, c) in enumerate(SIX)) + ")"
+
+
+@query(f"WITH {VALUES_6} SELECT a.t AS a, b.t AS b, round(abs(a.c - b.c), 6) AS distance FROM s a JOIN s b ON a.t < b.t")
+def pair_distances(spark, d):
+    rows = spark.createDataFrame([("s", "v", t, c) for t, c in SIX], "source string, vid string, tid string, c double")
+    return separate.pair_distance(rows).select("a", "b", r6("distance").alias("distance"))
+
+
+@query(f"WITH {VALUES_6}, {SUBSETS}, i AS (SELECT m, t, c FROM m JOIN s ON (m.m >> s.i) & 1 = 1), g AS (SELECT m, sum(c) - coalesce((SELECT sum(abs(x.c - y.c)) FROM i x JOIN i y ON x.m = y.m AND x.t < y.t WHERE x.m = i.m), 0) AS gain FROM i GROUP BY m) SELECT t AS tid FROM i WHERE m = (SELECT m FROM g ORDER BY gain DESC, m LIMIT 1)")
+def split_local_exact(spark, d):
+    """The best of all sets of the six tuples."""
+    return spark.createDataFrame([(t,) for t in sorted(separate.local_split_exact(dict(SIX)))], "tid string")
+
+
+@query("WITH s(v, t, i, c) AS (VALUES ('v1', 's1', 0, 0.8::DOUBLE), ('v1', 's2', 1, 0.1), ('v1', 's3', 2, 0.1), ('v2', 's3', 2, 0.5), ('v2', 's4', 3, 0.5)), m AS (SELECT unnest(range(1, 16)) AS m), b AS (SELECT m, v, max(c) AS c FROM m JOIN s ON (m >> i) & 1 = 1 GROUP BY ALL) SELECT round(max(f), 6) AS objective FROM (SELECT m, sum(c) - 0.4 * bit_count(m) AS f FROM b GROUP BY m)")
+def split_global_exact(spark, d):
+    """The best objective over all sets of the four tuples, at an opening cost of 0.4."""
+    return spark.createDataFrame([(round(separate.global_split_exact(FOUR, 0.4)[1], 6),)], "objective double")
+
+
+@query("WITH t(k, v) AS (VALUES (0, 22), (1, 21), (2, 20), (3, 25), (4, 27)), m AS (SELECT unnest(range(1, 31)) AS m) SELECT bit_count(m)::BIGINT AS size, count(*) AS sets FROM (SELECT m, avg(v) AS a FROM m JOIN t ON (m >> k) & 1 = 0 GROUP BY m) WHERE a >= 25 GROUP BY ALL")
+def removal_subsets(spark, d):
+    """All sets of up to four of five shifts whose removal brings the mean to 25."""
+    cures = lambda left: bool(left) and sum(left.values()) / len(left) >= 25
+    found = baselines.removal_subsets_exact({"t1": 22, "t2": 21, "t5": 20, "t6": 25, "t7": 27}, cures, 4)
+    return spark.createDataFrame([(len(s), 1) for s in found], "size long, k long").groupBy("size").agg(F.count("k").alias("sets"))
+
+
 # explanations
 
 ATTRS = ["l_linestatus", "l_shipinstruct", "l_shipmode"]
@@ -473,7 +634,7 @@ def _lines(spark, d):
 
 @query(f"WITH {CANDS} SELECT pattern, n_pred, bcover FROM cand")
 def candidates_cube(spark, d):
-    return mine.candidates(_lines(spark, d)[1], ATTRS)
+    return mine.candidates(_lines(spark, d)[1], ATTRS).select(F.col("text").alias("pattern"), "n_pred", "bcover")
 
 
 def _weighed(spark, d):
@@ -483,18 +644,43 @@ def _weighed(spark, d):
 
 @query(f"WITH {CANDS} SELECT pattern, bcover, clean, CAST(weight AS DOUBLE) AS weight FROM wt")
 def candidate_weights(spark, d):
-    return _weighed(spark, d).select("pattern", "bcover", "clean", "weight")
+    return _weighed(spark, d).select(F.col("text").alias("pattern"), "bcover", "clean", F.col("weight").cast("double").alias("weight"))
 
 
 @query(f"WITH {CANDS} SELECT pattern, bcover, clean FROM wt ORDER BY round(weight / bcover, 9), bcover DESC, n_pred, pattern LIMIT 1")
 def explain_greedy_first_pick(spark, d):
-    return mine.first_pick(_weighed(spark, d)).select("pattern", "bcover", "clean")
+    return mine.first_pick(_weighed(spark, d)).select(F.col("text").alias("pattern"), "bcover", "clean")
 
 
-@query()
+EXPLAINED = ["rank", "text", "bcover", "clean"]
+LINE_RELATION = f"SELECT l_linestatus, l_shipinstruct, l_shipmode, {BAD_LINES} AS bad FROM le"
+LINE_RATE = f"(SELECT count(*) FROM le WHERE {BAD_LINES}) / (SELECT count(*) FROM le)::DOUBLE"
+
+
+def _explained(df):
+    return df.select(*EXPLAINED, r6("cost").alias("cost"))
+
+
+@query(greedy_sql(LE, LINE_RELATION, ATTRS, LINE_RATE))
 def explain_greedy(spark, d):
     r, e = _lines(spark, d)
-    return mine.explain_greedy(r, e, ATTRS)
+    return _explained(mine.explain_greedy(r, e, ATTRS))
+
+
+SPREAD_LINES = "l_tax >= 0.08 and l_quantity >= 47"
+
+
+@query(greedy_sql(LE, f"SELECT l_linestatus, l_shipinstruct, l_shipmode, {SPREAD_LINES} AS bad FROM le", ATTRS, "1.0"))
+def explain_equal_weights(spark, d):
+    """Errors that no query holds together, clean tuples weighed like errors: a long explanation."""
+    r = w.tables(spark, d, "lineitem")["lineitem"]
+    return _explained(mine.explain_greedy(r, r.filter(SPREAD_LINES), ATTRS, 1.0))
+
+
+@query(f"WITH {LE} SELECT round({LINE_RATE}, 9) AS lam FROM (SELECT 1)")
+def error_rate(spark, d):
+    r, e = _lines(spark, d)
+    return spark.createDataFrame([(round(mine.error_rate(e, r), 9),)], "lam double")
 
 
 @query("SELECT 'l_shipmode=AIR' AS pattern")
@@ -503,25 +689,43 @@ def explain_exact_single(spark, d):
     return spark.createDataFrame([(p,) for p in mine.explain_exact(r, r.filter("l_shipmode = 'AIR'"), ATTRS) or []], "pattern string")
 
 
+@query(f"WITH {LE}, r AS (SELECT l_shipmode AS a, count(*) AS n, count(*) FILTER ({BAD_LINES}) AS b FROM le GROUP BY 1), e AS (SELECT sum(b) AS b FROM r) SELECT 'l_shipmode=' || a AS pattern FROM r, e WHERE r.b > 0")
+def explain_optimal(spark, d):
+    """The cheapest cover by one attribute: every value that errors hold."""
+    r, e = _lines(spark, d)
+    return spark.createDataFrame([(p,) for p in mine.explain_optimal(r, e, ["l_shipmode"], 0.5)], "pattern string")
+
+
 @query()
 def explain_source_violations(spark, d):
-    return explain(w.Q10, w.q10_tables(spark, d), [w.Q10_RULE], "source_violations", "global", {"lineitem": w.LINE_ATTRIBUTES})["lineitem"]
+    return _explained(explain(w.Q10, w.q10_tables(spark, d), [w.Q10_RULE], "source_violations", "global", {"lineitem": w.LINE_ATTRIBUTES})["lineitem"])
 
 
 @query()
 def explain_source_errors(spark, d):
     t = w.household_tables(spark, d)
-    return explain(w.Q10, t, [w.PHONE_RULE], "source_errors", "global", {"customer": ["c_mktsegment", "c_nationkey"]}, repair="majority", repair_rule=w.PHONE_RULE)["customer"]
+    return _explained(explain(w.Q10, t, [w.PHONE_RULE], "source_errors", "global", {"customer": ["c_mktsegment", "c_nationkey"]}, repair="majority", repair_rule=w.PHONE_RULE)["customer"])
 
 
-@query()
+@query(greedy_sql(MONTHS, "SELECT o_orderpriority, o_orderstatus, month IS NOT NULL AND o_orderkey IN (SELECT o_orderkey FROM od JOIN mo USING (month)) AS bad FROM (SELECT o_orderpriority, o_orderstatus, o_orderkey, '' AS month FROM orders)", ["o_orderpriority", "o_orderstatus"], "1.0"))
+def explain_two_levels(spark, d):
+    """Over an aggregate of an aggregate, all of the lineage as errors: as many errors as lineage, so the error rate is 1."""
+    t = w.tables(spark, d, "orders", "customer")
+    return _explained(explain(w.MONTHLY, t, [w.MONTH_RULE], "source_violations", "all", {"orders": ["o_orderpriority", "o_orderstatus"]})["orders"])
+
+
+def _quote_modes(bad: str) -> str:
+    return greedy_sql(f"{QUOTE_SQL}, bd AS ({bad})", "SELECT src, CAST(extractor AS VARCHAR) AS extractor, section, tid IN (SELECT tid FROM bd) AS bad FROM qt", ["src", "extractor", "section"], "(SELECT count(DISTINCT tid) FROM bd) / (SELECT count(*) FROM qt)::DOUBLE")
+
+
+@query(_quote_modes("SELECT tid FROM qv UNION SELECT mtid FROM qv"))
 def explain_target_violations(spark, d):
-    return explain(w.QUOTES, w.tables(spark, d, "part", "lineitem"), [w.PRICE_RULE], "target_violations", attrs=["src", "extractor"])["report"]
+    return _explained(explain(w.QUOTES, w.quote_tables(spark, d), [w.PRICE_RULE], "target_violations", attrs=["src", "extractor", "section"])["report"])
 
 
-@query()
+@query(_quote_modes("SELECT tid FROM qv"))
 def explain_target_errors(spark, d):
-    return explain(w.QUOTES, w.tables(spark, d, "part", "lineitem"), [w.PRICE_RULE], "target_errors", attrs=["src", "extractor"], repair="master", trusted=F.col("src") == "master")["report"]
+    return _explained(explain(w.QUOTES, w.quote_tables(spark, d), [w.PRICE_RULE], "target_errors", attrs=["src", "extractor", "section"], repair="master", trusted=F.col("src") == "master")["report"])
 
 
 # measures
@@ -540,13 +744,13 @@ def error_quality(spark, d):
 @query(f"WITH {LE}, c AS (SELECT count(*) FILTER (l_shipmode = 'AIR' AND l_shipinstruct = 'NONE') AS x, count(*) FILTER (l_shipmode = 'AIR') AS y, count(*) FILTER ((l_shipmode = 'AIR' AND l_shipinstruct = 'NONE') OR (l_shipmode = 'RAIL' AND l_shipinstruct = 'DELIVER')) AS z FROM le) {_pr('x', 'y', 'z')} FROM c")
 def explanation_quality(spark, d):
     r = w.tables(spark, d, "lineitem")["lineitem"]
-    return metrics.explanation_quality(r, [metrics.condition("l_shipmode=AIR")], w.W1_GROUND)
+    return metrics.explanation_quality(r, [metrics.condition({"l_shipmode": "AIR"})], w.W1_GROUND)
 
 
 @query(f"WITH {CANDS} SELECT round(avg(CASE WHEN pattern LIKE '%AIR%' THEN 1.0 ELSE 0 END), 6)::DOUBLE AS precision, count(*) AS queries FROM wt")
 def query_precision(spark, d):
     rows = _weighed(spark, d)
-    return metrics.query_precision(rows, [r.pattern for r in rows.filter("pattern like '%AIR%'").select("pattern").collect()])
+    return metrics.query_precision(rows, [r.text for r in rows.filter("text like '%AIR%'").select("text").collect()])
 
 
 @query(f"WITH {CANDS} SELECT count(*) AS size, round(sum(weight), 6)::DOUBLE AS weight FROM wt")
@@ -557,7 +761,7 @@ def explanation_weight(spark, d):
 @query(f"WITH {CANDS} SELECT (SELECT count(*) FROM e) AS covered, CAST(1 AS BIGINT) AS size, (SELECT count(*) FROM le WHERE l_shipmode = 'AIR') - (SELECT count(*) FROM e) AS clean")
 def explanation_profile(spark, d):
     r, e = _lines(spark, d)
-    return mine.explanation_profile(r, e, spark.createDataFrame([("l_shipmode=AIR",)], "pattern string"), ATTRS)
+    return mine.explanation_profile(r, e, spark.createDataFrame([({"l_shipmode": "AIR"},)], "pattern map<string,string>"), ATTRS)
 
 
 # induction and baselines
@@ -576,6 +780,14 @@ def induce_fd(spark, d):
     return dirty.select("c_custkey", "c_phone")
 
 
+@query(f"WITH {Q10}, g AS (SELECT DISTINCT tid, coalesce((l_shipmode = 'AIR' AND l_shipinstruct = 'NONE') OR (l_shipmode = 'RAIL' AND l_shipinstruct = 'DELIVER'), false) AS in_ground FROM q10), k AS (SELECT *, row_number() OVER (PARTITION BY in_ground ORDER BY md5(tid), tid) AS k FROM g), c AS (SELECT * FROM k WHERE k <= 8) SELECT count(*) AS errors, avg(CASE WHEN in_ground THEN 1.0 ELSE 0.0 END)::DOUBLE AS explanation_rate, (SELECT count(DISTINCT tid) FROM b10) AS lineage, (SELECT count(*) FROM r10 WHERE revenue > 200000) AS violations, round(count(*) / (SELECT count(DISTINCT tid) FROM b10)::DOUBLE, 6) AS error_rate FROM c")
+def induction_stats(spark, d):
+    t = w.q10_tables(spark, d)
+    chosen = induce.choose(t["lineitem"].join(trace(w.Q10, t)["lineitem"], "tid", "left_semi"), w.W1_GROUND, 16, 0.5)
+    v = detect(compiled(w.Q10, t), [w.Q10_RULE])
+    return metrics.induction_stats(chosen, trace(w.Q10, t, problem_keys(v))["lineitem"], v)
+
+
 INFL = HOURS + """, p AS (SELECT CASE WHEN grouping(event_type) = 0 THEN 'event_type=' || event_type ELSE 'user_id=' || user_id END AS pattern, hour, CAST(sum(CAST(value AS DECIMAL(38,6))) AS DOUBLE) AS ps, count(value) AS pn FROM ev GROUP BY GROUPING SETS ((event_type, hour), (user_id, hour))),
 f AS (SELECT p.*, mean_value > 80 AS bad, (CASE WHEN nv > pn THEN CAST(total AS DOUBLE) / nv - (CAST(total AS DOUBLE) - ps) / (nv - pn) ELSE CAST(total AS DOUBLE) / nv END) / pn AS inf FROM p JOIN h USING (hour))"""
 
@@ -585,31 +797,43 @@ def influence_baseline(spark, d):
     t = w.tables(spark, d, "events")
     rows = t["events"].withColumn("hour", F.date_format("ts", "yyyy-MM-dd HH"))
     flagged = compiled(w.HOURLY, t).filter(F.col("mean_value") > w.HOUR_CAP).select("hour")
-    return baselines.aggregate_influence(rows, "hour", "value", flagged, ["event_type", "user_id"], max_pred=1).select("pattern", F.round("influence", 4).alias("influence"))
+    return baselines.aggregate_influence(rows, "hour", "value", flagged, ["event_type", "user_id"], max_pred=1, scale=6).select(F.col("text").alias("pattern"), F.round("influence", 4).alias("influence"))
 
 
-SENSORS = "s AS (SELECT vec_id, label, CAST(embedding[1] AS DOUBLE) AS x1, CAST(embedding[2] AS DOUBLE) AS x2, CAST(embedding[3] AS DOUBLE) AS x3 FROM embeddings), k AS (SELECT vec_id, label, CASE WHEN label = 3 THEN 9.0 ELSE x1 END AS x1, x2, x3, x1 + x2 > 0 AS t1, x2 - x3 > 0 AS t2 FROM s)"
+def _sensor_sql() -> str:
+    made = ", ".join(f"{e} AS t{o[1:]}" for o, e in w.CLASSIFIERS.items())
+    wrong = lambda x: " + ".join(f"count(*) FILTER (({e}) <> t{o[1:]} AND ({re.sub(rf'{x}(?![0-9])', '(0.0)', e)}) = t{o[1:]})" for o, e in w.CLASSIFIERS.items())
+    cells = ", ".join(f"CAST(embedding[{k}] AS DOUBLE) AS x{k}" for k in range(1, 10))
+    rest = ", ".join(f"x{k}" for k in range(2, 10))
+    truth = ", ".join(f"t{k}" for k in range(1, 6))
+    return f"WITH s AS (SELECT vec_id, label, {cells} FROM embeddings), t AS (SELECT *, {made} FROM s), k AS (SELECT CASE WHEN label = 3 AND vec_id % 5 = 2 THEN 9.0 ELSE x1 END AS x1, {rest}, {truth} FROM t) " + " UNION ALL ".join(f"SELECT 'x{k}' AS input, {wrong(f'x{k}')} AS flips FROM k" for k in range(1, 10))
 
 
-@query(f"WITH {SENSORS}, o AS (SELECT *, x1 + x2 > 0 AS o1, x2 - x3 > 0 AS o2 FROM k) SELECT 'x1' AS input, count(*) FILTER (o1 <> t1 AND (0 + x2 > 0) = t1) + count(*) FILTER (o2 <> t2) AS flips FROM o UNION ALL SELECT 'x2', count(*) FILTER (o1 <> t1 AND (x1 > 0) = t1) FROM o UNION ALL SELECT 'x3', CAST(0 AS BIGINT)")
+@query(_sensor_sql())
 def classifier_trace(spark, d):
-    """Sensors are dimensions; one is broken where the label is 3; classifiers are thresholds on sums."""
-    s = load(spark, d, "embeddings").select("vec_id", "label", *(F.col("embedding")[k - 1].cast("double").alias(f"x{k}") for k in (1, 2, 3)))
-    s = s.withColumn("t1", F.expr("x1 + x2 > 0")).withColumn("t2", F.expr("x2 - x3 > 0")).withColumn("x1", F.when(F.col("label") == 3, 9.0).otherwise(F.col("x1")))
-    return baselines.classifier_trace(s, ["x1", "x2", "x3"], {"o1": "x1 + x2 > 0", "o2": "x2 - x3 > 0"}, {"o1": "t1", "o2": "t2"}, {"x1": 0.0, "x2": 0.0, "x3": 0.0})
+    """Nine sensors, one of them stuck on one phone for one label; five classifiers are thresholds on sums."""
+    return experiments.sensor_trace(spark, d)
 
 
 # surrounding operators
 
 
 @query("WITH l AS (SELECT event_id, user_id, ts FROM events WHERE event_type = (SELECT min(event_type) FROM events)), r AS (SELECT user_id, ts, max(value) AS value FROM events WHERE event_type = (SELECT max(event_type) FROM events) GROUP BY ALL) SELECT event_id, value AS last_value FROM l ASOF LEFT JOIN r ON l.user_id = r.user_id AND l.ts >= r.ts")
-def asof_master_quote(spark, d):
+def asof_last_event(spark, d):
     e = load(spark, d, "events")
     lo, hi = e.agg(F.min("event_type"), F.max("event_type")).first()
     left = e.filter(F.col("event_type") == lo).select("event_id", "user_id", "ts")
     return asof_join(left, e.filter(F.col("event_type") == hi).select("user_id", "ts", "value"), "user_id", "ts", ["value"]).select("event_id", "last_value")
 
 
+@query(f"WITH {QUOTE_SQL}, ms AS (SELECT item, day, price FROM qm WHERE CAST(substr(day, 9, 2) AS INT) % 2 = 0) SELECT qe.sid AS tid, round(qe.price, 4) AS price, round(ms.price, 4) AS last_price FROM qe ASOF LEFT JOIN ms ON qe.item = ms.item AND qe.day >= ms.day")
+def asof_master_quote(spark, d):
+    """The last master quote at or before an extracted one, where the master has even days only."""
+    t = w.quote_tables(spark, d)
+    master = t["quotes_master"].filter(F.dayofmonth("day") % 2 == 0).select("item", "day", "price")
+    return asof_join(t["quotes_extracted"].select("tid", "item", "day", "price"), master, "item", "day", ["price"]).select("tid", F.round("price", 4).alias("price"), F.round("last_price", 4).alias("last_price"))
+
+
 @query("SELECT r_name, n_name, count(*) AS errors FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey WHERE c_acctbal < 0 GROUP BY ROLLUP (r_name, n_name)")
 def region_rollup_errors(spark, d):
     c, n, r = (load(spark, d, x).drop("tid") for x in ("customer", "nation", "region"))
@@ -644,12 +868,16 @@ def _event_stream(spark, d) -> DataFrame:
 
 
 def _drained(df: DataFrame, mode: str) -> DataFrame:
-    """What a stream gives when it is read to its end; in complete mode the last windows are there too."""
-    import uuid
+    """What a stream gives when it is read to its end, written batch by batch to scratch storage; in complete mode
+    each batch replaces the one before, and the last windows are there too."""
+    base = f"{scratch(df.sparkSession)}/stream-{uuid.uuid4().hex}"
+    whole = mode == "complete"
+
+    def put(batch: DataFrame, n: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{base}/rows/whole" if whole else f"{base}/rows/batch-{n}")
 
-    name = f"drained_{uuid.uuid4().hex}"
-    df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
-    return df.sparkSession.table(name)
+    df.writeStream.foreachBatch(put).option("checkpointLocation", f"{base}/progress").outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+    return df.sparkSession.read.schema(df.schema).option("recursiveFileLookup", "true").parquet(f"{base}/rows")
 
 
 @query("SELECT strftime(ts, '%Y-%m-%d %H') AS hour, count(value) AS n, round(CAST(sum(CAST(value AS DECIMAL(18,6))) AS DOUBLE), 4) AS total FROM events GROUP BY 1")
@@ -679,19 +907,16 @@ def stream_without_replays(spark, d):
 
 def _experiment(name: str, n: float, mode: str):
     def run(spark, d):
-        rows = load(spark, d, "lineitem").count()
-        budget = max(6, rows // 2000) if name in ("cap", "both") else max(4, rows // 10_000)
-        return experiments.as_table(spark, experiments.run(spark, d, experiments.SCENARIOS[name], budget, n, mode))
+        return experiments.as_table(spark, experiments.sweep(spark, d, experiments.SCENARIOS[name], noises=(n,), modes=(mode,)))
 
     return run
 
 
-for _key, _args in {
-    "experiment_cap": ("cap", 1.0, "source_violations"), "experiment_cap_noise": ("cap", 0.5, "source_violations"), "experiment_cap_errors": ("cap", 1.0, "source_errors"),
-    "experiment_phone": ("phone", 1.0, "source_violations"), "experiment_phone_errors": ("phone", 1.0, "source_errors"), "experiment_household": ("household", 1.0, "source_violations"),
-    "experiment_both": ("both", 1.0, "source_violations"), "experiment_both_noise": ("both", 0.5, "source_violations"),
-}.items():
-    QUERIES[_key] = _experiment(*_args)
+for _scenario in ("cap", "phone", "both"):
+    for _mode in ("violations", "errors"):
+        for _n in (1.0, 0.5):
+            QUERIES[f"experiment_{_scenario}_{_mode}" + ("" if _n == 1 else "_noise")] = _experiment(_scenario, _n, f"source_{_mode}")
+QUERIES["experiment_household_violations"] = _experiment("household", 1.0, "source_violations")
 
 
 @query()
@@ -716,7 +941,7 @@ def case_days_influence(spark, d):
 
 @query()
 def case_sensors(spark, d):
-    return experiments.explain_case(spark, d, "sensors", "source_violations", "local")
+    return experiments.explain_case(spark, d, "sensors", "source_violations")
 
 
 @query()

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from . import workloads as w
 from .operators import baselines, metrics, mine
-from .operators.detect import detect
+from .operators.detect import detect, on_report
 from .operators.explain import SPLITTERS, explain, scores_of
 from .operators.induce import induce
 from .operators.lineage import trace
@@ -27,7 +27,7 @@ class Part:
 
     chosen: DataFrame
     attrs: list[str]
-    ground: list[str]
+    ground: list[dict]
 
 
 @dataclass
@@ -49,10 +49,10 @@ def _reach(node, tables: dict[str, DataFrame], source: str) -> DataFrame:
     return tables[source].join(trace(node, tables)[source], "tid", "left_semi")
 
 
-def _ground(reach: DataFrame, a: str, b: str, n: int = 2) -> list[str]:
-    """The n most frequent value pairs of two attributes, as conditions."""
+def _ground(reach: DataFrame, a: str, b: str, n: int = 2) -> list[dict]:
+    """The n most frequent value pairs of two attributes."""
     top = reach.groupBy(a, b).agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), a, b).limit(n).collect()
-    return [metrics.condition(f"{a}={r[a]} & {b}={r[b]}") for r in top]
+    return [{a: str(r[a]), b: str(r[b])} for r in top]
 
 
 def _above(report: DataFrame, column: str) -> float:
@@ -60,39 +60,42 @@ def _above(report: DataFrame, column: str) -> float:
     return float(-(-(report.agg(F.max(column)).first()[0] or 0) // 1000) * 1000)
 
 
-def _put(t: dict[str, DataFrame], source: str, reach: DataFrame, ground: list[str], budget: int, changes: dict, n: float, attrs: list[str]) -> Part:
-    dirty, chosen = induce(t[source], reach, ground, budget, changes, n)
+def _put(t: dict[str, DataFrame], source: str, reach: DataFrame, ground: list[dict], rate: float, changes: dict, n: float, attrs: list[str], seed: str = "") -> Part:
+    """Errors on a share ``rate`` of the tuples that reach the report, a share n of them inside the ground queries
+    and the others on random tuples outside (the order of a hash that the seed changes)."""
+    budget = max(2, round(rate * reach.count()))
+    dirty, chosen = induce(t[source], reach, [metrics.condition(g) for g in ground], budget, changes, n, seed)
     t[source] = cut(dirty)
     return Part(cut(chosen), attrs, ground)
 
 
-def scenario_cap(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0) -> Scenario:
+def scenario_cap(spark: SparkSession, sf_dir: str, rate: float, n: float = 1.0, seed: str = "") -> Scenario:
     """Scenario 1: extended prices raised above the cap inside (a share n of) two ship queries."""
     t = w.q10_tables(spark, sf_dir)
     cap = _above(compiled(w.Q10, t), "revenue")
     reach = _reach(w.Q10, t, "lineitem")
-    part = _put(t, "lineitem", reach, _ground(reach, "l_shipmode", "l_shipinstruct"), budget, {"l_extendedprice": F.lit(1.5 * cap)}, n, w.LINE_ATTRIBUTES)
+    part = _put(t, "lineitem", reach, _ground(reach, "l_shipmode", "l_shipinstruct"), rate, {"l_extendedprice": F.lit(1.5 * cap)}, n, w.LINE_ATTRIBUTES, seed)
     return Scenario(w.Q10, t, [check("cap", "revenue", "<=", cap)], {"lineitem": part})
 
 
-def scenario_phone(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0) -> Scenario:
+def scenario_phone(spark: SparkSession, sf_dir: str, rate: float, n: float = 1.0, seed: str = "") -> Scenario:
     """Scenario 2: phones of single members of a household changed; each conflicts with all other members."""
     t = w.q10_tables(spark, sf_dir, True)
     reach = _reach(w.Q10, t, "customer")
-    part = _put(t, "customer", reach, _ground(reach, "c_mktsegment", "c_nationkey"), budget, {"c_phone": F.concat(F.lit("99-"), F.col("tid"))}, n, ["c_mktsegment", "c_nationkey"])
+    part = _put(t, "customer", reach, _ground(reach, "c_mktsegment", "c_nationkey"), rate, {"c_phone": F.concat(F.lit("99-"), F.col("tid"))}, n, ["c_mktsegment", "c_nationkey"], seed)
     return Scenario(w.Q10, t, [fd("phone", "c_name", "c_phone")], {"customer": part})
 
 
-def scenario_household(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0) -> Scenario:
+def scenario_household(spark: SparkSession, sf_dir: str, rate: float, n: float = 1.0, seed: str = "") -> Scenario:
     """Scenario 2, names changed instead: a member takes the next household's name and conflicts with all who bear it."""
     t = w.q10_tables(spark, sf_dir, True)
     reach = _reach(w.Q10, t, "customer")
     other = F.concat(F.lit("Household#"), F.lpad((F.floor(F.col("c_custkey") / 40) + 1).cast("string"), 6, "0"))
-    part = _put(t, "customer", reach, _ground(reach, "c_mktsegment", "c_nationkey"), budget, {"c_name": other}, n, ["c_mktsegment", "c_nationkey"])
+    part = _put(t, "customer", reach, _ground(reach, "c_mktsegment", "c_nationkey"), rate, {"c_name": other}, n, ["c_mktsegment", "c_nationkey"], seed)
     return Scenario(w.Q10, t, [fd("phone", "c_name", "c_phone")], {"customer": part})
 
 
-def scenario_both(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0) -> Scenario:
+def scenario_both(spark: SparkSession, sf_dir: str, rate: float, n: float = 1.0, seed: str = "") -> Scenario:
     """Scenario 3: a cap broken through lineitem and a dependency broken through orders, on days with three orders or
     more (of two that differ, nothing tells the wrong one)."""
     t = w.tables(spark, sf_dir, "customer", "orders", "lineitem")
@@ -102,8 +105,8 @@ def scenario_both(spark: SparkSession, sf_dir: str, budget: int, n: float = 1.0)
     busy = clean.groupBy("o_orderdate").agg(F.count(F.lit(1)).alias("n")).filter("n >= 3").select(F.col("o_orderdate").alias("day"))
     orders = orders.join(busy, F.date_format("o_orderdate", "yyyy-MM-dd") == F.col("day"), "left_semi")
     parts = {
-        "lineitem": _put(t, "lineitem", lines, _ground(lines, "l_shipmode", "l_shipinstruct"), budget, {"l_extendedprice": F.lit(1.5 * cap)}, n, w.LINE_ATTRIBUTES),
-        "orders": _put(t, "orders", orders, _ground(orders, "o_orderpriority", "o_orderstatus"), budget, {"o_shippriority": F.lit(1)}, n, ["o_orderpriority", "o_orderstatus"]),
+        "lineitem": _put(t, "lineitem", lines, _ground(lines, "l_shipmode", "l_shipinstruct"), rate, {"l_extendedprice": F.lit(1.5 * cap)}, n, w.LINE_ATTRIBUTES, seed),
+        "orders": _put(t, "orders", orders, _ground(orders, "o_orderpriority", "o_orderstatus"), rate, {"o_shippriority": F.lit(1)}, n, ["o_orderpriority", "o_orderstatus"], seed),
     }
     return Scenario(w.Q3, t, [check("cap", "revenue", "<=", cap), w.PRIORITY_RULE], parts)
 
@@ -125,16 +128,23 @@ def _pooled(rows: list[dict]) -> dict:
     return {"precision": p if p is None else round(p, 6), "recall": r if r is None else round(r, 6), "f": round(2 * p * r / (p + r), 6) if p and r else 0.0}
 
 
-def run(spark: SparkSession, sf_dir: str, scenario, budget: int, n: float = 1.0, mode: str = "source_violations", scope: str = "relation", max_pred: int | None = None) -> list[dict]:
-    """Error and explanation quality of every splitter over all sources with errors, and seconds per stage."""
-    s = scenario(spark, sf_dir, budget, n)
+def run(spark: SparkSession, sf_dir: str, scenario, rate: float, n: float = 1.0, mode: str = "source_violations", scope: str = "relation", max_pred: int | None = None, seed: str = "") -> list[dict]:
+    """Error and explanation quality of every splitter over all sources with errors, and seconds per stage. rate: errors
+    over the tuples of a source that reach the report."""
+    s = scenario(spark, sf_dir, rate, n, seed)
     timer = metrics.StageTimer()
     with timer.stage("rewrite_and_score"):
+        violations = cut(on_report(s.node, s.tables, s.rules))
         errors = cut(report_errors(s.node, s.tables, s.rules)) if mode == "source_errors" else None
-        scores = cut(scores_of(s.node, s.tables, s.rules, errors).filter(F.col("source").isin(list(s.parts))))
+        scores = cut(scores_of(s.node, s.tables, s.rules, errors, violations=violations).filter(F.col("source").isin(list(s.parts))))
     own = {x: scores.filter(F.col("source") == x) for x in s.parts}
     reach = {x: cut(_reach(s.node, s.tables, x)) for x in s.parts}
-    rate = sum(p.chosen.count() for p in s.parts.values()) / max(1, scores.select("source", "tid").distinct().count())
+    combos = {}
+    with timer.stage("read"):
+        for x, part in s.parts.items():
+            combos[x] = cut(mine.combinations(s.tables[x] if scope == "relation" else reach[x], part.attrs))
+    induced = sum(p.chosen.count() for p in s.parts.values())
+    lineage = scores.select("source", "tid").distinct().count()
     out = []
     for name, split in SPLITTERS.items():
         with timer.stage(f"split_{name}"):
@@ -143,109 +153,129 @@ def run(spark: SparkSession, sf_dir: str, scenario, budget: int, n: float = 1.0,
         for source, part in s.parts.items():
             found = likely.filter(F.col("source") == source).select("tid")
             with timer.stage(f"mine_{name}"):
-                relation = s.tables[source] if scope == "relation" else reach[source]
-                expl = mine.explain_greedy(relation, s.tables[source].join(found, "tid", "left_semi"), part.attrs, None, max_pred, lineage=own[source].select("tid").distinct())
-                some = [r.pattern for r in expl.orderBy("rank").collect()]
+                expl = mine.explain_greedy(s.tables[source], s.tables[source].join(found, "tid", "left_semi"), part.attrs, None, max_pred, lineage=own[source].select("tid").distinct(), combos=combos[source])
+                some = [(r.pattern, r.text) for r in expl.orderBy("rank").collect()]
             error.append(_row(metrics.error_quality(found, part.chosen)))
-            cover.append(_row(metrics.explanation_quality(reach[source], [metrics.condition(p) for p in some], part.ground)))
-            queries += some
-        out.append({"splitter": name, "n": n, "mode": mode, "budget": budget, "error_rate": round(rate, 6), "error": _pooled(error), "explanation": _pooled(cover), "queries": queries, "size": len(queries)})
+            cover.append(_row(metrics.explanation_quality(reach[source], [metrics.condition(p) for p, _ in some], [metrics.condition(g) for g in part.ground])))
+            queries += [t for _, t in some]
+        out.append({"splitter": name, "n": n, "mode": mode, "rate": rate, "errors": induced, "error_rate": round(induced / max(1, lineage), 6), "violations": violations.select("vid").distinct().count() if not out else out[0]["violations"], "error": _pooled(error), "explanation": _pooled(cover), "queries": queries, "size": len(queries)})
     for r in out:
-        r["seconds"] = {"rewrite_and_score": round(timer.seconds["rewrite_and_score"], 2), "split": round(timer.seconds[f"split_{r['splitter']}"], 2), "mine": round(timer.seconds[f"mine_{r['splitter']}"], 2)}
+        t = timer.seconds
+        r["seconds"] = {"rewrite_and_score": round(t["rewrite_and_score"], 2), "split": round(t[f"split_{r['splitter']}"], 2), "mine": round(t[f"mine_{r['splitter']}"] + t["read"], 2)}
     return out
 
 
-def sweep(spark: SparkSession, sf_dir: str, scenario, budgets: list[int], noises: tuple = (1.0, 0.5), modes: tuple = ("source_violations", "source_errors")) -> list[dict]:
-    """run() over error budgets, shares n of errors inside the ground explanation, and modes."""
-    return [r for b in budgets for n in noises for m in modes for r in run(spark, sf_dir, scenario, b, n, m)]
+RATES = (0.02, 0.05, 0.1)  #: errors over the tuples that reach the report
 
 
-RESULT = "splitter string, mode string, n double, budget int, error_rate double, error_precision double, error_recall double, error_f double, explanation_precision double, explanation_recall double, explanation_f double, size int, queries array<string>"
+def sweep(spark: SparkSession, sf_dir: str, scenario, rates: tuple = RATES, noises: tuple = (1.0,), modes: tuple = ("source_violations",), max_pred: int | None = None) -> list[dict]:
+    """run() over error rates, shares n of errors inside the ground explanation, and modes."""
+    return [r for e in rates for n in noises for m in modes for r in run(spark, sf_dir, scenario, e, n, m, max_pred=max_pred)]
+
+
+def mean_seconds(results: list[dict]) -> dict[str, float]:
+    """Seconds per stage over all runs."""
+    stages = ("rewrite_and_score", "split", "mine")
+    return {k: round(sum(r["seconds"][k] for r in results) / max(1, len(results)), 3) for k in stages}
+
+
+RESULT = "splitter string, mode string, n double, rate double, errors long, violations long, error_rate double, error_precision double, error_recall double, error_f double, explanation_precision double, explanation_recall double, explanation_f double, size int, queries array<string>"
 
 
 def as_table(spark: SparkSession, results: list[dict]) -> DataFrame:
     """Results of run() or sweep(), a row each."""
     part = lambda r, k: tuple(None if r[k][x] is None else float(r[k][x]) for x in ("precision", "recall", "f"))
-    rows = [(r["splitter"], r["mode"], float(r["n"]), r["budget"], float(r["error_rate"]), *part(r, "error"), *part(r, "explanation"), r["size"], r["queries"]) for r in results]
+    rows = [(r["splitter"], r["mode"], float(r["n"]), float(r["rate"]), r["errors"], r["violations"], float(r["error_rate"]), *part(r, "error"), *part(r, "explanation"), r["size"], r["queries"]) for r in results]
     return spark.createDataFrame(rows, RESULT)
 
 
 # the real data sets' stand-ins
 
 
-def case_hours(spark: SparkSession, sf_dir: str, budget: int = 40) -> Scenario:
-    """Hourly means: one user's values are far too high. Expected: that user."""
+def case_hours(spark: SparkSession, sf_dir: str, share: float = 0.6) -> Scenario:
+    """Hourly means: a share of one user's values are far too high. Expected: that user."""
     t = w.tables(spark, sf_dir, "events")
     hours = compiled(w.HOURLY, t)
     cap = float(hours.agg(F.ceil(F.max("mean_value")).alias("m")).first()[0] + 1)
     u = t["events"].groupBy("user_id").agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), "user_id").first().user_id
     busiest = hours.agg(F.max("n")).first()[0]
-    part = _put(t, "events", t["events"], [f"user_id = {u}"], budget, {"value": F.lit(2.0 * cap * busiest)}, 1.0, ["user_id", "event_type"])
-    part.ground = [f"user_id={u}"]
+    mine_ = t["events"].filter(F.col("user_id") == u)
+    part = _put(t, "events", mine_, [{"user_id": str(u)}], share, {"value": F.lit(2.0 * cap * busiest)}, 1.0, ["user_id", "event_type"])
     return Scenario(w.HOURLY, t, [check("hot", "mean_value", "<=", cap)], {"events": part})
 
 
-def case_days(spark: SparkSession, sf_dir: str, budget: int = 40) -> Scenario:
-    """Daily totals of orders with their customers as one source: prices too high for one priority and segment."""
+def case_days(spark: SparkSession, sf_dir: str, share: float = 0.2) -> Scenario:
+    """Daily totals of orders with their customers as one source: a share of the prices of one priority and segment
+    are too high."""
     t = {"campaign": w.campaign(spark, sf_dir)}
     cap = _above(compiled(w.CAMPAIGN, t), "total")
-    first = _ground(t["campaign"].filter("o_orderstatus = 'F'"), "o_orderpriority", "c_mktsegment", 1)
-    part = _put(t, "campaign", t["campaign"].filter("o_orderstatus = 'F'"), first, budget, {"o_totalprice": F.lit(1.5 * cap)}, 1.0, ["o_orderpriority", "c_mktsegment"])
-    one = t["campaign"].join(part.chosen, "tid", "left_semi").select("o_orderpriority", "c_mktsegment").first()
-    part.ground = [f"c_mktsegment={one.c_mktsegment} & o_orderpriority={one.o_orderpriority}"]
+    fine = t["campaign"].filter("o_orderstatus = 'F'")
+    first = _ground(fine, "o_orderpriority", "c_mktsegment", 1)
+    part = _put(t, "campaign", fine.filter(metrics.condition(first[0])), first, share, {"o_totalprice": F.lit(1.5 * cap)}, 1.0, ["o_orderpriority", "c_mktsegment", "c_nationkey"])
     return Scenario(w.CAMPAIGN, t, [check("spent", "total", "<=", cap)], {"campaign": part})
 
 
 def case_sensors(spark: SparkSession, sf_dir: str) -> Scenario:
-    """Five classifiers over nine sensors, one of them broken for one label; a code rule compares with the truth."""
+    """Five classifiers over nine sensors, one of them stuck on one phone; a code rule compares with the truth. Expected:
+    that sensor's stuck reading, among the readings of all nine and what is known of an observation."""
     t = {"sensors9": cut(w.sensors(spark, sf_dir))}
-    chosen = t["sensors9"].filter("label = 3").select("tid")
-    return Scenario(w.CLASSIFIED, t, [w.TRUTH_RULE], {"sensors9": Part(chosen, ["label"], ["label=3"])})
+    chosen = t["sensors9"].filter("label = 3 and phone = 2").select("tid")
+    return Scenario(w.CLASSIFIED, t, [w.TRUTH_RULE], {"sensors9": Part(chosen, w.SENSOR_ATTRIBUTES, [{"s1": "9.0"}])})
 
 
 def case_quotes(spark: SparkSession, sf_dir: str) -> Scenario:
-    """Master quotes against three extractors, of which the second is right."""
-    t = w.quote_tables(spark, sf_dir)
+    """Master quotes against three extractors, of which the second is right. Whatever blames the master is a mistake."""
+    t = {k: cut(v) for k, v in w.quote_tables(spark, sf_dir).items()}
     bad = t["quotes_extracted"].filter("extractor <> 2").select("tid")
-    return Scenario(w.QUOTE_REPORT, t, [w.PRICE_RULE], {"quotes_extracted": Part(bad, ["extractor"], ["extractor=1", "extractor=3"])})
+    parts = {"quotes_extracted": Part(bad, ["extractor", "section", "desk", "weekday"], [{"extractor": "1"}, {"extractor": "3"}]), "quotes_master": Part(bad.limit(0), ["weekday"], [])}
+    return Scenario(w.QUOTES, t, [w.PRICE_RULE], parts)
 
 
 def case_players(spark: SparkSession, sf_dir: str) -> Scenario:
-    """Six sites with birthdates; two of them have a placeholder for some people."""
-    t = w.player_tables(spark, sf_dir)
-    parts = {s: Part(d.filter("birthdate = '1900-01-01'").select("tid"), ["birthdate"], ["birthdate=1900-01-01"]) for s, d in t.items()}
+    """Six sites with birthdates that often disagree; two of them have a placeholder for some people. Expected: these sites' placeholder."""
+    t = {k: cut(v) for k, v in w.player_tables(spark, sf_dir).items()}
+    parts = {s: Part(d.filter("birthdate = '1900-01-01'").select("tid"), w.PLAYER_ATTRIBUTES, [{"birthdate": "1900-01-01"}] if s in ("site3", "site5") else []) for s, d in t.items()}
     return Scenario(w.PLAYER_REPORT, t, [w.BIRTH_RULE], parts)
 
 
 CASES = {"hours": case_hours, "days": case_days, "sensors": case_sensors, "quotes": case_quotes, "players": case_players}
-#: Attributes of the report, and the queries taken as right there.
-TARGETS = {"quotes": (["src", "extractor"], ["src=extracted", "extractor=1", "extractor=3"]), "players": (["birthdate", "site"], ["birthdate=1900-01-01", "birthdate=1900-01-01 & site=site3", "birthdate=1900-01-01 & site=site5"])}
+#: Attributes of the report, and the queries taken as right there, by text.
+TARGETS = {
+    "quotes": (["src", "extractor", "section", "desk"], ["src=extracted", "extractor=1", "extractor=3"]),
+    "players": (["birthdate", "site"], ["birthdate=1900-01-01", "birthdate=1900-01-01 & site=site3", "birthdate=1900-01-01 & site=site5"]),
+}
+MOST_PRED = {"sensors": 2}  #: conjunctions of more are not formed: 12 attributes
 
 
-def explain_case(spark: SparkSession, sf_dir: str, name: str, mode: str, splitter: str = "global") -> DataFrame:
-    """(source, rank, pattern, bcover, clean, accepted) of one stand-in in one mode; accepted replaces the human judge."""
-    s = CASES[name](spark, sf_dir)
+def explain_case(spark: SparkSession, sf_dir: str, name: str, mode: str, splitter: str = "global", scenario: Scenario | None = None) -> DataFrame:
+    """(source, rank, text, bcover, clean, accepted) of one stand-in in one mode; accepted replaces the human judge."""
+    s = scenario or CASES[name](spark, sf_dir)
     how = {"quotes": {"repair": "master", "trusted": F.col("src") == "master"}, "players": {"repair": "majority", "repair_rule": w.BIRTH_RULE}}.get(name, {})
     target = mode.startswith("target")
-    found = explain(s.node, s.tables, s.rules, mode, splitter, TARGETS[name][0] if target else s.attrs(), scope="relation", **how)
-    right = {x: p.ground for x, p in s.parts.items()} | {"report": TARGETS.get(name, ([], []))[1]}
-    if name == "players":
-        right |= {x: [] for x in s.parts if x not in ("site3", "site5")}
-    each = [d.select(F.lit(x).alias("source"), "rank", "pattern", "bcover", "clean", F.col("pattern").isin(right[x]).alias("accepted") if right[x] else F.lit(False).alias("accepted")) for x, d in found.items()]
-    return reduce(DataFrame.unionByName, each) if each else spark.createDataFrame([], "source string, rank int, pattern string, bcover long, clean long, accepted boolean")
+    found = explain(s.node, s.tables, s.rules, mode, splitter, TARGETS[name][0] if target else s.attrs(), scope="relation", max_pred=MOST_PRED.get(name), **how)
+    right = {x: [" & ".join(f"{a}={v}" for a, v in sorted(g.items())) for g in p.ground] for x, p in s.parts.items()} | {"report": TARGETS.get(name, ([], []))[1]}
+    each = [d.select(F.lit(x).alias("source"), "rank", "text", "bcover", "clean", (F.col("text").isin(right[x]) if right[x] else F.lit(False)).alias("accepted")) for x, d in found.items()]
+    return reduce(DataFrame.unionByName, each) if each else spark.createDataFrame([], "source string, rank int, text string, bcover long, clean long, accepted boolean")
 
 
 def case_precision(spark: SparkSession, sf_dir: str, name: str, modes: tuple = ("target_violations", "target_errors", "source_errors", "source_violations")) -> DataFrame:
     """(mode, queries, precision): accepted queries over all, per mode."""
-    each = [explain_case(spark, sf_dir, name, m).agg(F.lit(m).alias("mode"), F.count(F.lit(1)).alias("queries"), F.round(F.avg(F.col("accepted").cast("double")), 6).alias("precision")) for m in modes]
+    s = CASES[name](spark, sf_dir)
+    each = [explain_case(spark, sf_dir, name, m, scenario=s).agg(F.lit(m).alias("mode"), F.count(F.lit(1)).alias("queries"), F.round(F.avg(F.col("accepted").cast("double")), 6).alias("precision")) for m in modes]
     return reduce(DataFrame.unionByName, each).select("mode", "queries", "precision")
 
 
 def case_influence(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """Patterns of the influence baseline on the dirty hours or days, (pattern, n_pred, influence)."""
+    """Patterns of the influence baseline on the dirty hours or days, (text, n_pred, influence)."""
     s = CASES[name](spark, sf_dir)
     (source, part), rule = next(iter(s.parts.items())), s.rules[0]
     group, value, fn = ("hour", "value", "avg") if name == "hours" else ("day", "o_totalprice", "sum")
     rows = s.tables[source].filter("o_orderstatus = 'F'").withColumn("day", F.date_format("o_orderdate", "yyyy-MM-dd")) if name == "days" else s.tables[source].withColumn("hour", F.date_format("ts", "yyyy-MM-dd HH"))
     flagged = compiled(s.node, s.tables).filter(~F.expr(f"{'mean_value' if name == 'hours' else 'total'} <= {rule.preds[0][2]}")).select(group)
-    return baselines.aggregate_influence(rows, group, value, flagged, part.attrs, max_pred=None, fn=fn)
+    return baselines.aggregate_influence(rows, group, value, flagged, part.attrs, max_pred=None, fn=fn, scale=6)
+
+
+def sensor_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(input, flips) of the classifier baseline over the nine sensors and five outputs of the stand-in."""
+    inputs = [f"x{k}" for k in range(1, 10)]
+    return baselines.classifier_trace(w.sensors(spark, sf_dir), inputs, w.CLASSIFIERS, {o: f"t{o[1:]}" for o in w.CLASSIFIERS}, {x: 0.0 for x in inputs})

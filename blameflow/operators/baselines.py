@@ -7,23 +7,27 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .mine import _exploded
+from ..plans.plan import added
+from .mine import exploded, text_of
 
 
-def aggregate_influence(rows: DataFrame, group: str, value: str, flagged: DataFrame, attrs: list[str], c: float = 1.0, max_pred: int = 2, fn: str = "avg") -> DataFrame:
-    """(pattern, n_pred, influence): mean fall of the flagged groups' aggregate without the pattern's rows, over
-    (rows removed)**c, less the largest change of a group that is not flagged. rows have ``tid``."""
+def aggregate_influence(rows: DataFrame, group: str, value: str, flagged: DataFrame, attrs: list[str], c: float = 1.0, max_pred: int | None = 2, fn: str = "avg", scale: int | None = None) -> DataFrame:
+    """(text, n_pred, influence): mean fall of the flagged groups' aggregate without the pattern's rows, over
+    (rows removed)**c, less the largest change of a group that is not flagged. Rows are first added up by group
+    and combination of values. scale: as in Aggregate."""
     bad = flagged.select(F.col(group)).distinct().withColumn("bad", F.lit(True))
-    total = rows.groupBy(group).agg(F.sum(F.col(value).cast("decimal(38,6)")).cast("double").alias("s"), F.count(value).alias("n"))
-    parts = _exploded(rows, attrs, max_pred).join(rows.select("tid", group, value), "tid")
-    own = parts.groupBy("pattern", "n_pred", group).agg(F.sum(F.col(value).cast("decimal(38,6)")).cast("double").alias("ps"), F.count(value).alias("pn"))
-    met = own.join(total, group).join(bad, group, "left").withColumn("bad", F.coalesce("bad", F.lit(False)))
-    left = F.col("n") - F.col("pn")
-    change = F.col("ps") if fn == "sum" else F.when(left > 0, F.col("s") / F.col("n") - (F.col("s") - F.col("ps")) / left).otherwise(F.col("s") / F.col("n"))
-    met = met.withColumn("inf", change / F.pow(F.col("pn"), F.lit(c)))
+    kind = dict(rows.dtypes)[value]
+    names = sorted(attrs)
+    summed = rows.groupBy(group, *(F.col(a).cast("string").alias(a) for a in names)).agg(F.sum(added(value, kind, scale)).alias("ps"), F.count(value).alias("n"))
+    total = summed.groupBy(group).agg(F.sum("ps").cast("double").alias("s"), F.sum("n").alias("m"))
+    parts = exploded(summed, names, max_pred, group, "ps").groupBy("p", "n_pred", group).agg(F.sum("ps").cast("double").alias("ps"), F.sum("n").alias("pn"))
+    met = parts.join(total, group).join(bad, group, "left").withColumn("bad", F.coalesce("bad", F.lit(False)))
+    left = F.col("m") - F.col("pn")
+    change = F.col("ps") if fn == "sum" else F.when(left > 0, F.col("s") / F.col("m") - (F.col("s") - F.col("ps")) / left).otherwise(F.col("s") / F.col("m"))
+    met = met.filter("pn > 0").withColumn("inf", change / F.pow(F.col("pn"), F.lit(c)))
     n_bad = flagged.select(group).distinct().count()
-    out = met.groupBy("pattern", "n_pred").agg((F.coalesce(F.sum(F.when(F.col("bad"), F.col("inf"))), F.lit(0.0)) / max(1, n_bad)).alias("up"), F.coalesce(F.max(F.when(~F.col("bad"), F.abs("inf"))), F.lit(0.0)).alias("down"))
-    return out.select("pattern", "n_pred", F.round(F.col("up") - F.col("down"), 6).alias("influence"))
+    out = met.groupBy("p", "n_pred").agg((F.coalesce(F.sum(F.when(F.col("bad"), F.col("inf"))), F.lit(0.0)) / max(1, n_bad)).alias("up"), F.coalesce(F.max(F.when(~F.col("bad"), F.abs("inf"))), F.lit(0.0)).alias("down"))
+    return out.select(text_of(names).alias("text"), "n_pred", F.round(F.col("up") - F.col("down"), 6).alias("influence"))
 
 
 def classifier_trace(df: DataFrame, inputs: list[str], outputs: dict[str, str], truth: dict[str, str], neutral: dict[str, float]) -> DataFrame:

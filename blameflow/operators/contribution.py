@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.plan import Aggregate, traced_rows
+from ..plans.plan import Aggregate, added, spec, traced_rows
 
 CELLS = ["vid", "tid", "att", "need", "bound", "cs"]
 
@@ -26,53 +26,71 @@ def step(node, tables: dict[str, DataFrame], cells: DataFrame, mode: str = "shar
     Share: a sum or average asked to be smaller blames its cells by v / total, asked to be larger by
     1 - v / total; a maximum or minimum blames the cells that break the requirement alike; all else, and totals
     that are not positive or hold negative values, shares alike. Null cells have no score.
-    Sensitivity: the change of the aggregate without the cell, over the number of cells.
+    Sensitivity: the change of the aggregate without the cell, over the number of cells; without its only cell
+    an aggregate falls to nothing and the change is its value.
     """
     b = traced_rows(node, tables, cells)
     aggs = node.aggs if isinstance(node, Aggregate) else {}
     out = []
     for att in sorted(r.att for r in cells.select("att").distinct().collect()):  # attributes of the rules
         own = cells.filter(F.col("att") == att).drop("att")
-        fn, column = aggs.get(att, (None, att))
+        fn, column, scale = spec(aggs[att]) if att in aggs else (None, att, None)
         ids = {x: F.col(f"`tid@{x}`") for x in b.leaves}
-        rows = b.rows.select("tid", *ids.values(), F.col(column).alias("_v"))
-        numeric = dict(rows.dtypes)["_v"].split("(")[0] in ("double", "float", "int", "bigint", "smallint", "decimal")
+        rows = b.rows.select("tid", *ids.values(), F.col(column).alias("_x"))
+        kind = dict(rows.dtypes)["_x"]
+        numeric = kind.split("(")[0] in ("double", "float", "int", "bigint", "smallint", "tinyint", "decimal")
         per_leaf: dict[str, list[str]] = {}
         for leaf, c in b.origin.get(column, []):
             per_leaf.setdefault(leaf, []).append(c)
         n_columns = sum(map(len, per_leaf.values())) or 1
-        weighted = numeric and (fn in ("sum", "avg", "max", "min"))
-        if weighted:
-            rows = rows.withColumn("_v", F.col("_v").cast("double")).filter("_v is not null")
-            total = rows.groupBy("tid").agg(F.sum(F.col("_v").cast("decimal(38,6)")).cast("double").alias("_sum"), F.min("_v").alias("_least"), F.count(F.lit(1)).alias("_n"), F.max("_v").alias("_most"))
-            met = own.join(rows.join(total, "tid"), "tid")
-            alike = F.lit(1.0) / F.col("_n")
+        put = lambda met, leaf, c, cs: out.append(met.filter(ids[leaf].isNotNull()).select(F.lit(b.source(leaf)).alias("source"), "vid", ids[leaf].alias("tid"), F.lit(c).alias("att"), "need", F.lit(None).cast("double").alias("bound"), cs.alias("cs")))
+        if (numeric and fn in ("sum", "avg", "max", "min")) or (mode == "sensitivity" and fn in ("count", "count_distinct")):
+            rows = rows.filter("_x is not null").withColumn("_v", F.col("_x").cast("double"))
             if mode == "sensitivity":
-                n, v, s = F.col("_n"), F.col("_v"), F.col("_sum")
-                share = {"sum": F.abs(v), "avg": F.when(n > 1, F.abs(s / n - (s - v) / (n - 1))).otherwise(F.abs(v))}.get(fn, F.lit(0.0)) / n
-            elif fn in ("sum", "avg"):
-                fine = (F.col("_least") >= 0) & (F.col("_sum") > 0)
-                part = F.col("_v") / F.col("_sum")
-                share = F.when(fine & (F.col("need") == "LE"), part).when(fine & (F.col("need") == "GE"), 1 - part).otherwise(alike)
+                met = own.join(_changes(rows, fn, kind, scale), "tid").withColumn("_s", F.col("cs") * F.col("_d") / F.col("_n") / n_columns)
             else:
-                breaks = F.when(F.col("need") == "LE", F.col("_v") > F.col("bound")).when(F.col("need") == "GE", F.col("_v") < F.col("bound"))
-                many = met.filter(breaks).groupBy("vid", "tid").agg(F.count(F.lit(1)).alias("_b"))
-                met = met.join(many, ["vid", "tid"], "left")
-                share = F.when(F.col("_b").isNull(), alike).when(breaks, 1 / F.col("_b")).otherwise(0.0)
-            met = met.withColumn("_s", F.col("cs") * share / n_columns)
+                total = rows.groupBy("tid").agg(F.sum(added("_x", kind, scale)).cast("double").alias("_sum"), F.min("_v").alias("_least"), F.count(F.lit(1)).alias("_n"))
+                met = own.join(rows.join(total, "tid"), "tid")
+                alike = F.lit(1.0) / F.col("_n")
+                if fn in ("sum", "avg"):
+                    fine = (F.col("_least") >= 0) & (F.col("_sum") > 0)
+                    part = F.col("_v") / F.col("_sum")
+                    share = F.when(fine & (F.col("need") == "LE"), part).when(fine & (F.col("need") == "GE"), 1 - part).otherwise(alike)
+                else:
+                    breaks = F.when(F.col("need") == "LE", F.col("_v") > F.col("bound")).when(F.col("need") == "GE", F.col("_v") < F.col("bound"))
+                    many = met.filter(breaks).groupBy("vid", "tid").agg(F.count(F.lit(1)).alias("_b"))
+                    met = met.join(many, ["vid", "tid"], "left")
+                    share = F.when(F.col("_b").isNull(), alike).when(breaks, 1 / F.col("_b")).otherwise(0.0)
+                met = met.withColumn("_s", F.col("cs") * share / n_columns)
             for leaf, columns in per_leaf.items():
                 for c in columns:
-                    out.append(met.filter(ids[leaf].isNotNull()).select(F.lit(leaf).alias("source"), "vid", ids[leaf].alias("tid"), F.lit(c).alias("att"), "need", F.lit(None).cast("double").alias("bound"), F.col("_s").alias("cs")))
+                    put(met, leaf, c, F.col("_s"))
         else:
             for leaf, columns in per_leaf.items():
-                child = rows.select("tid", ids[leaf].alias("_child"), F.col("_v")).filter("_child is not null and _v is not null").select("tid", "_child").distinct()
+                child = rows.filter("_x is not null").select("tid", ids[leaf]).filter(ids[leaf].isNotNull()).distinct()
                 n = child.groupBy("tid").agg(F.count(F.lit(1)).alias("_n"))
                 met = own.join(child.join(n, "tid"), "tid")
                 for c in columns:
-                    out.append(met.select(F.lit(leaf).alias("source"), "vid", F.col("_child").alias("tid"), F.lit(c).alias("att"), "need", F.lit(None).cast("double").alias("bound"), (F.col("cs") / F.col("_n") / len(columns)).alias("cs")))
+                    put(met, leaf, c, F.col("cs") / F.col("_n") / len(columns))
     return accumulate(reduce(DataFrame.unionByName, out)) if out else cells.select(F.lit("").alias("source"), *CELLS).limit(0)
 
 
+def _changes(rows: DataFrame, fn: str, kind: str, scale: int | None) -> DataFrame:
+    """Rows with ``_d``, by how much their report row's aggregate changes without them, and ``_n``, its cells."""
+    total = rows.groupBy("tid").agg(F.sum(added("_x", kind, scale)).cast("double").alias("_sum") if fn in ("sum", "avg") else F.lit(0.0).alias("_sum"), F.count(F.lit(1)).alias("_n"))
+    v, n, s = F.col("_v"), F.col("_n"), F.col("_sum")
+    if fn in ("max", "min"):  # only the one best cell changes it, by the distance to the next
+        order = Window.partitionBy("tid").orderBy(v.desc() if fn == "max" else v.asc())
+        two = rows.withColumn("_k", F.row_number().over(order)).filter("_k <= 2").groupBy("tid").agg(F.max(F.when(F.col("_k") == 1, v)).alias("_top"), F.max(F.when(F.col("_k") == 2, v)).alias("_next"))
+        change = F.when(v == F.col("_top"), F.abs(v - F.coalesce("_next", F.lit(0.0)))).otherwise(0.0)
+        return rows.join(total, "tid").join(two, "tid").withColumn("_d", change)
+    if fn == "count_distinct":  # values that one cell alone holds
+        held = rows.groupBy("tid", "_x").agg(F.count(F.lit(1)).alias("_m"))
+        return rows.join(held, ["tid", "_x"]).join(total, "tid").withColumn("_d", (F.col("_m") == 1).cast("double"))
+    change = {"sum": F.abs(v), "avg": F.when(n > 1, F.abs(s / n - (s - v) / (n - 1))).otherwise(F.abs(v)), "count": F.lit(1.0)}[fn]
+    return rows.join(total, "tid").withColumn("_d", change)
+
+
 def accumulate(scores: DataFrame) -> DataFrame:
     """A cell under several parents has the sum of its shares."""
     return scores.groupBy("source", "vid", "tid", "att").agg(F.first("need").alias("need"), F.first("bound").alias("bound"), F.sum("cs").alias("cs"))
@@ -86,7 +104,8 @@ def contribution_scores(node, tables: dict[str, DataFrame], violations: DataFram
 def _down(node, tables, cells, mode) -> DataFrame:
     found = step(node, tables, cells, mode)
     done = []
-    for name, leaf in traced_rows(node, tables).leaves.items():
+    b = traced_rows(node, tables)
+    for name, leaf in {b.source(x): leaf for x, leaf in b.leaves.items()}.items():
         own = found.filter(F.col("source") == name)
         done.append(_down(leaf, tables, own.select(*CELLS), mode) if isinstance(leaf, Aggregate) else own)
     return accumulate(reduce(DataFrame.unionByName, done))

@@ -1,4 +1,4 @@
-"""Violations of rules on a report, as one table (vid, rule, tid, att, val, val_num, need, bound)."""
+"""Violations of rules on a report, as one table (vid, rule, tid, att, val, val_num, need, bound, role)."""
 
 from __future__ import annotations
 
@@ -8,10 +8,12 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .rules import CodeRule, DenialRule, FunctionalDependency, SqlRule, column_of, validate
+from ..plans.plan import compiled, push_rule
+from .rules import FLIPPED, CodeRule, DenialRule, FunctionalDependency, SqlRule, column_of, validate
 
-VIOLATIONS = "vid string, rule string, tid string, att string, val string, val_num double, need string, bound double"
-RANGE_BUCKETS = 64
+VIOLATIONS = "vid string, rule string, tid string, att string, val string, val_num double, need string, bound double, role int"
+LEVELS = 6  #: of halving: ranges in a range join are 2**LEVELS
+WHOLE_TABLE = 1_000_000  #: rows up to which a code rule without groups may see the whole table at once
 NUMERIC = ("double", "float", "int", "bigint", "smallint", "tinyint", "decimal")
 
 
@@ -27,14 +29,15 @@ def _holds(pred) -> Column:
 
 
 def _symmetric(rule: DenialRule) -> bool:
-    return all(op in ("=", "!=") and column_of(a) and column_of(b) and column_of(a)[1] == column_of(b)[1] for a, op, b in rule.preds)
+    return rule.arity == 2 and all(op in ("=", "!=") and column_of(a) and column_of(b) and column_of(a)[1] == column_of(b)[1] for a, op, b in rule.preds)
 
 
 def matches(report: DataFrame, rule: DenialRule, strategy: str = "auto") -> DataFrame:
     """Row variables t1..tk of every set of rows that breaks the rule, as aliased columns. Null never satisfies a predicate.
 
-    Equal columns join by hash. A pair rule with order predicates alone joins by buckets of the first one's
-    columns: each row meets only the buckets whose range can satisfy it.
+    Equal columns join by hash. A pair rule with order predicates alone joins by ranges of the most selective
+    one's columns. Its pairs are those that satisfy that predicate, at most the square of the rows, as the
+    violations themselves may be.
     """
     whole = report.alias("t1").filter(reduce(lambda a, b: a & b, [_holds(p) for p in rule.preds if _variables(p) <= {1}], F.lit(True)))
     for k in range(2, rule.arity + 1):
@@ -44,9 +47,9 @@ def matches(report: DataFrame, rule: DenialRule, strategy: str = "auto") -> Data
         distinct = [F.col(f"t{j}.tid") != F.col(f"t{k}.tid") for j in range(1, k)]
         if k == 2 and _symmetric(rule):
             distinct = [F.col("t1.tid") < F.col("t2.tid")]
-        order = next((p for p in rule.preds if p[1] not in ("=", "!=") and _variables(p) == {1, 2}), None)
-        if k == 2 and not equal and order and strategy != "plain":
-            whole = _range_join(report, whole, other, order, [*now, *distinct])
+        orders = [p for p in rule.preds if p[1] not in ("=", "!=") and _variables(p) == {1, 2}]
+        if k == 2 and not equal and orders and strategy != "plain":
+            whole = _range_join(report, whole, other, orders, [*now, *distinct])
         else:
             whole = whole.join(other, reduce(lambda a, b: a & b, [*now, *distinct]))
     return whole
@@ -56,17 +59,34 @@ def _variables(pred) -> set[int]:
     return {c[0] for c in map(column_of, (pred[0], pred[2])) if c}
 
 
-def _range_join(report: DataFrame, left: DataFrame, right: DataFrame, order, rest: list[Column]) -> DataFrame:
-    """Pairs for ``t1.x < t2.y`` and the like: both sides fall into ranges between common quantiles; a t1 row is
-    sent to every range that may hold a partner, a t2 row lies in one, and the ranges meet by equality."""
-    a, op, b = order if column_of(order[0])[0] == 1 else (order[2], {"<": ">", ">": "<", "<=": ">=", ">=": "<="}[order[1]], order[0])
+def _range_join(report: DataFrame, left: DataFrame, right: DataFrame, orders: list, rest: list[Column]) -> DataFrame:
+    """Pairs for ``t1.x < t2.y`` and the like. Both columns fall into 2**LEVELS ranges between common quantiles.
+    The ranges beyond a row's own make up at most LEVELS nodes of the tree of halves; a t1 row is sent to these
+    and to its own range, a t2 row to the nodes above it, and the sides meet by equality, each pair once."""
+    sides = [(a, op, b) if column_of(a)[0] == 1 else (b, FLIPPED[op], a) for a, op, b in orders]
+    columns = sorted({column_of(s)[1] for a, _, b in sides for s in (a, b)})
+    n = 1 << LEVELS
+    row = report.agg(*(F.percentile_approx(c, [i / n for i in range(1, n)]).alias(c) for c in columns)).first()
+    held = {c: row[c] or [] for c in columns}
+
+    def share(side) -> float:
+        x, y = held[column_of(side[0])[1]], held[column_of(side[2])[1]]
+        return sum((u < v) if side[1] in ("<", "<=") else (u > v) for u in x for v in y) / max(1, len(x) * len(y))
+
+    a, op, b = min(sides, key=share)
     x, y = column_of(a)[1], column_of(b)[1]
-    cuts = sorted(set(report.select(F.percentile_approx(y, [i / RANGE_BUCKETS for i in range(1, RANGE_BUCKETS)]).alias("q")).first().q or []))
+    cuts = sorted({*held[x], *held[y]})
+    cuts = cuts[:: -(-len(cuts) // (n - 1))] if len(cuts) >= n else cuts
     slot = lambda c: reduce(lambda s, v: s + F.when(c > F.lit(v), 1).otherwise(0), cuts, F.lit(0))
-    first, last = (slot(F.col(f"t1.{x}")), F.lit(len(cuts))) if op in ("<", "<=") else (F.lit(0), slot(F.col(f"t1.{x}")))
-    left = left.filter(F.col(f"t1.{x}").isNotNull()).withColumn("_slot", F.explode(F.sequence(first, last)))
-    right = right.withColumn("_home", slot(F.col(f"t2.{y}")))
-    return left.join(right, reduce(lambda p, q: p & q, [F.col("_slot") == F.col("_home"), *rest]))
+    up = op in ("<", "<=")
+    node = lambda level, at: F.lit(level * n) + at
+    s = F.col("_slot")
+    beyond = [F.when(F.shiftright(s, k).bitwiseAND(F.lit(1)) == (0 if up else 1), node(k, F.shiftright(s, k) + (1 if up else -1))) for k in range(LEVELS)]
+    above = [node(0, s), *(F.when(F.shiftright(s, k).bitwiseAND(F.lit(1)) == (1 if up else 0), node(k, F.shiftright(s, k))) for k in range(1, LEVELS))]
+    spread = lambda nodes: F.explode(F.array_compact(F.array_distinct(F.array(*nodes))))
+    left = left.filter(F.col(f"t1.{x}").isNotNull()).withColumn("_slot", slot(F.col(f"t1.{x}"))).withColumn("_node", spread([node(0, s), *beyond])).drop("_slot")
+    right = right.filter(F.col(f"t2.{y}").isNotNull()).withColumn("_slot", slot(F.col(f"t2.{y}"))).withColumn("_home", spread(above)).drop("_slot")
+    return left.join(right, reduce(lambda p, q: p & q, [F.col("_node") == F.col("_home"), *rest]))
 
 
 def _long(found: DataFrame, rule: DenialRule, kinds: dict[str, str]) -> DataFrame:
@@ -75,7 +95,9 @@ def _long(found: DataFrame, rule: DenialRule, kinds: dict[str, str]) -> DataFram
     bounds = rule.bounds()
     number = lambda side: (_side(side).cast("double") if not column_of(side) or kinds[column_of(side)[1]].split("(")[0] in NUMERIC else F.lit(None).cast("double"))
     number_of = lambda side: number(side) if column_of(side) or isinstance(side, (int, float)) else F.lit(None).cast("double")
-    cells = [F.struct(F.col(f"t{v}.tid").alias("tid"), F.lit(c).alias("att"), F.col(f"t{v}.{c}").cast("string").alias("val"), number_of(f"t{v}.{c}").alias("val_num"), F.lit(n).alias("need"), number_of(bounds[v, c]).alias("bound")) for v, c, n in rule.cells()]
+    first = F.col("t1.tid") < F.col("t2.tid") if _symmetric(rule) else None  # in a symmetric pair the smaller id has the first part
+    role = lambda v: (F.lit(v) if first is None else F.when(first, v).otherwise(3 - v)).cast("int")
+    cells = [F.struct(F.col(f"t{v}.tid").alias("tid"), F.lit(c).alias("att"), F.col(f"t{v}.{c}").cast("string").alias("val"), number_of(f"t{v}.{c}").alias("val_num"), F.lit(n).alias("need"), number_of(bounds[v, c]).alias("bound"), role(v).alias("role")) for v, c, n in rule.cells()]
     return found.select(vid.alias("vid"), F.lit(rule.name).alias("rule"), F.explode(F.array(*cells)).alias("c")).select("vid", "rule", "c.*")
 
 
@@ -100,15 +122,51 @@ def detect_one(report: DataFrame, rule, strategy: str = "auto") -> DataFrame:
     if isinstance(rule, SqlRule):
         named = report.sparkSession.sql(rule.sql, report=report)
     elif isinstance(rule, CodeRule):
-        run = lambda g: pd.DataFrame(rule.fn(g), columns=["vid", "tid", "att"])
-        schema = "vid string, tid string, att string"
-        named = report.groupBy(*rule.group_by).applyInPandas(run, schema) if rule.group_by else report.mapInPandas(lambda it: map(run, it), schema)
+        named = run_code(report, rule, rule.fn, ["vid", "tid", "att"])
     else:
         raise TypeError(f"not a rule: {rule!r}")
     atts = [c for c in report.columns if c != "tid"]
     value = F.coalesce(*(F.when(F.col("att") == c, F.col(c).cast("string")) for c in atts))
     rows = named.select("vid", "tid", "att").join(report, "tid")
-    return rows.select(F.concat_ws("#", F.lit(rule.name), "vid").alias("vid"), F.lit(rule.name).alias("rule"), "tid", "att", value.alias("val"), value.try_cast("double").alias("val_num"), F.lit("none").alias("need"), F.lit(None).cast("double").alias("bound"))
+    return rows.select(F.concat_ws("#", F.lit(rule.name), "vid").alias("vid"), F.lit(rule.name).alias("rule"), "tid", "att", value.alias("val"), value.try_cast("double").alias("val_num"), F.lit("none").alias("need"), F.lit(None).cast("double").alias("bound"), F.lit(0).alias("role"))
+
+
+def run_code(report: DataFrame, rule: CodeRule, fn, columns: list[str]) -> DataFrame:
+    """A code rule's function over the report, in the portions that the rule states."""
+    run = lambda g: pd.DataFrame(fn(g), columns=columns).astype(object)
+    schema = ", ".join(f"{c} string" for c in columns)
+    if rule.row_local:
+        return report.mapInPandas(lambda batches: map(run, batches), schema)
+    if rule.group_by and rule.keyed:
+        many = 16 * int(report.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        dealt = report.withColumn("_deal", F.pmod(F.xxhash64(*rule.group_by), F.lit(many)))
+        return dealt.groupBy("_deal").applyInPandas(lambda g: run(g.drop(columns="_deal")), schema)
+    if rule.group_by:
+        return report.groupBy(*rule.group_by).applyInPandas(run, schema)
+    if report.limit(WHOLE_TABLE + 1).count() > WHOLE_TABLE:
+        raise ValueError(f"{rule.name}: over {WHOLE_TABLE} rows for one call; state group_by, or row_local where each row is judged by itself")
+    return report.groupBy(F.lit(1)).applyInPandas(run, schema)
+
+
+def on_report(node, tables: dict[str, DataFrame], rules: list) -> DataFrame:
+    """Violations of a report. A rule whose columns come unchanged from one table is checked there, so that no
+    part of the report but that table's selection is computed; ids and columns are the report's."""
+    report, out = None, []
+    for rule in rules:
+        own = rule.denial() if isinstance(rule, FunctionalDependency) and not rule.where else rule
+        pushed = push_rule(own, node)
+        if pushed is None:
+            report = compiled(node, tables) if report is None else report
+            out.append(detect_one(report, rule))
+            continue
+        table, moved, where = pushed
+        rows = tables[table].filter(where) if where else tables[table]
+        back = {column_of(s)[1]: column_of(t)[1] for p, q in zip(moved.preds, own.preds) for s, t in ((p[0], q[0]), (p[2], q[2])) if column_of(s)}
+        if isinstance(rule, FunctionalDependency):
+            moved = FunctionalDependency(rule.name, [next(k for k, v in back.items() if v == c) for c in rule.lhs], next(k for k, v in back.items() if v == rule.rhs), None, rule.constant, rule.pairing)
+        found = detect_one(rows, moved)
+        out.append(found.withColumn("att", F.coalesce(*(F.when(F.col("att") == k, F.lit(v)) for k, v in back.items()))))
+    return reduce(DataFrame.unionByName, out)
 
 
 def detect(report: DataFrame, rules: list, strategy: str = "auto") -> DataFrame:

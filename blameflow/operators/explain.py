@@ -2,16 +2,19 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.plan import compiled
 from . import contribution, mine, separate
-from .detect import detect
+from .detect import on_report
 from .lineage import problem_keys, trace
 from .metrics import StageTimer
 from .removal import removal_scores
 from .repair import repair_cells
+from .rules import CodeRule, SqlRule
 from .state import cut
 
 MODES = ("target_violations", "target_errors", "source_errors", "source_violations")
@@ -21,18 +24,37 @@ SPLITTERS = {
 }
 
 
-def scores_of(node, tables: dict[str, DataFrame], rules: list, errors: DataFrame | None = None, mode: str = "share") -> DataFrame:
-    """Combined scores (source, tid, vid, cs, rs, c) of all source tuples; with errors, of those violations and cells only."""
-    violations = cut(detect(compiled(node, tables), rules))
+def scores_of(node, tables: dict[str, DataFrame], rules: list, errors: DataFrame | None = None, mode: str = "share", violations: DataFrame | None = None) -> DataFrame:
+    """Combined scores (source, tid, vid, cs, rs, c) of all source tuples; with errors, of those violations and cells
+    only. Violations are detected unless they are given."""
+    violations = cut(on_report(node, tables, rules)) if violations is None else violations
     cells = contribution.contribution_scores(node, tables, violations, errors, mode)
-    removed = removal_scores(node, tables, rules)
+    removed = removal_scores(node, tables, rules, violations)
     if errors is not None:
-        touched = cells.select("source", "tid", "vid").distinct()
-        removed = removed.join(touched, ["source", "tid", "vid"], "left_semi")
+        cells = cut(cells)
+        removed = removed.join(cells.select("source", "tid", "vid").distinct(), ["source", "tid", "vid"], "left_semi")
     return contribution.combined_scores(contribution.tuple_contribution(cells), removed)
 
 
-def explain(node, tables: dict[str, DataFrame], rules: list, mode: str = "source_violations", splitter: str = "global", attrs: dict[str, list[str]] | list[str] | None = None, lam: float | None = None, scope: str = "relation", max_pred: int | None = None, opening_cost: float = 1.0, repair: str = "hitting_set", repair_rule=None, trusted=None, drop_pinned: tuple = (), timer: StageTimer | None = None) -> dict[str, DataFrame]:
+def errors_of(node, tables: dict[str, DataFrame], rules: list, violations: DataFrame, method: str = "auto", rule=None, trusted=None) -> DataFrame:
+    """Likely wrong cells. auto: a code rule's own repair, and a small hitting set for denials and dependencies.
+
+    SQL rules and code rules without a repair say nothing of errors: with them, only violations can be explained.
+    """
+    if method not in ("auto", "hitting_set"):
+        return repair_cells(violations, method, compiled(node, tables), rule, trusted)
+    mute = [r.name for r in rules if isinstance(r, SqlRule) or isinstance(r, CodeRule) and (r.repair is None or method == "hitting_set")]
+    if mute:
+        raise ValueError(f"{', '.join(mute)}: no repair; use the modes target_violations or source_violations, or name a repair")
+    coded = [r for r in rules if isinstance(r, CodeRule)]
+    found = [repair_cells(violations.filter(F.col("rule") == r.name), "user", compiled(node, tables), r) for r in coded]
+    plain = [r.name for r in rules if r not in coded]
+    if plain:
+        found.append(repair_cells(violations.filter(F.col("rule").isin(plain)), "hitting_set"))
+    return reduce(DataFrame.unionByName, found)
+
+
+def explain(node, tables: dict[str, DataFrame], rules: list, mode: str = "source_violations", splitter: str = "global", attrs: dict[str, list[str]] | list[str] | None = None, lam: float | None = None, scope: str = "relation", max_pred: int | None = None, opening_cost: float = 1.0, repair: str = "auto", repair_rule=None, trusted=None, drop_pinned: tuple = (), timer: StageTimer | None = None) -> dict[str, DataFrame]:
     """Explanations per relation: {"report": ...} in the target modes, {source: ...} in the source modes.
 
     attrs: attributes to use, of the report or by source. scope: the tuples that count as clean are those of
@@ -45,11 +67,11 @@ def explain(node, tables: dict[str, DataFrame], rules: list, mode: str = "source
     report = compiled(node, tables)
     errors = None
     with timer.stage("rewrite_and_score"):
-        violations = cut(detect(report, rules))
+        violations = cut(on_report(node, tables, rules))
         if mode.endswith("errors"):
-            errors = cut(repair_cells(violations, repair, report, repair_rule, trusted))
+            errors = cut(errors_of(node, tables, rules, violations, repair, repair_rule, trusted))
         if mode.startswith("source"):
-            scores = cut(scores_of(node, tables, rules, errors))
+            scores = cut(scores_of(node, tables, rules, errors, violations=violations))
     if mode.startswith("target"):
         bad = (errors if errors is not None else violations).select("tid").distinct()
         use = [a for a in attrs or report.columns if a != "tid" and a not in drop_pinned]

@@ -17,7 +17,7 @@ def problem_keys(cells: DataFrame) -> DataFrame:
 def edges(node, tables: dict[str, DataFrame], keys: DataFrame | None = None) -> DataFrame:
     """(parent_tid, child_rel, child_tid) of one level: a report row and the leaf tuples under it."""
     b = traced_rows(node, tables, keys)
-    pairs = F.array(*(F.struct(F.lit(x).alias("child_rel"), F.col(f"`tid@{x}`").alias("child_tid")) for x in b.leaves))
+    pairs = F.array(*(F.struct(F.lit(b.source(x)).alias("child_rel"), F.col(f"`tid@{x}`").alias("child_tid")) for x in b.leaves))
     return b.rows.select(F.col("tid").alias("parent_tid"), F.explode(pairs).alias("e")).select("parent_tid", "e.*").filter("child_tid is not null").distinct()
 
 
@@ -37,7 +37,7 @@ def trace(node, tables: dict[str, DataFrame], keys: DataFrame | None = None) ->
     found: dict[str, list[DataFrame]] = {}
     for name, leaf in b.leaves.items():
         own = b.rows.select(F.col(f"`tid@{name}`").alias("tid")).filter("tid is not null").distinct()
-        below = trace(leaf, tables, own) if isinstance(leaf, Aggregate) else {name: own}
+        below = trace(leaf, tables, own) if isinstance(leaf, Aggregate) else {leaf.table: own}
         for k, v in below.items():
             found.setdefault(k, []).append(v)
     return {k: reduce(DataFrame.unionByName, v).distinct() if len(v) > 1 else v[0] for k, v in found.items()}

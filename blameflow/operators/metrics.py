@@ -29,14 +29,15 @@ def explanation_quality(relation: DataFrame, found: list[str], ground: list[str]
     return _quality(cover(found).join(cover(ground), "tid", "left_semi"), cover(found), cover(ground))
 
 
-def condition(pattern: str) -> str:
-    """SQL of a pattern ``a=x & b=y``."""
-    return " and ".join("{} = '{}'".format(*(x.replace("'", "''") if i else x for i, x in enumerate(p.split("=", 1)))) for p in pattern.split(" & "))
+def condition(pattern: dict[str, str]) -> str:
+    """SQL of a pattern, attribute -> value."""
+    quote = lambda v: "'" + str(v).replace("\\", "\\\\").replace("'", "\\'") + "'"
+    return " and ".join(f"cast(`{a}` as string) = {quote(v)}" for a, v in sorted(pattern.items()))
 
 
 def query_precision(explanation: DataFrame, accepted: list[str]) -> DataFrame:
-    """Accepted queries over all."""
-    return explanation.agg(F.round(F.avg(F.col("pattern").isin(accepted).cast("double")), 6).alias("precision"), F.count(F.lit(1)).alias("queries"))
+    """Accepted queries, by their text, over all."""
+    return explanation.agg(F.round(F.avg(F.col("text").isin(accepted).cast("double")), 6).alias("precision"), F.count(F.lit(1)).alias("queries"))
 
 
 def total_weight(explanation: DataFrame) -> DataFrame:

@@ -1,17 +1,26 @@
-"""Short conjunctive explanations of error tuples: candidates from the errors, weights over the relation, greedy cover."""
+"""Short conjunctive explanations of error tuples: candidates from the errors, weights over the relation, greedy cover.
+
+Rows count by the combination of their attributes' values: a relation is read once and reduced to its distinct
+combinations before any conjunction is formed. A conjunction is a struct with a field per attribute, null where
+it says nothing; in results it is a map.
+"""
 
 from __future__ import annotations
 
 import math
-from itertools import combinations
+from dataclasses import dataclass
+from itertools import combinations as subsets
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .state import cut
+from .state import cut, discard
 
-MOST_HELD = 200_000  #: pairs of pattern and error up to which the cover is picked on the driver; beyond, in rounds of jobs
-MOST_PATTERNS = 1 << 16  #: conjunctions of one row; more attributes need max_pred
+MOST_PATTERNS = 1 << 16  #: conjunctions of one combination; more attributes need max_pred
+MOST_SENT = 200_000  #: candidates up to which they are sent to all machines; more are joined by a shuffle
+MOST_HELD = 100_000  #: pairs of candidate and uncovered combination that the driver picks from
+MOST_VALUES = 1000  #: values of an attribute up to which the errors' are looked for in the scan itself
+EXPLANATION = "rank int, pattern map<string,string>, text string, n_pred int, bcover long, clean long, weight double, cost double"
 
 
 def attribute_screen(errors: DataFrame, attrs: list[str], most_distinct: int | None = None) -> list[str]:
@@ -20,43 +29,87 @@ def attribute_screen(errors: DataFrame, attrs: list[str], most_distinct: int | N
     return [a for a in attrs if row[f"n_{a}"] and (most_distinct is None or row[f"d_{a}"] <= most_distinct)]
 
 
-def patterns(attrs: list[str], max_pred: int | None = None) -> Column:
-    """All conjunctions ``a = x & b = y`` that a row satisfies; null is no value."""
-    top = min(len(attrs), max_pred or len(attrs))
-    sets = [c for n in range(1, top + 1) for c in combinations(sorted(attrs), n)]
-    if len(sets) > MOST_PATTERNS:
-        raise ValueError(f"{len(sets)} conjunctions a row: set max_pred")
-    held = F.array(*(F.concat(F.lit(f"{a}="), F.col(a).cast("string")) for a in sorted(attrs)))
-    at = {a: i for i, a in enumerate(sorted(attrs))}
-    able = F.filter(F.array(*(F.array(*(F.lit(at[a]) for a in c)) for c in sets)), lambda c: ~F.exists(c, lambda i: held[i].isNull()))
-    return F.transform(able, lambda c: F.struct(F.array_join(F.transform(c, lambda i: held[i]), " & ").alias("pattern"), F.size(c).alias("n_pred")))
+def combinations(rows: DataFrame, attrs: list[str]) -> DataFrame:
+    """(attributes as text, n): distinct combinations and the rows that hold them."""
+    return rows.groupBy(*(F.col(a).cast("string").alias(a) for a in sorted(attrs))).agg(F.count(F.lit(1)).alias("n"))
+
+
+def exploded(combos: DataFrame, attrs: list[str], max_pred: int | None = None, *more: str) -> DataFrame:
+    """(p, n_pred, n, more...): a row for every conjunction that a combination satisfies; null is no value."""
+    names = sorted(attrs)
+    top, total = min(len(names), max_pred or len(names)), 0
+    choose = 1
+    for k in range(1, top + 1):
+        choose = choose * (len(names) - k + 1) // k
+        total += choose
+    if total > MOST_PATTERNS:
+        raise ValueError(f"{total} conjunctions a row: set max_pred")
+    empty = sum((F.when(F.col(a).isNull(), 1 << i).otherwise(0) for i, a in enumerate(names)), F.lit(0))
+    masks = F.sequence(F.lit(1), F.lit((1 << len(names)) - 1))
+    if top < len(names):
+        masks = F.array(*(F.lit(sum(1 << i for i in some)) for k in range(1, top + 1) for some in subsets(range(len(names)), k)))
+    able = F.filter(masks, lambda m: m.bitwiseAND(F.col("_empty")) == 0)
+    rows = combos.withColumn("_empty", empty).withColumn("_m", F.explode(able))
+    p = F.struct(*(F.when(F.col("_m").bitwiseAND(F.lit(1 << i)) != 0, F.col(a)).alias(a) for i, a in enumerate(names)))
+    return rows.select(p.alias("p"), F.bit_count("_m").cast("int").alias("n_pred"), "n", *more)
+
 
+def text_of(attrs: list[str], p: str = "p") -> Column:
+    """``a=x & b=y`` of a conjunction; ``&``, ``=`` and ``\\`` in values are escaped, so no two have one text."""
+    part = lambda a: F.concat(F.lit(f"{a}="), F.regexp_replace(F.col(f"{p}.{a}"), r"([\\&=])", r"\\$1"))
+    return F.concat_ws(" & ", *(part(a) for a in sorted(attrs)))
 
-def _exploded(df: DataFrame, attrs: list[str], max_pred: int | None) -> DataFrame:
-    text = df.select("tid", *(F.col(a).cast("string").alias(a) for a in attrs))
-    return text.select("tid", F.explode(patterns(attrs, max_pred)).alias("p")).select("tid", "p.*")
+
+def map_of(attrs: list[str], p: str = "p") -> Column:
+    pairs = F.array(*(F.struct(F.lit(a).alias("key"), F.col(f"{p}.{a}").alias("value")) for a in sorted(attrs)))
+    return F.map_from_entries(F.filter(pairs, lambda x: x["value"].isNotNull()))
 
 
 def candidates(errors: DataFrame, attrs: list[str], max_pred: int | None = None, min_bcover: int = 1) -> DataFrame:
-    """(pattern, n_pred, bcover): conjunctions that cover at least min_bcover errors."""
-    return _exploded(errors, attrs, max_pred).groupBy("pattern", "n_pred").agg(F.countDistinct("tid").alias("bcover")).filter(F.col("bcover") >= min_bcover)
+    """(p, text, n_pred, bcover): conjunctions that cover at least min_bcover errors."""
+    return _candidates(combinations(errors.dropDuplicates(["tid"]), attrs), attrs, max_pred, min_bcover).drop("mark")
+
+
+def _candidates(combos: DataFrame, attrs: list[str], max_pred: int | None, min_bcover: int = 1) -> DataFrame:
+    """With ``mark``: equal where two conjunctions cover the same errors."""
+    marked = combos.withColumn("_h", F.xxhash64(*sorted(attrs)).cast("decimal(38,0)"))
+    found = exploded(marked, attrs, max_pred, "_h").groupBy("p", "n_pred").agg(F.sum("n").alias("bcover"), F.sum("_h").alias("mark")).filter(F.col("bcover") >= min_bcover)
+    return found.select("p", text_of(attrs).alias("text"), "n_pred", "bcover", "mark")
 
 
 def weigh(cands: DataFrame, relation: DataFrame, n_errors: int, attrs: list[str], lam: float, max_pred: int | None = None) -> DataFrame:
-    """(..., clean, weight): errors left uncovered, and lam for each clean tuple covered. A row's patterns that are
-    no candidates go before the shuffle where the candidates are small enough to be sent to all (the optimizer sees to that)."""
-    rows = _exploded(relation, attrs, max_pred).join(cands.select("pattern"), "pattern", "left_semi")
-    covered = rows.groupBy("pattern").agg(F.count(F.lit(1)).alias("covered"))
-    w = cands.join(covered, "pattern").withColumn("clean", F.col("covered") - F.col("bcover")).drop("covered")
+    """(..., clean, weight): errors left uncovered, and lam for each clean tuple covered. The relation's distinct
+    combinations are expanded and meet the candidates before the shuffle, where these are few enough to be sent to all."""
+    few = cands.limit(MOST_SENT + 1).count() <= MOST_SENT
+    return _weighed(cands, combinations(relation, attrs), n_errors, attrs, lam, max_pred, few)
+
+
+def _known(combos: DataFrame, values: dict[str, list], attrs: list[str]) -> DataFrame:
+    """Combinations with values that no error holds blanked, and added up again: no conjunction with such a value
+    is a candidate. Attributes of which errors have many values are not in ``values`` and stay as they are."""
+    if not values:
+        return combos
+    names = sorted(attrs)
+    seen = combos.select(*(F.when(F.col(a).isin(values[a]), F.col(a)).alias(a) if a in values else F.col(a) for a in names), "n")
+    return seen.filter(" or ".join(f"`{a}` is not null" for a in names)).groupBy(*names).agg(F.sum("n").alias("n"))
+
+
+def _weighed(cands: DataFrame, combos: DataFrame, n_errors: int, attrs: list[str], lam: float, max_pred: int | None, few: bool) -> DataFrame:
+    met = exploded(combos, attrs, max_pred).select("p", "n").join(F.broadcast(cands) if few else cands, "p")
+    w = met.groupBy(*cands.columns).agg((F.sum("n") - F.col("bcover")).alias("clean"))
     return w.withColumn("weight", (F.lit(n_errors) - F.col("bcover")) + F.lit(float(lam)) * F.col("clean"))
 
 
 def prune_dominated(weighed: DataFrame, errors: DataFrame, attrs: list[str], max_pred: int | None = None) -> DataFrame:
     """Of candidates with the same errors and as many clean tuples, the one with fewest predicates (then by text)."""
-    marks = _exploded(errors, attrs, max_pred).groupBy("pattern").agg(F.sum(F.xxhash64("tid").cast("decimal(38,0)")).alias("mark"))
-    rows = weighed.join(marks, "pattern")
-    best = rows.groupBy("mark", "bcover", "clean").agg(F.min(F.struct("n_pred", "pattern")).alias("b"))
-    return rows.join(best.select(F.col("b.pattern").alias("pattern")), "pattern", "left_semi").drop("mark")
+    marks = _candidates(combinations(errors.dropDuplicates(["tid"]), attrs), attrs, max_pred).select("p", "mark")
+    return _pruned(weighed.join(marks, "p")).drop("mark")
+
+
+def _pruned(weighed: DataFrame) -> DataFrame:
+    rest = [c for c in weighed.columns if c not in ("mark", "bcover", "clean")]
+    best = weighed.groupBy("mark", "bcover", "clean").agg(F.min_by(F.struct(*rest), F.struct("n_pred", "text")).alias("b"))
+    return best.select("b.*", "mark", "bcover", "clean").select(*weighed.columns)
 
 
 def error_rate(errors: DataFrame, lineage: DataFrame) -> float:
@@ -65,74 +118,129 @@ def error_rate(errors: DataFrame, lineage: DataFrame) -> float:
 
 def first_pick(weighed: DataFrame) -> DataFrame:
     """The candidate of least weight per covered error; ties: more errors, fewer predicates, text."""
-    return weighed.withColumn("cost", F.round(F.col("weight") / F.col("bcover"), 9)).orderBy("cost", F.col("bcover").desc(), "n_pred", "pattern").limit(1)
-
-
-def explain_greedy(relation: DataFrame, errors: DataFrame, attrs: list[str], lam: float | None = None, max_pred: int | None = None, lineage: DataFrame | None = None, most_held: int = MOST_HELD) -> DataFrame:
-    """(rank, pattern, n_pred, bcover, clean, weight, cost): weighted set cover, one query a round until every
-    error that a pattern can cover is covered. relation and errors have ``tid`` and the attributes. Where pairs of
-    pattern and error number ``most_held`` at most, the rounds need no jobs."""
-    errors = cut(errors.select("tid", *attrs).dropDuplicates(["tid"]))
-    spark, n = errors.sparkSession, errors.count()
-    schema = "rank int, pattern string, n_pred int, bcover long, clean long, weight double, cost double"
-    if not n:
-        return spark.createDataFrame([], schema)
-    attrs = attribute_screen(errors, attrs)
-    lam = error_rate(errors, lineage if lineage is not None else relation) if lam is None else lam
-    cands = weigh(candidates(errors, attrs, max_pred), relation, n, attrs, lam, max_pred)
-    cands = cut(prune_dominated(cands, errors, attrs, max_pred))
-    todo = cut(_exploded(errors, attrs, max_pred).join(cands.select("pattern"), "pattern", "left_semi").select("pattern", "tid"))
-    if todo.count() <= most_held:
-        return spark.createDataFrame(_picked(cands.collect(), todo.collect()), schema)
-    out = []
-    while True:
-        left = todo.groupBy("pattern").agg(F.count(F.lit(1)).alias("now"))
-        best = cands.join(left, "pattern").withColumn("cost", F.round(F.col("weight") / F.col("now"), 9)).orderBy("cost", F.col("bcover").desc(), "n_pred", "pattern").limit(1).collect()
-        if not best:
-            break
-        b = best[0]
-        out.append((len(out) + 1, b.pattern, b.n_pred, b.bcover, b.clean, float(b.weight), float(b.cost)))
-        done = todo.filter(F.col("pattern") == b.pattern).select("tid")
-        todo = cut(todo.join(done, "tid", "left_anti"))
-    return spark.createDataFrame(out, schema)
-
-
-def _picked(cands: list, pairs: list) -> list[tuple]:
-    """The same rounds over bounded lists: counts of uncovered errors fall as errors are covered."""
+    return weighed.withColumn("cost", F.round(F.col("weight") / F.col("bcover"), 9)).orderBy("cost", F.col("bcover").desc(), "n_pred", "text").limit(1)
+
+
+@dataclass
+class _Errors:
+    combos: DataFrame
+    n: int  #: errors
+    most: int  #: candidates at most
+    values: dict  #: attribute -> values, where they are few
+
+
+def _errors(errors: DataFrame, attrs: list[str]) -> tuple[_Errors, list[str]]:
+    """The errors' combinations, and the attributes that hold a value on some error."""
+    own = cut(combinations(errors.select("tid", *attrs).dropDuplicates(["tid"]), attrs))
+    few = own.limit(MOST_VALUES + 1).collect()
+    if len(few) <= MOST_VALUES:
+        values = {a: sorted({r[a] for r in few} - {None}) for a in attrs}
+        used, n, k = [a for a in attrs if values[a]], sum(r.n for r in few), len(few)
+        values = {a: values[a] for a in used}
+    else:
+        row = own.agg(F.sum("n").alias("_n"), F.count(F.lit(1)).alias("_k"), *(F.count(a).alias(f"n_{a}") for a in attrs), *(F.approx_count_distinct(a).alias(f"d_{a}") for a in attrs)).first()
+        used, n, k = [a for a in attrs if row[f"n_{a}"]], row._n, row._k
+        small = [a for a in used if row[f"d_{a}"] <= MOST_VALUES]
+        values = own.agg(*(F.collect_set(a).alias(a) for a in small)).first().asDict() if small else {}
+    if len(used) < len(attrs):
+        own = own.groupBy(*sorted(used)).agg(F.sum("n").alias("n")) if used else own
+    return _Errors(own, n, k * (2 ** len(used) - 1), values), used
+
+
+def _priced(relation: DataFrame | None, combos: DataFrame | None, own: _Errors, attrs: list[str], lam: float, max_pred: int | None) -> DataFrame:
+    """Undominated candidates with their weights."""
+    known = _known(combos if combos is not None else combinations(relation, attrs), own.values, attrs)
+    return _pruned(_weighed(_candidates(own.combos, attrs, max_pred), known, own.n, attrs, lam, max_pred, own.most <= MOST_SENT))
+
+
+def explain_greedy(relation: DataFrame, errors: DataFrame, attrs: list[str], lam: float | None = None, max_pred: int | None = None, lineage: DataFrame | None = None, combos: DataFrame | None = None, held: int = MOST_HELD) -> DataFrame:
+    """(rank, pattern, text, n_pred, bcover, clean, weight, cost): weighted set cover, until every error that a
+    pattern can cover is covered. relation and errors have ``tid`` and the attributes; combos, if given, is
+    combinations(relation, attrs), for several explanations over one relation.
+
+    A pick makes only those candidates dearer that share an error with it. So a round of jobs picks every
+    candidate that is the cheapest of all that share an uncovered error with it: these are picks of the one-by-one
+    cover too, and their order there is that of their costs. State is the pairs of candidate and uncovered
+    combination of the errors' values. It shrinks with every round; once ``held`` pairs at most are left, the
+    driver makes the same picks among them.
+    """
+    spark = errors.sparkSession
+    own, used = _errors(errors, attrs)
+    if not own.n or not used:
+        return spark.createDataFrame([], EXPLANATION)
+    if lam is None:
+        lam = own.n / max(1, (lineage.select("tid").distinct() if lineage is not None else relation).count())
+    cands = _priced(relation, combos, own, used, lam, max_pred)
+    pairs = lambda c: exploded(own.combos.withColumn("cid", F.xxhash64(*sorted(used))), used, max_pred, "cid").select("p", "n", "cid").join(c.select("p", "text", "n_pred", "bcover", "clean", "weight"), "p")
+    picks: list = []
+    if own.most <= held:
+        last = pairs(cands).collect()
+    else:
+        cands = cut(cands)
+        state = cut(pairs(cands))
+        while state.count() > held:
+            now = state.groupBy("text").agg(F.sum("n").alias("now"), *(F.first(c).alias(c) for c in ("p", "n_pred", "bcover", "clean", "weight")))
+            key = F.struct(F.round(F.col("weight") / F.col("now"), 9).alias("cost"), (-F.col("bcover")).alias("b"), "n_pred", "text")
+            keyed = state.select("text", "cid").join(now.select("text", key.alias("key")), "text")
+            least = keyed.groupBy("cid").agg(F.min("key").alias("least"))
+            won = keyed.join(least, "cid").groupBy("text").agg(F.min(F.col("key") == F.col("least")).alias("won"), F.first("key.cost").alias("cost")).filter("won")
+            picked = now.join(won.select("text", "cost"), "text").collect()  # a part of the explanation, which is small by its purpose
+            picks += [(float(r.cost), r) for r in picked]
+            gone = state.filter(F.col("text").isin([r.text for r in picked])).select("cid").distinct()
+            old, state = state, cut(state.join(gone, "cid", "left_anti"))
+            discard(old)
+        last = state.collect()
+    picks += _picked(last)
+    picks.sort(key=lambda x: (x[0], -x[1].bcover, x[1].n_pred, x[1].text))
+    pattern = lambda p: {a: v for a, v in p.asDict().items() if v is not None}
+    rows = [(k, pattern(r.p), r.text, r.n_pred, r.bcover, r.clean, float(r.weight), cost) for k, (cost, r) in enumerate(picks, 1)]
+    return spark.createDataFrame(rows, EXPLANATION)
+
+
+def _picked(pairs: list) -> list[tuple]:
+    """The cover one by one, over pairs of candidate and combination: counts of uncovered errors fall as they are covered."""
     holds: dict[str, list] = {}
-    of: dict[str, list] = {}
+    of: dict[int, list] = {}
     for p in pairs:
-        holds.setdefault(p.pattern, []).append(p.tid)
-        of.setdefault(p.tid, []).append(p.pattern)
-    now, done, out = {p: len(t) for p, t in holds.items()}, set(), []
-    rows = {c.pattern: c for c in cands if c.pattern in now}
-    cost = lambda p: math.floor(rows[p].weight / now[p] * 1e9 + 0.5) / 1e9
+        holds.setdefault(p.text, []).append(p)
+        of.setdefault(p.cid, []).append(p.text)
+    now, done, out = {t: sum(p.n for p in ps) for t, ps in holds.items()}, set(), []
+    cost = lambda t: math.floor(holds[t][0].weight / now[t] * 1e9 + 0.5) / 1e9
     while now:
-        p = min(now, key=lambda x: (cost(x), -rows[x].bcover, rows[x].n_pred, x))
-        b = rows[p]
-        out.append((len(out) + 1, p, b.n_pred, b.bcover, b.clean, float(b.weight), float(cost(p))))
-        for t in holds[p]:
-            if t not in done:
-                done.add(t)
-                for x in of[t]:
-                    now[x] -= 1
-                    if not now[x]:
-                        del now[x]
+        t = min(now, key=lambda x: (cost(x), -holds[x][0].bcover, holds[x][0].n_pred, x))
+        out.append((cost(t), holds[t][0]))
+        for p in holds[t]:
+            if p.cid not in done:
+                done.add(p.cid)
+                for x in of[p.cid]:
+                    if x in now:
+                        now[x] -= p.n
+                        if not now[x]:
+                            del now[x]
     return out
 
 
+def _matching(combos: DataFrame, explanation: DataFrame, attrs: list[str], max_pred: int | None) -> DataFrame:
+    """Combinations that some pattern of an explanation covers, with their counts."""
+    p = F.struct(*(F.element_at("pattern", F.lit(a)).alias(a) for a in sorted(attrs)))
+    whole = combos.withColumn("cid", F.struct(*sorted(attrs)))
+    rows = exploded(whole, attrs, max_pred, "cid").join(explanation.select(p.alias("p")).distinct(), "p", "left_semi")
+    return rows.select("cid", "n").distinct()
+
+
 def uncovered(errors: DataFrame, explanation: DataFrame, attrs: list[str], max_pred: int | None = None) -> DataFrame:
-    held = _exploded(errors, attrs, max_pred).join(explanation.select("pattern"), "pattern", "left_semi").select("tid").distinct()
-    return errors.select("tid").distinct().join(held, "tid", "left_anti")
+    """Errors (tid) that no pattern of the explanation covers."""
+    rows = errors.select("tid", F.struct(*(F.col(a).cast("string").alias(a) for a in sorted(attrs))).alias("cid")).dropDuplicates(["tid"])
+    return rows.join(_matching(combinations(errors, attrs), explanation, attrs, max_pred), "cid", "left_anti").select("tid")
 
 
 def explain_exact(relation: DataFrame, errors: DataFrame, attrs: list[str], max_pred: int | None = None) -> list[str] | None:
-    """The fewest queries that cover all errors and no clean tuple, if there are any; for small inputs."""
+    """The fewest queries (texts) that cover all errors and no clean tuple, if there are any; for small inputs."""
     return _search(relation, errors, attrs, max_pred, lambda clean: clean == 0, lambda r: 1.0)
 
 
 def explain_optimal(relation: DataFrame, errors: DataFrame, attrs: list[str], lam: float, max_pred: int | None = None) -> list[str] | None:
-    """The queries of least total weight that cover all errors; of these the fewest. For tests."""
+    """The queries (texts) of least total weight that cover all errors; of these the fewest. For small inputs."""
     if lam < 0:
         raise ValueError("lam is negative")
     return _search(relation, errors, attrs, max_pred, lambda clean: True, lambda r: float(r.weight), lam)
@@ -140,15 +248,17 @@ def explain_optimal(relation: DataFrame, errors: DataFrame, attrs: list[str], la
 
 def _search(relation, errors, attrs, max_pred, usable, price, lam=1.0):
     """Over all usable candidates, on the driver; errors that the same candidates cover count as one."""
-    errors = errors.select("tid", *attrs).dropDuplicates(["tid"])
-    n = errors.count()
-    w = cut(prune_dominated(weigh(candidates(errors, attrs, max_pred), relation, n, attrs, lam, max_pred), errors, attrs, max_pred))
-    rows = [r for r in w.orderBy("n_pred", "pattern").collect() if usable(r.clean)]
-    names = [r.pattern for r in rows]
+    own, used = _errors(errors, attrs)
+    if not used:
+        return None
+    w, n, attrs = cut(_priced(relation, None, own, used, lam, max_pred)), own.n, used
+    rows = [r for r in w.orderBy("n_pred", "text").collect() if usable(r.clean)]
+    names = [r.text for r in rows]
     if not names:
         return None
-    held = _exploded(errors, attrs, max_pred).join(F.broadcast(errors.sparkSession.createDataFrame(list(zip(names, range(len(names)))), "pattern string, k int")), "pattern")
-    sets = held.groupBy("tid").agg(F.sort_array(F.collect_set("k")).alias("ks")).groupBy("ks").agg(F.count(F.lit(1)).alias("n")).collect()
+    known = errors.sparkSession.createDataFrame(list(zip(names, range(len(names)))), "text string, k int")
+    held = exploded(own.combos.withColumn("cid", F.xxhash64(*sorted(attrs))), attrs, max_pred, "cid").join(w.select("p", "text"), "p").join(F.broadcast(known), "text")
+    sets = held.groupBy("cid").agg(F.sort_array(F.collect_set("k")).alias("ks"), F.first("n").alias("n")).groupBy("ks").agg(F.sum("n").alias("n")).collect()
     if sum(r.n for r in sets) < n:
         return None
     best = least_cover([list(r.ks) for r in sets], [price(r) for r in rows], names)
@@ -200,6 +310,6 @@ def least_cover(sets: list[list[int]], price: list[float], names: list[str]) ->
 
 def explanation_profile(relation: DataFrame, errors: DataFrame, explanation: DataFrame, attrs: list[str], max_pred: int | None = None) -> DataFrame:
     """One row: errors covered, number of queries, clean tuples covered."""
-    held = _exploded(relation, attrs, max_pred).join(explanation.select("pattern"), "pattern", "left_semi").select("tid").distinct()
-    bad = held.join(errors.select("tid").distinct(), "tid", "left_semi").agg(F.count(F.lit(1)).alias("covered"))
-    return bad.crossJoin(explanation.agg(F.count(F.lit(1)).alias("size"))).crossJoin(held.join(errors.select("tid").distinct(), "tid", "left_anti").agg(F.count(F.lit(1)).alias("clean")))
+    count = lambda rows, name: _matching(combinations(rows, attrs), explanation, attrs, max_pred).agg(F.coalesce(F.sum("n"), F.lit(0)).alias(name))
+    both = count(errors.dropDuplicates(["tid"]), "covered").crossJoin(explanation.agg(F.count(F.lit(1)).alias("size"))).crossJoin(count(relation, "seen"))  # a row each
+    return both.select("covered", "size", (F.col("seen") - F.col("covered")).alias("clean"))

@@ -5,8 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .detect import run_code
 from .rules import CodeRule, FunctionalDependency
-from .state import cut
+from .state import cut, discard
 
 CELL = ["vid", "rule", "tid", "att", "val"]
 
@@ -22,7 +23,8 @@ def hitting_set(violations: DataFrame) -> DataFrame:
         won = rows.join(least, "vid").withColumn("win", (F.col("w.tid") == F.col("tid")) & (F.col("w.att") == F.col("att")))
         picked = cut(won.groupBy("tid", "att").agg(F.min("win").alias("all")).filter("all").select("tid", "att"))
         chosen = picked if chosen is None else chosen.unionByName(picked)
-        todo = cut(todo.join(todo.join(picked, ["tid", "att"], "left_semi").select("vid").distinct(), "vid", "left_anti"))
+        old, todo = todo, cut(todo.join(todo.join(picked, ["tid", "att"], "left_semi").select("vid").distinct(), "vid", "left_anti"))
+        discard(old)
     found = violations.select(*CELL)
     return found.join(chosen, ["tid", "att"], "left_semi").select(*CELL) if chosen is not None else found.limit(0)
 
@@ -47,7 +49,7 @@ def repair_cells(violations: DataFrame, method: str = "hitting_set", report: Dat
     elif method == "user":
         if not isinstance(rule, CodeRule) or rule.repair is None:
             raise ValueError("this rule has no repair; explain violations instead (modes target_violations, source_violations)")
-        wrong = report.groupBy(*rule.group_by).applyInPandas(rule.repair, "tid string, att string")
+        wrong = run_code(report, rule, rule.repair, ["tid", "att"])
     else:
         raise ValueError(f"no repair method {method!r}; tuples that are missing cannot be repaired")
     return violations.select(*CELL).join(wrong, ["tid", "att"], "left_semi")

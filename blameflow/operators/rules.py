@@ -78,20 +78,37 @@ def cfd(name: str, lhs, rhs: str, where: str, constant=None) -> FunctionalDepend
 
 @dataclass(frozen=True)
 class SqlRule:
-    """A query over the view ``report`` that returns (vid, tid, att)."""
+    """A query over the view ``report`` that returns (vid, tid, att).
+
+    ``by``: columns that all rows of one violation share and that the query only compares for equality or groups
+    by; ("tid",) where each violation lies in one row. Source modes need it: without a source tuple, only the
+    rows that share these columns with a violation are judged again. Ids of violations are made of tids.
+    """
 
     name: str
     sql: str
+    by: tuple = ()
 
 
 @dataclass(frozen=True)
 class CodeRule:
-    """A function of a group's rows (a pandas frame) that returns frames of (vid, tid, att)."""
+    """A function of rows (a pandas frame) that returns frames of (vid, tid, att).
+
+    It gets the rows of one group at a time (``group_by``), or any batch of rows if each is judged by itself
+    (``row_local``), or else the whole table. ``keyed``: the function keeps rows of different groups apart by
+    itself, comparing the group_by columns for equality only, and makes vids of tids; then it gets many groups
+    at once. ``repair``: a function of the same rows that returns (tid, att) of the wrong cells.
+    """
 
     name: str
     fn: Callable
     group_by: list = field(default_factory=list)
     repair: Callable | None = None
+    row_local: bool = False
+    keyed: bool = False
+
+    def by(self) -> list[str]:
+        return ["tid"] if self.row_local else list(self.group_by)
 
 
 def inverse_predicates(rule) -> list[tuple]:

@@ -7,7 +7,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .state import cut
+from .state import cut, discard
 
 
 def separation_gain(scores: DataFrame) -> DataFrame:
@@ -64,7 +64,8 @@ def global_split(scores: DataFrame, opening_cost: float = 1.0) -> DataFrame:
         chosen = picked if chosen is None else chosen.unionByName(picked)
         got = state.join(picked, ["source", "tid"], "left_semi").groupBy("source", "vid").agg(F.max("c").alias("best"))
         kept = state.join(gains.select("source", "tid"), ["source", "tid"], "left_semi").join(picked, ["source", "tid"], "left_anti")
-        state = cut(kept.join(got, ["source", "vid"], "left").select("source", "vid", "tid", "c", F.greatest("u", F.coalesce("best", F.lit(0.0))).alias("u")))
+        old, state = state, cut(kept.join(got, ["source", "vid"], "left").select("source", "vid", "tid", "c", F.greatest("u", F.coalesce("best", F.lit(0.0))).alias("u")))
+        discard(old)
     return chosen if chosen is not None else scores.select("source", "tid").limit(0)
 
 

@@ -114,7 +114,7 @@ def test_explanations(tables):
     people = tables["employee"].select("tid", "eid", "dept", "sal", "grd", "sid", "joinyr")
     some = lambda *t: people.filter(F.col("tid").isin(*t))
     attrs = ["eid", "dept", "sal", "grd", "sid", "joinyr"]
-    best = lambda e, lam, a=attrs: [(x.pattern, round(x.cost, 4), x.clean) for x in mine.explain_greedy(people, e, a, lam).collect()]
+    best = lambda e, lam, a=attrs: [(x.text, round(x.cost, 4), x.clean) for x in mine.explain_greedy(people, e, a, lam).collect()]
     assert best(some("t1", "t3", "t4"), 0.3) == [("dept=S", 0.0, 0)]
     assert best(some("t4"), 0.1) == [("eid=e8", 0.0, 0)]
     assert best(some("t1", "t3", "t4", "t7"), 0.4) == [("grd=1", 0.1, 1)]
@@ -130,11 +130,11 @@ def test_explanations(tables):
 def test_four_modes(tables):
     attrs = {"employee": ["dept", "grd", "eid"]}
     out = explain(PLAN, tables, [PAY, SIZE], "source_violations", "global", attrs)
-    assert [x.pattern for x in out["employee"].collect()] == ["eid=e8"]
+    assert [x.text for x in out["employee"].collect()] == ["eid=e8"]
     out = explain(PLAN, tables, [PAY, SIZE], "source_errors", "global", attrs)
-    assert [x.pattern for x in out["employee"].collect()] == ["eid=e8"]
+    assert [x.text for x in out["employee"].collect()] == ["eid=e8"]
     out = explain(PLAN, tables, [PAY, SIZE], "target_errors", attrs=["sid", "grd"])
-    assert [x.pattern for x in out["report"].collect()] == ["grd=1 & sid=A"]
+    assert [x.text for x in out["report"].collect()] == ["grd=1 & sid=A"]
     assert explain(PLAN, tables, [PAY, SIZE], "target_violations", attrs=["sid", "grd"])["report"].count() >= 1
     with pytest.raises(ValueError):
         explain(PLAN, tables, [PAY], "other")
@@ -152,7 +152,7 @@ def test_no_single_shift_cures_the_mean(spark):
 
 def test_pushing_a_rule_to_its_source():
     plan = Project(Select(Scan("employee"), "sal > 0"), {"pay": "sal", "who": "eid"})
-    assert push_rule(check("r", "pay", "<=", 100), plan) == ("employee", DenialRule("r", [("t1.sal", ">", 100)]))
+    assert push_rule(check("r", "pay", "<=", 100), plan) == ("employee", DenialRule("r", [("t1.sal", ">", 100)]), "(sal > 0)")
     assert push_rule(check("r", "pay", "<=", 100), PLAN) is None
     assert inverse_predicates(check("r", "pay", "<=", 100)) == [("t1.pay", "<=", 100)]
 

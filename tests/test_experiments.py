@@ -13,13 +13,13 @@ from blameflow.plans.plan import Project, Scan, UnionAll, compiled
 D = "/root/testdata/sf0.001"
 
 
-@pytest.mark.parametrize("key", ["experiment_cap", "experiment_household", "experiment_both"])
-def test_global_is_the_most_precise(spark, key):
-    r = {x.splitter: x for x in QUERIES[key](spark, D).collect()}
-    assert r["global"].error_precision == max(x.error_precision for x in r.values())
-    assert r["all"].error_recall == max(x.error_recall for x in r.values())
-    assert r["global"].explanation_f == max(x.explanation_f for x in r.values())
-    assert r["global"].size <= r["all"].size
+@pytest.mark.parametrize("name, rate", [("cap", 0.06), ("household", 0.1), ("both", 0.03)])
+def test_global_is_the_most_precise(spark, name, rate):
+    r = {x["splitter"]: x for x in experiments.run(spark, D, experiments.SCENARIOS[name], rate)}
+    precision = lambda x: x["error"]["precision"] or 0
+    assert precision(r["global"]) == max(map(precision, r.values()))
+    assert r["all"]["error"]["recall"] == max(x["error"]["recall"] for x in r.values())
+    assert r["global"]["size"] <= r["all"]["size"]
 
 
 @pytest.mark.parametrize("key", ["case_hours", "case_days", "case_sensors"])
@@ -27,15 +27,24 @@ def test_the_planted_cause_alone_is_found(spark, key):
     assert [x.accepted for x in QUERIES[key](spark, D).collect()] == [True]
 
 
+def test_the_classifier_baseline_names_the_same_sensor(spark):
+    assert experiments.sensor_trace(spark, D).orderBy(F.col("flips").desc()).first().input == "x1"
+
+
 @pytest.mark.parametrize("name", ["hours", "days"])
 def test_influence_agrees_with_the_explanation(spark, name):
-    best = experiments.case_influence(spark, D, name).orderBy(F.col("influence").desc(), "n_pred", "pattern").first().pattern
-    assert best == experiments.explain_case(spark, D, name, "source_violations").first().pattern
+    best = experiments.case_influence(spark, D, name).orderBy(F.col("influence").desc(), "n_pred", "text").first().text
+    assert best == experiments.explain_case(spark, D, name, "source_violations").first().text
 
 
 def test_repaired_errors_explain_better_than_violations(spark):
     p = {r["mode"]: r.precision for r in QUERIES["case_quotes_precision"](spark, D).collect()}
-    assert p["target_errors"] == p["source_errors"] == 1 > p["target_violations"]
+    assert p["target_errors"] == p["source_errors"] == 1 > max(p["target_violations"], p["source_violations"])
+
+
+def test_players_are_hard_in_all_modes(spark):
+    p = {r["mode"]: r.precision for r in QUERIES["case_players_precision"](spark, D).collect()}
+    assert max(p.values()) < 1 and p["target_errors"] >= p["target_violations"] and p["source_errors"] >= p["source_violations"]
 
 
 def test_rows_of_union_branches_have_their_own_ids(spark):
@@ -69,5 +78,5 @@ def test_cover_on_the_driver_equals_rounds_of_jobs(spark):
 
     rows = spark.range(120).selectExpr("cast(id as string) tid", "id % 3 a", "id % 5 b", "if(id % 7 = 0, null, id % 4) c")
     bad = rows.filter("(a = 1 and b = 2) or c = 3 and b = 1")
-    here, there = (explain_greedy(rows, bad, ["a", "b", "c"], most_held=m).collect() for m in (10_000, 0))
+    here, there = (explain_greedy(rows, bad, ["a", "b", "c"], held=m).collect() for m in (10_000, 0))
     assert here == there and len(here) > 1
