@@ -806,12 +806,12 @@ def _sensor_sql() -> str:
     cells = ", ".join(f"CAST(embedding[{k}] AS DOUBLE) AS x{k}" for k in range(1, 10))
     rest = ", ".join(f"x{k}" for k in range(2, 10))
     truth = ", ".join(f"t{k}" for k in range(1, 6))
-    return f"WITH s AS (SELECT vec_id, label, {cells} FROM embeddings), t AS (SELECT *, {made} FROM s), k AS (SELECT CASE WHEN label = 3 AND vec_id % 5 = 2 THEN 9.0 ELSE x1 END AS x1, {rest}, {truth} FROM t) " + " UNION ALL ".join(f"SELECT 'x{k}' AS input, {wrong(f'x{k}')} AS flips FROM k" for k in range(1, 10))
+    return f"WITH s AS (SELECT vec_id, label, {cells} FROM embeddings), t AS (SELECT *, {made} FROM s), k AS (SELECT CASE WHEN label < 7 AND vec_id % 5 = 2 THEN 9.0 ELSE x1 END AS x1, {rest}, {truth} FROM t) " + " UNION ALL ".join(f"SELECT 'x{k}' AS input, {wrong(f'x{k}')} AS flips FROM k" for k in range(1, 10))
 
 
 @query(_sensor_sql())
 def classifier_trace(spark, d):
-    """Nine sensors, one of them stuck on one phone for one label; five classifiers are thresholds on sums."""
+    """Nine sensors, one of them stuck on one phone for some labels; five classifiers are thresholds on sums."""
     return experiments.sensor_trace(spark, d)
 
 

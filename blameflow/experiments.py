@@ -204,7 +204,7 @@ def case_hours(spark: SparkSession, sf_dir: str, share: float = 0.6) -> Scenario
     return Scenario(w.HOURLY, t, [check("hot", "mean_value", "<=", cap)], {"events": part})
 
 
-def case_days(spark: SparkSession, sf_dir: str, share: float = 0.2) -> Scenario:
+def case_days(spark: SparkSession, sf_dir: str, share: float = 0.6) -> Scenario:
     """Daily totals of orders with their customers as one source: a share of the prices of one priority and segment
     are too high."""
     t = {"campaign": w.campaign(spark, sf_dir)}
@@ -219,7 +219,7 @@ def case_sensors(spark: SparkSession, sf_dir: str) -> Scenario:
     """Five classifiers over nine sensors, one of them stuck on one phone; a code rule compares with the truth. Expected:
     that sensor's stuck reading, among the readings of all nine and what is known of an observation."""
     t = {"sensors9": cut(w.sensors(spark, sf_dir))}
-    chosen = t["sensors9"].filter("label = 3 and phone = 2").select("tid")
+    chosen = t["sensors9"].filter("label < 7 and phone = 2").select("tid")
     return Scenario(w.CLASSIFIED, t, [w.TRUTH_RULE], {"sensors9": Part(chosen, w.SENSOR_ATTRIBUTES, [{"s1": "9.0"}])})
 
 

@@ -145,7 +145,7 @@ def run_code(report: DataFrame, rule: CodeRule, fn, columns: list[str]) -> DataF
         return report.groupBy(*rule.group_by).applyInPandas(run, schema)
     if report.limit(WHOLE_TABLE + 1).count() > WHOLE_TABLE:
         raise ValueError(f"{rule.name}: over {WHOLE_TABLE} rows for one call; state group_by, or row_local where each row is judged by itself")
-    return report.groupBy(F.lit(1)).applyInPandas(run, schema)
+    return report.groupBy().applyInPandas(run, schema)
 
 
 def on_report(node, tables: dict[str, DataFrame], rules: list) -> DataFrame:

@@ -135,11 +135,11 @@ def campaign(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def sensors(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Nine dimensions as sensors, with the label, phone and place of an observation; s1 to s9 are the readings
-    rounded. On one phone x1 is stuck while the label is 3; t1 to t5 are the outputs before that."""
+    rounded. On one phone x1 is stuck while the label is under 7; t1 to t5 are the outputs before that."""
     s = load_tables(spark, sf_dir, "embeddings")["embeddings"]
     s = s.select("tid", "vec_id", "label", (F.col("vec_id") % 5).alias("phone"), (F.floor(F.col("vec_id") / 5) % 4).alias("place"), *(F.get("embedding", F.lit(k - 1)).cast("double").alias(f"x{k}") for k in range(1, 10)))
     s = s.select("*", *(F.expr(e).alias(f"t{o[1:]}") for o, e in CLASSIFIERS.items()))
-    s = s.withColumn("x1", F.when(F.expr("label = 3 and phone = 2"), 9.0).otherwise(F.col("x1")))
+    s = s.withColumn("x1", F.when(F.expr("label < 7 and phone = 2"), 9.0).otherwise(F.col("x1")))
     return s.select("*", *(F.round(f"x{k}", 1).alias(f"s{k}") for k in range(1, 10)))
 
 
