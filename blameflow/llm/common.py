@@ -1,7 +1,10 @@
-"""Helpers shared by the corpus operators: scratch space, plan cuts, batch slicing."""
+"""Helpers shared by the corpus operators: scratch space, stored steps, batch slicing."""
 
 from __future__ import annotations
 
+import atexit
+import re
+import shutil
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -13,36 +16,48 @@ from pyspark.sql import functions as F
 WORD_BREAKS = " \t\n\x0b\x0c\r"
 
 
+_OWN: dict[str, str] = {}
+
+
 def scratch(spark: SparkSession) -> str:
-    """The shared folder named by ``spark.checkpoint.dir``; where it is unset (tests), a folder of our own."""
+    """The shared folder named by ``spark.checkpoint.dir``. On one machine, where it is unset (tests), a folder of our
+    own; on a cluster that would be seen by one machine only, so it is an error there."""
     sc = spark.sparkContext
     path = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if path:
-        if sc._jsc.sc().getCheckpointDir().isEmpty():
-            sc.setCheckpointDir(path)
         return path.rstrip("/")
-    held = sc._jsc.sc().getCheckpointDir()
-    if held.isEmpty():
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="blameflow-"))
-        held = sc._jsc.sc().getCheckpointDir()
-    return held.get().rstrip("/")
+    if not re.fullmatch(r"local(\[.*\])?", sc.master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
+    if sc.applicationId not in _OWN:
+        _OWN[sc.applicationId] = tempfile.mkdtemp(prefix="blameflow-")
+        atexit.register(shutil.rmtree, _OWN[sc.applicationId], ignore_errors=True)
+    return _OWN[sc.applicationId]
 
 
 def scratch_path(spark: SparkSession, kind: str) -> str:
     return f"{scratch(spark)}/{kind}-{uuid.uuid4().hex}"
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Compute once, into shared storage: the parts survive lost executors, and later readers start from them."""
-    scratch(df.sparkSession)
-    return df.checkpoint(eager=True)
-
-
 def stored(df: DataFrame, kind: str = "table") -> DataFrame:
-    """As cut(), in Parquet: columnar and compressed, for tables that are read again by column."""
+    """Computed once, into a table in shared storage: it survives lost executors, and later readers start from it."""
     path = scratch_path(df.sparkSession, kind)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    held = df.sparkSession.read.schema(df.schema).parquet(path)
+    held._scratch_path = path
+    return held
+
+
+def cut(df: DataFrame) -> DataFrame:
+    return stored(df, "cut")
+
+
+def discard(df: DataFrame) -> None:
+    """Deletes what stored() wrote, once nothing will read it again."""
+    path = df.__dict__.pop("_scratch_path", None)
+    if path:
+        sc = df.sparkSession.sparkContext
+        p = sc._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(sc._jsc.hadoopConfiguration()).delete(p, True)
 
 
 def id_remainder(doc_id: str, modulus: int) -> Column:
