@@ -10,6 +10,7 @@ answer both lie there in order.
 from __future__ import annotations
 
 import math
+import re
 from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
@@ -20,21 +21,32 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import parts, rows_where, tidied
+from .common import cut, parts, rows_where, tidied
 
 K1, B = 1.2, 0.75
 THRESHOLD = 0.5  #: of an item's score for its own words
 OVERLAP = 0.5  #: of the question's and of the answer's word triples
 UNIT = 64  #: words of an item that are indexed together
-LEAST_WORDS = 6  #: shorter items say too little to be told from chance, and are not searched for
+LEAST_WORDS = 6  #: shorter items are looked for as they are, word by word: their scores say too little
 BLOCK = 8  #: units whose impacts share a maximum
 INDEX_WORDS = 60_000  #: words of test items in one index; more items take more passes
 _PLAIN = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
+#: Scripts written without blanks between words: each character is a word.
+_WIDE = re.compile("[\u0e00-\u0eff\u1000-\u109f\u1780-\u17ff\u2e80-\u312f\u31a0-\u9fff\uf900-\ufaff\U00020000-\U0003ffff]")
 
 
 def words_of(text: str | None) -> list[bytes]:
-    """Lower-cased words without ASCII punctuation."""
-    return (text or "").lower().encode("utf-8", "replace").translate(_PLAIN).split()
+    """Lower-cased words without ASCII punctuation; in scripts without blanks, characters."""
+    text = (text or "").lower()
+    if not text.isascii() and _WIDE.search(text):
+        text = _WIDE.sub(r" \g<0> ", text)
+    return text.encode("utf-8", "replace").translate(_PLAIN).split()
+
+
+def units_of(words: list[bytes]) -> list[list[bytes]]:
+    """An item's words in parts of UNIT at most."""
+    n = -(-len(words) // UNIT)
+    return [words[j * len(words) // n : (j + 1) * len(words) // n] for j in range(n)]
 
 
 def question_and_answer(text: str) -> tuple[list[bytes], list[bytes]]:
@@ -54,24 +66,31 @@ def triples(words: list[bytes]) -> set:
 class BlockMaxIndex:
     """Inverted lists of item units with the greatest impact of each list and of each block of postings."""
 
-    def __init__(self, items: list[tuple[int, str]]):
-        self.items = [(i, *map(triples, question_and_answer(t)), len(w)) for i, t in items if len(w := words_of(t)) >= LEAST_WORDS]
+    def __init__(self, items: list[tuple[int, str]], stats: tuple[dict[bytes, int], int, float] | None = None):
+        """stats: of all test items, the units that hold each word, the number of units, and their mean length;
+        without them, those of the given items."""
+        worded = [(i, t, words_of(t)) for i, t in items]
+        long_items = [x for x in worded if len(x[2]) >= LEAST_WORDS]
+        self.short: dict[bytes, list[tuple[int, list[bytes]]]] = {}
+        for i, _, w in worded:
+            if 0 < len(w) < LEAST_WORDS:
+                self.short.setdefault(w[0], []).append((i, w))
+        self.items = [(i, *map(triples, question_and_answer(t)), len(w)) for i, t, w in long_items]
         self.owner: list[int] = []
         units: list[list[bytes]] = []
-        for k, (_, t) in enumerate((i, t) for i, t in items if len(words_of(t)) >= LEAST_WORDS):
-            w = words_of(t)
-            n = -(-len(w) // UNIT)
-            for j in range(n):
-                units.append(w[j * len(w) // n : (j + 1) * len(w) // n])
+        for k, (_, _, w) in enumerate(long_items):
+            for unit in units_of(w):
+                units.append(unit)
                 self.owner.append(k)
         counts = [Counter(u) for u in units]
-        df = Counter(w for c in counts for w in c)
-        mean = sum(map(len, units)) / max(1, len(units))
+        own = Counter(w for c in counts for w in c)
+        df, total, mean = stats if stats else (own, len(units), sum(map(len, units)) / max(1, len(units)))
+        df = {w: df[w] for w in own}
         self.vocabulary = {w: i for i, w in enumerate(sorted(df))}
         lists: list[list[tuple[int, float]]] = [[] for _ in self.vocabulary]
         for u, c in enumerate(counts):
             long = K1 * (1 - B + B * len(units[u]) / mean)
-            impact = {w: math.log(1 + (len(units) - df[w] + 0.5) / (df[w] + 0.5)) * n * (K1 + 1) / (n + long) for w, n in c.items()}
+            impact = {w: math.log(1 + (total - df[w] + 0.5) / (df[w] + 0.5)) * n * (K1 + 1) / (n + long) for w, n in c.items()}
             own = sum(impact.values())
             for w, x in impact.items():
                 lists[self.vocabulary[w]].append((u, x / own))
@@ -146,12 +165,28 @@ class BlockMaxIndex:
                 k = int(np.searchsorted(first, passage[a[row]], "right")) - 1
                 yield k, int(passage[a[row]] - first[k]), term[a[row] : b[row]].tolist(), np.flatnonzero(bound[row] >= threshold - 1e-4).tolist()
 
+    def quoted(self, words: list[bytes]) -> set[int]:
+        """Short items whose words stand in the text one after the other."""
+        out = set()
+        for head in self.short.keys() & set(words):
+            at = -1
+            for _ in range(words.count(head)):
+                at = words.index(head, at + 1)
+                out.update(i for i, w in self.short[head] if words[at : at + len(w)] == w)
+        return out
+
     def search(self, texts: list[str | None]) -> list[dict[int, tuple[float, float, float]]]:
-        """Verified items of whole texts: for each, item -> best score, question and answer overlap."""
+        """Verified items of whole texts: for each, item -> best score, question and answer overlap. A short item counts
+        where its words stand in a row."""
         found: list[dict[int, tuple[float, float, float]]] = [{} for _ in texts]
-        if not self.owner:
+        if not self.owner and not self.short:
             return found
         words = [words_of(t) for t in texts]
+        if self.short:
+            for own, w in zip(found, words):
+                own.update((i, (1.0, 1.0, 1.0)) for i in self.quoted(w))
+        if not self.owner:
+            return found
         ids = [np.fromiter(map(self.vocabulary.get, w, repeat(len(self.block_most) - 1)), np.int64, len(w)) for w in words]
         for k, passage, terms, blocks in self.hopeful(ids):
             for block in blocks:
@@ -166,26 +201,54 @@ class BlockMaxIndex:
         return found
 
 
+def _statistics(items: DataFrame) -> tuple[DataFrame, int, float]:
+    """Over the units of all items: (word, df), how many there are, and their mean length."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            rows = []
+            for text in batch["text"]:
+                w = words_of(text)
+                if len(w) >= LEAST_WORDS:
+                    rows += [(sorted(set(u)), len(u)) for u in units_of(w)]
+            yield pd.DataFrame(rows, columns=["words", "n"])
+
+    units = cut(items.select("text").mapInPandas(run, "words array<binary>, n int"))
+    row = units.agg(F.count(F.lit(1)).alias("n"), F.avg("n").alias("mean")).first()
+    df = units.select(F.explode("words").alias("word")).groupBy("word").agg(F.count(F.lit(1)).alias("df"))
+    return cut(df), row.n, row.mean or 1.0
+
+
 def _indexes(items: DataFrame) -> Iterator[BlockMaxIndex]:
+    """An index for each pass; scores are by the statistics of all items, so they do not depend on the passes."""
+    rows = items.select("item_id", "text").filter("item_id is not null and text is not null").distinct()
+    df, n, mean = _statistics(rows)
+
+    def made(held: list) -> BlockMaxIndex:
+        words = sorted({w for _, t in held for w in words_of(t)})
+        asked = items.sparkSession.createDataFrame([(bytearray(w),) for w in words], "word binary")
+        own = {bytes(r.word): r.df for r in df.join(F.broadcast(asked), "word").collect()}  # INDEX_WORDS at most
+        return BlockMaxIndex(held, (own, n, mean))
+
     held: list = []
     size = 0
-    rows = items.select("item_id", "text").filter("item_id is not null and text is not null").distinct().orderBy("item_id", "text")
-    for r in rows.toLocalIterator():
+    for r in rows.orderBy("item_id", "text").toLocalIterator():
         held.append((r.item_id, r.text))
-        size += len(r.text) // 4 + 1
+        size += len(words_of(r.text)) + 1
         if size >= INDEX_WORDS:
-            yield BlockMaxIndex(held)
+            yield made(held)
             held, size = [], 0
     if held:
-        yield BlockMaxIndex(held)
+        yield made(held)
 
 
 def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
     """Pairs (doc_id, item_id, score, question_overlap, answer_overlap): the documents that hold a test item.
 
-    Null and empty texts hold none; items that are null or have fewer than LEAST_WORDS words are not searched for.
-    A document with several items has a row for each; repeated rows are judged each. More items than fit one
-    index are searched for in passes, each index with term statistics of its own.
+    Null and empty texts hold none, and null items and items without a word are in none. Items of fewer than LEAST_WORDS
+    words are looked for as they are, word by word, and have scores of 1. A document with several items has a row for
+    each; repeated rows are judged each; no documents or no items give none; other columns are not looked at. More
+    items than fit one index are searched for in passes; all use the term statistics of all items.
     """
     out = None
     for index in _indexes(items):
