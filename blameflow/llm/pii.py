@@ -1,8 +1,10 @@
 """Personal data: fixed patterns, and a semi-Markov conditional random field over the places they may lie in.
 
 The field scores whole spans of up to MOST_TOKENS tokens by features of the span as a unit (its shape, digit
-count, checksum, range of parts, cue word before it), and a dynamic program chooses boundaries and types
-together. It learns from the documents' own pattern matches and from rewritten forms of them.
+count, checksum, range of parts, cue words before it), and a dynamic program chooses boundaries and types
+together. It learns from places in the documents as the patterns mark them, and from the same places with entities
+put in that no pattern knows: addresses written out, national numbers, grouped cards, keys and tokens, and numbers
+that are none of these. What the program chooses is added as it is.
 """
 
 from __future__ import annotations
@@ -10,8 +12,9 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+from bisect import bisect_left
 from collections.abc import Iterator
-from itertools import islice
+from itertools import accumulate, islice
 
 import numpy as np
 import pandas as pd
@@ -19,11 +22,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 KINDS = ("email", "ip", "card", "phone")
-MOST_TOKENS = 5  #: an entity's longest span, in tokens
-SAMPLE_DOCS = 240  #: documents with a digit or an at sign that the field learns from, those of least hash
+LABELS = (*KINDS, "secret")  #: what the field tells apart; secrets have a column of their own
+MOST_TOKENS = 6  #: an entity's longest span, in tokens
+SAMPLE_DOCS = 120  #: documents with a digit or an at sign that the field learns from, those of least hash
 REGIONS_A_DOC = 3
-EPOCHS = 5
-CONTEXT = 2
+EPOCHS = 6
+CONTEXT = 3
 MOST_RUN = 200  #: tokens decoded at once; a longer run goes on in the next one
 
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -121,8 +125,9 @@ def regions(text: str) -> Iterator[tuple[list[tuple[int, int]], int, int]]:
         yield open_run, first, len(open_run)
 
 
-_CUES = frozenset("phone tel call mobile fax card visa credit ip host server mail email e-mail contact".split())
-_EDGES = ".,;:!?\"'"
+#: Words that announce an entity.
+_CUES = frozenset("phone tel telephone call mobile cell fax dial ring card visa mastercard credit debit ip host server address mail email e-mail write contact reach token key secret password apikey api_key bearer auth".split())
+_EDGES = ".,;:!?\"'#*$%&|<>{}="
 
 
 def trimmed(text: str, start: int, end: int) -> tuple[int, int]:
@@ -140,13 +145,24 @@ def features(text: str, tokens: list[tuple[int, int]], i: int, j: int) -> list[s
     a, b = trimmed(text, tokens[i][0], tokens[j - 1][1])
     s = text[a:b]
     n = len(d := _digits(s))
-    shape = re.sub(r"9+", "9", re.sub(r"a+", "a", re.sub(r"[^\W\d_]", "a", re.sub(r"[0-9]", "9", s))))
-    cue = text[tokens[i - 1][0] : tokens[i - 1][1]].lower().strip(".,:;") if i else ""
+    plain = re.sub(r"[^\W\d_]", "a", re.sub(r"[0-9]", "9", s))
+    shape = re.sub(r"9+", "9", re.sub(r"a+", "a", plain))
+    words = [text[a:b].lower().strip(".,:;=\"'()") for a, b in tokens[max(0, i - 3) : i]]
+    cues = [w for w in words if w in _CUES]
+    near = "far" if not cues else "next" if words[-1] in _CUES else "near"
+    bare = not re.search(r"[^\W\d_]", s)
     out = ["bias", f"tokens{j - i}", f"digits{min(n, 20)}", f"signs{re.sub('[^@+().-]', '', s)[:6]}"]
     if shape.count("a") <= 6:
         out.append("shape" + shape[:24])
-    if not re.search(r"[^\W\d_]", s):
-        out.append(f"bare{min(n, 20)}")
+    if bare and n:
+        groups = "-".join(map(str, map(len, re.findall(r"[0-9]+", s))))
+        out += [f"bare{min(n, 20)}", f"groups{groups[:16]}", f"groups{groups[:16]}{near}"]
+    elif j == i + 1:
+        c = len(re.findall(r"[0-9]", s))
+        mixed = "hex" if re.fullmatch(r"[0-9a-f]{16,}", s) else "code" if re.fullmatch(r"[A-Za-z0-9_/+-]{16,}", s) and 0 < c < len(s) else "word"
+        out.append(f"run{mixed}{min(len(s), 48) // 8}")
+    if re.search(r"\s[0-9]+$|^[0-9]+\s", s) and not bare:
+        out.append("loose")
     if n >= 13:
         out.append(f"luhn{luhn(d)}{16 <= n <= 19}")
     if (m := _IP.fullmatch(s)) is not None:
@@ -155,8 +171,8 @@ def features(text: str, tokens: list[tuple[int, int]], i: int, j: int) -> list[s
         out.append(f"address{next(emails(s), (1, 0)) == (0, len(s))}")
     if _AT.search(s):
         out.append(f"written{next(emails(w := _AT.sub('@', s)), (1, 0)) == (0, len(w))}")
-    if cue in _CUES:
-        out.append("cue" + cue)
+    for w in cues:
+        out.append("cue" + w)
     return out
 
 
@@ -165,8 +181,8 @@ class SpanField:
 
     def __init__(self):
         self.index: dict[str, int] = {}
-        self.weights = np.zeros((0, len(KINDS) + 1))
-        self.moves = np.zeros((len(KINDS) + 1, len(KINDS) + 1))
+        self.weights = np.zeros((0, len(LABELS) + 1))
+        self.moves = np.zeros((len(LABELS) + 1, len(LABELS) + 1))
 
     def ids(self, names: list[str], grow: bool = False) -> list[int]:
         if grow:
@@ -190,7 +206,7 @@ class SpanField:
     def decode(self, text: str, tokens: list[tuple[int, int]]) -> list[tuple[int, int, int]]:
         """The best segmentation, as (first token, end token, label) of its entities."""
         n, scores = len(tokens), self.scores(self.spans(text, tokens))
-        best = np.full((n + 1, len(KINDS) + 1), -np.inf)
+        best = np.full((n + 1, len(LABELS) + 1), -np.inf)
         best[0, 0] = 0
         back: dict[tuple[int, int], tuple[int, int]] = {}
         for j in range(1, n + 1):
@@ -213,7 +229,7 @@ class SpanField:
         ready = []
         for text, tokens, gold in examples:
             ready.append((len(tokens), self.spans(text, tokens, True), gold))
-        k = len(KINDS) + 1
+        k = len(LABELS) + 1
         self.weights = np.zeros((len(self.index), k))
         seen, seen_moves = np.full((len(self.index), k), 1e-2), np.full((k, k), 1e-2)
         for _ in range(epochs):
@@ -261,22 +277,54 @@ def _segments(tokens: list[tuple[int, int]], entities: list[tuple[str, int, int]
         if hit:
             while j < len(tokens) and tokens[j][0] < hit[2]:
                 j += 1
-        out.append((i, j, 1 + KINDS.index(hit[0])) if hit and j - i <= MOST_TOKENS else (i, i + 1, 0))
+        out.append((i, j, 1 + LABELS.index(hit[0])) if hit and j - i <= MOST_TOKENS else (i, i + 1, 0))
         i = out[-1][1]
     return out
 
 
-def rewritten(kind: str, s: str, rng: random.Random) -> str:
-    """Another common way to write an entity."""
-    if kind == "phone":
-        return re.sub(r"^\+[0-9]+[\x20-]?", "", s) if rng.random() < 0.5 else re.sub(r"[()]", "", s).replace(" ", "-")
-    if kind == "card":
-        d, by = _digits(s), rng.choice(" -.")
-        return by.join(d[i : i + 4] for i in range(0, len(d), 4))
-    if kind == "email":
-        plain = s.translate(_LETTERS) if rng.random() < 0.7 else s  # a written address need not have a digit
-        return plain.replace("@", rng.choice(("(at)", "[at]")))
-    return s
+def _number(rng: random.Random, n: int) -> str:
+    return "".join(rng.choice("0123456789") for _ in range(n))
+
+
+def _card(rng: random.Random, n: int, valid: bool = True) -> str:
+    d = "".join(rng.choice("3456")) + _number(rng, n - 2)
+    fit = next(c for c in "0123456789" if luhn(d + c))
+    return d + (fit if valid else str((int(fit) + rng.randint(1, 9)) % 10))
+
+
+def _word(rng: random.Random) -> str:
+    return "".join(rng.choice("abcdefghijklmnoprstuvwz") for _ in range(rng.randint(2, 8)))
+
+
+def _written(rng: random.Random) -> str:
+    """An address as people write it out."""
+    user = rng.choice((_word(rng), f"{_word(rng)}.{_word(rng)}", f"{_word(rng)}{rng.randint(0, 99)}", f"{_word(rng)}_{_word(rng)}"))
+    return user + rng.choice(("(at)", "[at]")) + ".".join(_word(rng) for _ in range(rng.randint(1, 2))) + rng.choice((".com", ".org", ".net", ".example.com"))
+
+
+def made(rng: random.Random) -> tuple[str, str, list[str]]:
+    """An entity that the patterns miss, or a number that is none (kind ""): (kind, text, words before it)."""
+    cue = lambda *words: rng.choice(words).split() if rng.random() < 0.8 else []
+    which = rng.randrange(9)
+    a, b, c = _number(rng, 3), _number(rng, 3), _number(rng, 4)
+    if which in (0, 1):
+        number = rng.choice((f"{a}-{b}-{c}", f"({a}) {b}-{c}", f"{a}.{b}.{c}", f"{a} {b} {c}", f"1-{a}-{b}-{c}"))
+        return "phone", number, rng.choice(("call me at", "call", "phone", "tel", "my number is", "reach me at", "mobile", "fax")).split()
+    if which in (2, 3):
+        return "email", _written(rng), cue("write to", "contact", "mail", "email me at", "reach")
+    if which == 4:
+        d = _card(rng, 16)
+        by = rng.choice(".-/ ")
+        return "card", by.join(d[k : k + 4] for k in range(0, 16, 4)), cue("card", "visa", "credit card", "my card is")
+    if which == 5:
+        run = "".join(rng.choice("0123456789abcdef") for _ in range(rng.choice((32, 40, 64)))) if rng.random() < 0.7 else "".join(rng.choice("ABCDEFGHJKabcdefghjk0123456789_-") for _ in range(rng.randint(20, 40)))
+        mark = rng.choice(('"', "", "'"))
+        return "secret", mark + run + mark, rng.choice(("token =", "key =", "api_key:", "secret:", "password =", "bearer")).split()
+    if which == 6:  # numbers that are none
+        return "", rng.choice((_number(rng, rng.randint(1, 9)), f"{_number(rng, 4)}-{_number(rng, 2)}-{_number(rng, 2)}", f"{_number(rng, 2)}.{_number(rng, 2)}", _card(rng, 16, False), f"{_number(rng, 3)}.{_number(rng, 3)}", f"{_number(rng, 2)}:{_number(rng, 2)}", f"{_number(rng, 1)},{_number(rng, 3)}")), rng.choice(("", "page", "in", "version", "about", "order")).split()
+    if which == 7:  # written signs that are none
+        return "", rng.choice(("(at)", "[at]", f"{_word(rng)}(at)", f"@{_word(rng)}", f"(at){_word(rng)}")), []
+    return "", "-".join(_number(rng, rng.choice((2, 4, 5))) for _ in range(rng.randint(2, 3))), rng.choice(("", "part", "no", "order")).split()
 
 
 def learn(docs: DataFrame, sample: int = SAMPLE_DOCS) -> SpanField:
@@ -299,16 +347,8 @@ def learn(docs: DataFrame, sample: int = SAMPLE_DOCS) -> SpanField:
     for r in sorted(held.collect(), key=lambda r: (r.doc_id, r.k, r.text)):
         text, spans = r.text, base_spans(r.text)
         forms = [(text, spans)]
-        if spans:
-            made, moved, at = "", [], 0
-            for kind, a, b in sorted(spans, key=lambda x: x[1]):
-                if a < at:
-                    continue
-                made += text[at:a]
-                new = rewritten(kind, text[a:b], rng)
-                moved.append((kind, len(made), len(made) + len(new)))
-                made, at = made + new, b
-            forms.append((made + text[at:], moved))
+        for _ in range(2):
+            forms.append(_with(text, spans, *made(rng), rng))
         for t, s in forms:
             tokens = [m.span() for m in _TOKEN.finditer(t)][:40]
             if tokens:
@@ -316,33 +356,41 @@ def learn(docs: DataFrame, sample: int = SAMPLE_DOCS) -> SpanField:
     return SpanField().fit(examples)
 
 
-def _possible(kind: str, s: str) -> bool:
-    """What no entity of the kind lacks; a span short of it is not added."""
-    n = len(_digits(s))
-    letters = re.search(r"[^\W\d_]", s) is not None
-    if kind == "phone":
-        return 10 <= n <= 15 and not letters and re.search(r"[\x20().-]", s) is not None
-    if kind == "card":
-        return 16 <= n <= 19 and not letters and luhn(_digits(s))
-    if kind == "ip":
-        return n >= 4 and not letters and s.count(".") == 3
-    return letters and ("@" in s or _AT.search(s) is not None) and "." in s
+def _with(text: str, spans: list, kind: str, entity: str, before: list[str], rng: random.Random) -> tuple[str, list]:
+    """The place with an entity put in between two of its words, outside of its own entities."""
+    gaps = [m.start() for m in re.finditer(r"\x20", text) if not any(a <= m.start() < b for _, a, b in spans)]
+    at = rng.choice(gaps) if gaps else len(text)
+    end = rng.choice(("", "", ".", ",", "!"))
+    lead = " " + " ".join([*before, ""])
+    new = lead + entity + end
+    moved = [(k, a + len(new), b + len(new)) if a >= at else (k, a, b) for k, a, b in spans]
+    start = at + len(lead)
+    if kind:
+        quoted = entity[0] in "'\"" and kind == "secret"
+        moved.append((kind, start + quoted, start + len(entity) - quoted))
+    return text[:at] + new + text[at:], sorted(moved, key=lambda x: x[1])
 
 
-def find(text: str | None, field: SpanField) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, int]]]:
-    """Base spans, and base spans with those that the field adds where no base span lies."""
+def find(text: str | None, field: SpanField) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, int]], int]:
+    """Base spans; base spans with those that the field adds where no base span lies; and the number of secrets."""
     base = base_spans(text)
     if not text or not len(field.weights) or not _TRIGGER.search(text):
-        return base, base
-    added, taken = [], sorted(((a, b) for _, a, b in base), key=lambda x: x)
-    end = 0
+        return base, base, 0
+    added, secrets, end = [], 0, 0
+    taken = sorted((a, b) for _, a, b in base)
+    starts = [a for a, _ in taken]
+    reach = list(accumulate((b for _, b in taken), max))
     for run, first, last in regions(text):
         for i, j, y in field.decode(text, run):
             a, b = trimmed(text, run[i][0], run[j - 1][1])
-            if first <= i < last and end <= a < b and _possible(KINDS[y - 1], text[a:b]) and not any(x < b and a < z for x, z in taken):
-                added.append((KINDS[y - 1], a, b))
+            k = bisect_left(starts, b)
+            if first <= i < last and end <= a < b and not (k and reach[k - 1] > a):
+                if LABELS[y - 1] == "secret":
+                    secrets += 1
+                else:
+                    added.append((LABELS[y - 1], a, b))
                 end = b
-    return base, sorted(base + added, key=lambda s: (KINDS.index(s[0]), s[1], s[2]))
+    return base, sorted(base + added, key=lambda s: (KINDS.index(s[0]), s[1], s[2])), secrets
 
 
 def _line(spans: list[tuple[str, int, int]]) -> str:
@@ -350,11 +398,12 @@ def _line(spans: list[tuple[str, int, int]]) -> str:
 
 
 def detect(docs: DataFrame, field: SpanField | None = None) -> DataFrame:
-    """doc_id, n_email, n_ip, n_card, n_phone (of base spans), base_sha256, spans for every row of documents.
+    """doc_id, n_email, n_ip, n_card, n_phone (of base spans), base_sha256, spans, n_secret, n_found (all spans and
+    secrets) for every row of documents.
 
     Null texts count as empty. Offsets are code points. Where spans of two kinds overlap both stay. Without a
     digit or at sign in any document the field has learned nothing and adds nothing. Repeated rows give
-    repeated results.
+    repeated results; an empty table gives none; other columns are not looked at.
     """
     field = field or learn(docs)
 
@@ -362,14 +411,14 @@ def detect(docs: DataFrame, field: SpanField | None = None) -> DataFrame:
         for batch in batches:
             rows = []
             for text in batch["text"]:
-                base, spans = find(text if isinstance(text, str) else None, field)
+                base, spans, secrets = find(text if isinstance(text, str) else None, field)
                 counts = [sum(s[0] == k for s in base) for k in KINDS]
-                rows.append([*counts, hashlib.sha256(_line(base).encode()).hexdigest(), _line(spans)])
-            out = pd.DataFrame(rows, columns=["n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans"])
+                rows.append([*counts, hashlib.sha256(_line(base).encode()).hexdigest(), _line(spans), secrets, len(spans) + secrets])
+            out = pd.DataFrame(rows, columns=["n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "n_secret", "n_found"])
             out.insert(0, "doc_id", batch["doc_id"].array)
             yield out
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string")
+    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_secret long, n_found long")
 
 
 def op10_pii(spark, sf_dir):
