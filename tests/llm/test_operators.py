@@ -44,6 +44,34 @@ def test_odd_rows_and_empty_tables(odd, name):
     assert OPERATORS[name](odd.limit(0)).count() == 0
 
 
+def test_odd_rows_values(spark, odd):
+    one = {r.doc_id: r for r in language_id.identify(odd).collect()}
+    assert [one[k].lang_pred for k in (2, 3, 4, 5)] == ["und"] * 4 and one[6].lang_pred == one[7].lang_pred != "und" and one[None].held_out is False
+    texts = {r.doc_id: r.text for r in odd.collect()}
+    long = len(texts[6].encode())
+    rep = [(r.doc_id, r.n_bytes, r.n_removed) for r in suffix_dedup.remove_repeats(odd).collect() if r.doc_id is not None]
+    own = brute_repeats([(6, texts[6].encode())])[6][1]
+    assert sorted(rep) == sorted([(1, len(texts[1]), 0), (2, 0, 0), (3, 0, 0), (4, 5, 0), (5, 8, 0), (6, long, own), (7, long, long), (7, long, long), (8, len(texts[8].encode()), 0)])
+    cl = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard.classes(odd).collect() if r.doc_id is not None}
+    assert cl[2] == (0, 2) and cl[3] == (0, 3) and cl[4] == (0, 4) and cl[6] == cl[7] and cl[7][1] == 6 and cl[5] == (1, 5)
+    mx = mixing.mix(odd).collect()
+    assert {r["size"] for r in mx if r.doc_id in (2, 3, 4)} == {0} and len({r.source_size for r in mx}) == 2
+    again = mixing.mixed(odd)
+    assert again.columns == odd.columns and again.filter("doc_id is null").count() == sum(r.copies for r in mx if r.doc_id is None) > 0
+    assert again.count() == sum(r.copies for r in mx)
+    assert {r.spans for r in pii.detect(odd).collect() if r.doc_id in (2, 3, 4)} == {""}
+    tk = token_files.tokenise(odd).collect()
+    assert [r.n_tokens for r in tk if r.doc_id in (2, 3, 4)] == [1, 1, 1] and sorted(r.start for r in tk)[0] == 0
+
+
+def test_empty_tables(spark):
+    docs = spark.createDataFrame([], "doc_id long, text string, lang string, source string, n_chars long")
+    items = spark.createDataFrame([(1, "a b c")], "item_id long, text string")
+    assert decontaminate.contaminated(docs, items).count() == 0 == decontaminate.without_items(docs, items).count()
+    assert exact_topk.top_k(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
+    assert mixing.mixed(docs).count() == 0 and mixing.mixed(docs).columns == docs.columns
+
+
 def test_odd_rows_filters(spark, odd):
     items = spark.createDataFrame([(1, "then it ran away from the dog quickly now"), (2, None), (None, "x"), (3, "")], "item_id long, text string")
     assert decontaminate.contaminated(odd, items).count() == 0
@@ -184,13 +212,13 @@ def test_wand_finds_all_above_the_threshold():
         assert set(got) == {u for u, v in want.items() if v >= 0.4}
 
 
-def test_url_rules(spark):
+def test_url_rules(spark, monkeypatch):
     rng = random.Random(9)
     labels = ["com", "net", "example", "www", "a", "a-b", "b"]
     rules = [(".".join(rng.choice(labels) for _ in range(rng.randint(1, 3))), rng.choice(["/", "/x/", "/x/y/"]), rng.choice(["allow", "block"])) for _ in range(25)]
     rules = list({(h, p): (h, p, v) for h, p, v in rules}.values())
     urls = [(".".join(rng.choice(labels) for _ in range(rng.randint(1, 4))), rng.choice(["", "/", "/x", "/x/", "/x/y/z"])) for _ in range(300)]
-    for (host, path), won in zip(urls, url_rules.sweep(urls, rules)):
+    for (host, path), won in zip(urls, url_rules.RuleSet(rules).sweep(urls)):
         fit = [(len(h + p), len(h), h + p, v) for h, p, v in rules if (host == h or host.endswith("." + h)) and path.startswith(p)]
         assert (won is None) == (not fit)
         assert not fit or len(won[0]) == max(fit)[0]
@@ -201,6 +229,14 @@ def test_url_rules(spark):
     assert got[3] == (4, "example.com", "", None, "allow") and got[4] == got[5] == (5, "a.example.com", "/en/1", "example.com/en/", "block")
     frame = spark.createDataFrame(url_rules.RULES, "host string, path string, verdict string")
     assert sorted(map(tuple, url_rules.judge(pages, frame).collect()), key=str) == sorted(got, key=str)
+    monkeypatch.setattr(url_rules, "RULES_SENT", 2)  # dealt by host
+    monkeypatch.setattr(url_rules, "URLS_A_GROUP", 1)
+    assert sorted(map(tuple, url_rules.judge(pages, frame).collect()), key=str) == sorted(got, key=str)
+    many = spark.createDataFrame([(k, f"x://{h}{p}") for k, (h, p) in enumerate(urls)], "page_id long, url string")
+    all_rules = spark.createDataFrame(rules, "host string, path string, verdict string")
+    here = sorted(map(tuple, url_rules.judge(many, rules).collect()))
+    assert sorted(map(tuple, url_rules.judge(many, all_rules).collect())) == here
+    assert url_rules.judge(pages.limit(0)).count() == url_rules.judge(pages.limit(0), frame).count() == 0
 
 
 def test_mixing(spark, docs):
@@ -222,7 +258,30 @@ def test_mixing(spark, docs):
         assert abs(s.taken[x] - s.target[x]) <= max(0.1 * s.target[x], s.most[x] / 2)
 
 
-def test_topk(spark):
+def test_rates_are_the_balanced_ones(spark):
+    """Against bisection on each source's words, and against other rates that meet the targets too."""
+    rng = np.random.default_rng(3)
+    rows = [(f"s{s}", f"{s}", int(n), int(k)) for s in range(5) for n, k in zip(rng.choice(400, 12, replace=False), rng.integers(1, 9, 12))]
+    got = mixing.plan(spark.createDataFrame(rows, "skey string, source string, size long, docs long")).toPandas()
+    for _, g in got.groupby("skey"):
+        n, k, target = g["size"].to_numpy(float), g["docs"].to_numpy(float), float(g["target"].iloc[0])
+        rate = g["rate"].to_numpy()
+        assert abs((k * n * rate).sum() - target) < 1e-9 * target
+        low, high = -60.0, 60.0
+        for _ in range(200):
+            m = (low + high) / 2
+            low, high = (m, high) if (k * n * np.minimum(3, np.exp(np.minimum(m * n, 50)))).sum() < target else (low, m)
+        assert np.allclose(rate, np.minimum(3, np.exp(np.minimum(m * n, 50))), rtol=1e-7)
+        gap = lambda r: (k * (r * np.log(np.maximum(r, 1e-300)) - r + 1)).sum()
+        for _ in range(50):  # a step to other rates with the same words
+            step = rng.normal(size=len(n))
+            step -= n * (k * n * step).sum() / (k * n * n).sum()
+            other = rate + 1e-3 * step
+            if (other > 0).all() and (other <= 3).all():
+                assert gap(other) >= gap(rate) - 1e-9
+
+
+def test_topk(spark, monkeypatch):
     rng = np.random.default_rng(8)
     rows = [(int(i), [float(x) for x in rng.normal(size=7).astype("f4")], 0) for i in range(300)]
     rows += [(350, None, 1), (351, [1.0, None] + [0.0] * 5, 1), (352, [float("nan")] * 7, 1), (None, [1.0] * 7, 1), (400, rows[0][1], 2), (401, rows[0][1], 2), (401, rows[0][1], 2)]
@@ -233,6 +292,12 @@ def test_topk(spark):
         top = sorted(((-int(a @ b), i) for i, b in fine if i != q))[:5]
         want += [(q, k + 1, i, -s) for k, (s, i) in enumerate(top)]
     assert sorted(map(tuple, exact_topk.top_k(v).collect())) == sorted(want)
+    monkeypatch.setattr(exact_topk, "QUERIES_A_PASS", 2)
+    monkeypatch.setattr(exact_topk, "ROWS_A_BLOCK", 17)
+    monkeypatch.setattr(exact_topk, "DIMENSIONS_A_STEP", 2)
+    monkeypatch.setattr(exact_topk, "SEEDS", 9)
+    monkeypatch.setattr(exact_topk, "QUERIES_A_STEP", 3)
+    assert sorted(map(tuple, exact_topk.top_k(v).collect())) == sorted(want)
 
 
 def test_token_files(spark, docs, tmp_path):
@@ -295,3 +360,144 @@ def test_pipeline_keeps_columns_and_takes_effect(spark, docs):
         kept.append(d.count())
     assert kept[1] == kept[0] and kept[2] < kept[1] and kept[3] <= kept[2]
     assert corpus_pipeline.run(spark, D).count() == kept[4]
+
+
+def test_phrases_are_the_longest_matches():
+    """The lockstep parse against a greedy one, piece by piece."""
+    rng = random.Random(2)
+    text = bytes(rng.choice(b"abc ") for _ in range(300))
+    one = language_id.CrossParser({"a": text, "b": text[:20]})
+
+    def greedy(ref, s):
+        n = 0
+        for at in range(0, len(s), language_id.PIECE):
+            piece = s[at : at + language_id.PIECE]
+            i = 0
+            while i < len(piece):
+                j = i
+                while j < len(piece) and piece[i : j + 1] in ref:
+                    j += 1
+                i, n = max(j, i + 1), n + 1
+        return n
+
+    for k in (1, 7, 256, 257, 900):
+        s = bytes(rng.choice(b"abc ") for _ in range(k))
+        assert one.phrases([s])[0].tolist() == [greedy(text, s), greedy(text[:20], s)]
+
+
+def test_flat_trees_equal_a_walk():
+    rng = np.random.default_rng(4)
+    x, y = rng.normal(size=(300, 5)), None
+    y = (x[:, 0] + x[:, 1] ** 2 > 0.5).astype(float)
+    m = quality.BoostedTrees(trees=8, depth=3).fit(x, y)
+    codes = m.binned(x)
+    want = []
+    for row in codes:
+        total = m.base
+        for f, c, leaf in zip(m.feature, m.cut, m.leaf):
+            node = 0
+            for _ in range(m.depth):
+                node = 2 * node + 1 + int(row[f[node]] > c[node])
+            total += leaf[node - (2**m.depth - 1)]
+        want.append(1 / (1 + np.exp(-total)))
+    assert np.allclose(m.score(x), want) and ((m.score(x) > 0.5) == y).mean() > 0.95
+
+
+def test_short_items_and_passes(spark, docs, monkeypatch):
+    rows = [(1, "so he said: the quick brown fox jumps! and went"), (2, "the quick brown dog jumps"), (3, "\u4eca\u5929\u5929\u6c14\u5f88\u597d\u6211\u4eec\u53bb"), (4, None)]
+    items = spark.createDataFrame([(7, "The quick brown fox jumps"), (8, "\u5929\u6c14\u5f88\u597d"), (9, "fox dog")], "item_id long, text string")
+    found = decontaminate.contaminated(spark.createDataFrame(rows, "doc_id long, text string"), items)
+    assert sorted((r.doc_id, r.item_id) for r in found.collect()) == [(1, 7), (3, 8)]
+    items = spark.read.parquet(f"{D}/benchmark.parquet")
+    whole = sorted(map(tuple, decontaminate.contaminated(docs, items).collect()))
+    monkeypatch.setattr(decontaminate, "INDEX_WORDS", 150)
+    parts = sorted(map(tuple, decontaminate.contaminated(docs, items).collect()))
+    assert [p[:2] for p in parts] == [w[:2] for w in whole] and np.allclose([p[2:] for p in parts], [w[2:] for w in whole])
+
+
+def test_cards_and_phones_equal_the_patterns():
+    rng = random.Random(8)
+    for _ in range(300):
+        t = "".join(rng.choice("0123456789 -+(). a") for _ in range(60))
+        cards = [("card", *m.span()) for m in re.finditer(r"[0-9]([\x20-]?[0-9])+", t) if 16 <= len(re.sub(r"\D", "", m.group())) <= 19 and pii.luhn(re.sub(r"\D", "", m.group()))]
+        phones = [("phone", *m.span()) for m in re.finditer(r"\+[0-9][\x20().0-9-]+[0-9]", t) if 8 <= len(re.sub(r"\D", "", m.group())) <= 15]
+        assert [x for x in pii.base_spans(t) if x[0] in ("card", "phone")] == cards + phones
+
+
+def test_decoding_equals_all_segmentations():
+    text = "call 12 ab@c.d 555-1234 x9 (at)"
+    tokens = [m.span() for m in re.finditer(r"\S+", text)]
+    field = pii.SpanField()
+    spans = field.spans(text, tokens, True)
+    k = len(pii.LABELS) + 1
+    noise = np.random.default_rng(5)
+    for _ in range(5):
+        field.weights, field.moves = noise.normal(size=(len(field.index), k)), noise.normal(size=(k, k))
+        scores = field.scores(spans)
+
+        def best(i, last):
+            if i == len(tokens):
+                return 0.0, ()
+            out = (-np.inf, ())
+            for j in range(i + 1, min(len(tokens), i + pii.MOST_TOKENS) + 1):
+                for y in range(k):
+                    if y or j == i + 1:
+                        rest, tail = best(j, y)
+                        total = field.moves[last, y] + scores[i, j][y] + rest
+                        if total > out[0]:
+                            out = (total, (((i, j, y),) if y else ()) + tail)
+            return out
+
+        assert field.decode(text, tokens) == list(best(0, 0)[1])
+
+
+def test_entities_that_no_pattern_knows(spark):
+    """Recall and precision on held-out places with entities put in; base spans stay."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    field = pii.learn(docs)
+    rng, hit, missed, wrong, secrets = random.Random(99), 0, 0, 0, 0
+    words = [w for r in docs.limit(40).collect() for w in (r.text or "").split()[:40] if w.isalpha()]
+    for _ in range(400):
+        kind, entity, before = pii.made(rng)
+        place = " ".join(rng.choice(words) for _ in range(8))
+        text = f"{place} {' '.join([*before, ''])}{entity} {rng.choice(words)}"
+        base, spans, n = pii.find(text, field)
+        assert set(base) <= set(spans)
+        at = text.index(entity, len(place))
+        near = [s for s in spans if s[1] < at + len(entity) and at < s[2]]
+        if kind == "secret":
+            hit, missed, secrets = hit + (n > 0), missed + (n == 0), secrets + 1
+        elif kind:
+            right = any(k == kind for k, _, _ in near)
+            hit, missed, wrong = hit + right, missed + (not right), wrong + (bool(near) and not right)
+        else:
+            wrong += bool(near)
+    assert hit / (hit + missed) >= 0.9 and hit / (hit + wrong) >= 0.9, (hit, missed, wrong, secrets)
+
+
+def test_forms_that_were_asked_for(spark):
+    field = pii.learn(spark.read.parquet("/root/testdata/sf0.01/documents.parquet"))
+    found = lambda t: [(k, t[a:b]) for k, a, b in pii.find(t, field)[1]]
+    assert found("please call me at 555-123-4567 today") == [("phone", "555-123-4567")]
+    assert found("write to bob(at)example.com soon") == [("email", "bob(at)example.com")]
+    assert found("we meet (at) noon on page 12 of 300") == []
+
+
+def test_pipeline_on_odd_rows(spark, odd):
+    import corpus_pipeline
+
+    odd = odd.withColumn("n_chars", odd.n_chars.cast("long"))
+    d = odd
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        d = corpus_pipeline.stored(stage(spark, d, D), name)
+        assert d.columns == odd.columns, name
+        if name == "language_id":
+            assert d.count() == 6
+        if name == "near_duplicates":  # one long text of three rows stays, and the null id
+            assert sorted(str(r.doc_id) for r in d.collect()) == ["1", "6", "8", "None"]
+    assert d.filter("doc_id is null").count() >= 0
+    assert corpus_pipeline.STAGES[-1][1](spark, d, D).count() == d.count()
+    none = odd.limit(0)
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        none = stage(spark, none, D)
+    assert corpus_pipeline.STAGES[-1][1](spark, none, D).count() == 0
