@@ -8,36 +8,36 @@ document as often as it is taken. A stage works on all rows its predecessor kept
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from blameflow.llm import decontaminate, jaccard, language_id, mixing, token_files
 from blameflow.llm.common import stored
 
 
 def keep_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose text has a language: null texts and texts without a letter go."""
+    """Documents whose text has a language: null texts and texts without a letter go. Repeated rows are judged alike."""
     return language_id.with_language(docs)
 
 
 def keep_one_of_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of linked documents, the one of smallest id."""
+    """Of each group of linked documents, the one of smallest id. Null ids stay, and so do all rows of the id that stays;
+    documents without a word are linked with nothing and stay."""
     copies = jaccard.classes(docs).filter("component_id < doc_id").select("doc_id")
     return docs.join(copies, "doc_id", "left_anti")
 
 
 def drop_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a test item."""
+    """Documents without a test item; null and empty texts hold none. Without test items all stay."""
     return decontaminate.without_items(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Whole copies of documents, so that sources meet their targets: a row for each copy."""
-    copies = mixing.mix(docs).select("doc_id", "copies").filter("copies > 0").groupBy("doc_id").agg(F.max("copies").alias("copies"))
-    return docs.join(copies, "doc_id").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).select(docs.columns)
+    """Whole copies of documents, so that sources meet their targets: a row for each copy. Null ids and repeated rows are
+    documents like others; a document of rate 0 goes; no rows give none."""
+    return mixing.mixed(docs)
 
 
 def write_token_files(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token files of all rows; what they hold, read back."""
+    """Token files of all rows, null texts as empty ones, in ascending id order, null ids first; what they hold, read back."""
     return token_files.tokenise(docs)
 
 
