@@ -9,7 +9,7 @@ import time
 from pyspark.sql import SparkSession
 
 HEADLINE = [
-    "report_q10_like", "detect_cap_q10", "detect_fd_phone", "detect_fd_priority", "detect_ineq_pairs_all", "lineage_q10", "contrib_sum_le", "removal_sum",
+    "report_q10_like", "detect_cap_q10", "detect_fd_phone", "detect_fd_priority", "detect_ineq_pairs", "lineage_q10", "contrib_sum_le", "removal_sum", "removal_two_levels",
     "combined_scores", "split_local", "split_global_cap", "candidate_weights", "explain_greedy", "influence_baseline", "stream_hourly_monitor",
 ]
 
@@ -26,13 +26,14 @@ def main() -> None:
         began = time.perf_counter()
         QUERIES[name](spark, d).write.format("noop").mode("overwrite").save()
         took[name] = round(time.perf_counter() - began, 3)
-    rows = spark.read.parquet(f"{d}/lineitem.parquet").count()
-    for name, scenario, budget in (("experiment_cap", experiments.scenario_cap, max(6, rows // 2000)), ("experiment_phone", experiments.scenario_phone, max(4, rows // 10_000))):
-        began = time.perf_counter()
-        for r in experiments.run(spark, d, scenario, budget):
-            for stage, s in r["seconds"].items():
-                took[f"{name}_{r['splitter']}_{stage}"] = s
-        took[name] = round(time.perf_counter() - began, 3)
+    small = os.path.join(os.path.dirname(d.rstrip("/")), "sf0.01")
+    tenth = [("tenth_", small)] if d.rstrip("/").endswith("sf0.1") and os.path.isdir(small) else []
+    for name in ("cap", "phone"):
+        for prefix, where in [("", d), *tenth]:  # seconds per stage, means over error rates, of the global splitter
+            began = time.perf_counter()
+            for stage, s in experiments.mean_seconds(experiments.sweep(spark, where, experiments.SCENARIOS[name], (0.02, 0.05), splitters=("global",))).items():
+                took[f"{prefix}experiment_{name}_{stage}"] = s
+            took[f"{prefix}experiment_{name}"] = round(time.perf_counter() - began, 3)
     print(json.dumps({"metric": "headline queries and experiments, wall clock", "value": round(sum(took[n] for n in [*HEADLINE, "experiment_cap", "experiment_phone"]), 3), "unit": "sec", "queries": took, "sf": os.path.basename(d.rstrip("/"))}))
 
 

@@ -128,7 +128,7 @@ def _pooled(rows: list[dict]) -> dict:
     return {"precision": p if p is None else round(p, 6), "recall": r if r is None else round(r, 6), "f": round(2 * p * r / (p + r), 6) if p and r else 0.0}
 
 
-def run(spark: SparkSession, sf_dir: str, scenario, rate: float, n: float = 1.0, mode: str = "source_violations", scope: str = "relation", max_pred: int | None = None, seed: str = "") -> list[dict]:
+def run(spark: SparkSession, sf_dir: str, scenario, rate: float, n: float = 1.0, mode: str = "source_violations", scope: str = "relation", max_pred: int | None = None, seed: str = "", splitters: tuple = tuple(SPLITTERS)) -> list[dict]:
     """Error and explanation quality of every splitter over all sources with errors, and seconds per stage. rate: errors
     over the tuples of a source that reach the report."""
     s = scenario(spark, sf_dir, rate, n, seed)
@@ -146,9 +146,9 @@ def run(spark: SparkSession, sf_dir: str, scenario, rate: float, n: float = 1.0,
     induced = sum(p.chosen.count() for p in s.parts.values())
     lineage = scores.select("source", "tid").distinct().count()
     out = []
-    for name, split in SPLITTERS.items():
+    for name in splitters:
         with timer.stage(f"split_{name}"):
-            likely = cut(split(scores, 1.0).select("source", "tid"))
+            likely = cut(SPLITTERS[name](scores, 1.0).select("source", "tid"))
         error, cover, queries = [], [], []
         for source, part in s.parts.items():
             found = likely.filter(F.col("source") == source).select("tid")
@@ -168,9 +168,9 @@ def run(spark: SparkSession, sf_dir: str, scenario, rate: float, n: float = 1.0,
 RATES = (0.02, 0.05, 0.1)  #: errors over the tuples that reach the report
 
 
-def sweep(spark: SparkSession, sf_dir: str, scenario, rates: tuple = RATES, noises: tuple = (1.0,), modes: tuple = ("source_violations",), max_pred: int | None = None) -> list[dict]:
+def sweep(spark: SparkSession, sf_dir: str, scenario, rates: tuple = RATES, noises: tuple = (1.0,), modes: tuple = ("source_violations",), max_pred: int | None = None, splitters: tuple = tuple(SPLITTERS)) -> list[dict]:
     """run() over error rates, shares n of errors inside the ground explanation, and modes."""
-    return [r for e in rates for n in noises for m in modes for r in run(spark, sf_dir, scenario, e, n, m, max_pred=max_pred)]
+    return [r for e in rates for n in noises for m in modes for r in run(spark, sf_dir, scenario, e, n, m, max_pred=max_pred, splitters=splitters)]
 
 
 def mean_seconds(results: list[dict]) -> dict[str, float]:
