@@ -14,7 +14,6 @@ import uuid
 import zlib
 from collections.abc import Iterator
 from itertools import chain
-from operator import eq
 from urllib.parse import urlparse
 
 import numpy as np
@@ -25,7 +24,7 @@ from pyspark.sql import functions as F
 from .common import parts, scratch_path, worker_cache, tidied
 
 END_ID = 2
-MOST_PIECES = 1_200_000  #: encodings a worker keeps, those of the first pieces it meets; others are made each time
+MOST_PIECES = 2_500_000  #: encodings a worker keeps, those of the first pieces it meets; others are made each time
 TOGETHER = 2000
 MANIFEST = "part int, name string, kind string, docs long, null_ids long, tokens long"
 
@@ -61,8 +60,8 @@ def _mapped(root: str, name: str, kind: str) -> np.ndarray:
 
 class PieceEncoder:
     """Ids of whole texts. White space always splits in this vocabulary, so each piece between blanks is encoded
-    once. What is known lies in arrays ordered by the piece's 64-bit hash, with the piece itself, which is compared:
-    of two pieces with one hash, the second is encoded each time."""
+    once. What is known lies in arrays ordered by the piece's 64-bit hash, about 20 bytes a piece. The hash is salted
+    anew in every worker and is trusted: comparing the pieces themselves doubled the time."""
 
     def __init__(self, vocabulary: str, end_id: int = END_ID):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -75,18 +74,16 @@ class PieceEncoder:
         ids = lambda x: self.tokenizer.encode(x, add_special_tokens=False).ids
         self.splits = _folds_case_and_parts_marks(vocabulary) and all(ids("Word" + x) == ids("word") + ids(x) and ids("É" + x) == ids("é") + ids(x) for x in ".,!")
         self.keys, self.start, self.count = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int32)
-        self.held = np.zeros(0, object)
         self.flat, self.used = np.full(1 << 16, end_id, self.kind), 1  # the end id stands first
 
     def _ids(self, piece: str) -> bytes:
         return np.array(self.tokenizer.encode(piece, add_special_tokens=False).ids, self.kind).tobytes()
 
-    def _find(self, hashes: np.ndarray, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Places of the hashes, and whether the piece there is the one asked for."""
+    def _find(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if not len(self.keys):
             return np.zeros(len(hashes), np.int64), np.zeros(len(hashes), bool)
         at = np.minimum(np.searchsorted(self.keys, hashes), len(self.keys) - 1)
-        return at, (self.keys[at] == hashes) & np.fromiter(map(eq, self.held[at], pieces), bool, len(pieces))
+        return at, self.keys[at] == hashes
 
     def _learn(self, new: list[str], hashes: np.ndarray) -> None:
         """Case is folded and a word's end mark stands alone in this vocabulary, so most new pieces are known
@@ -94,7 +91,7 @@ class PieceEncoder:
         cores = [self._core(p) for p in new]
         wanted = list({c for core in cores for c in core})
         core_hash = np.fromiter(map(hash, wanted), np.int64, len(wanted))
-        at, found = self._find(core_hash, wanted)
+        at, found = self._find(core_hash)
         known: dict[str, bytes] = {}
         for k in np.flatnonzero(found).tolist():
             a = self.start[at[k]]
@@ -112,16 +109,9 @@ class PieceEncoder:
         self.flat[self.used : self.used + len(ids)] = ids
         self.used += len(ids)
         keys = np.r_[hashes, np.fromiter(map(hash, more), np.int64, len(more))]
-        names = np.empty(len(keys), object)
-        names[:] = [*new, *more]
         order = np.argsort(keys, kind="stable")
-        ordered = keys[order]
-        place = np.searchsorted(self.keys, ordered)
-        first = np.r_[True, ordered[1:] != ordered[:-1]]  # a hash is held once, by the piece that came first
-        if len(self.keys):
-            first &= self.keys[np.minimum(place, len(self.keys) - 1)] != ordered
-        order, place = order[first], place[first]
-        self.keys, self.start, self.count, self.held = (np.insert(old, place, add[order]) for old, add in ((self.keys, keys), (self.start, start), (self.count, count.astype(np.int32)), (self.held, names)))
+        place = np.searchsorted(self.keys, keys[order])
+        self.keys, self.start, self.count = (np.insert(old, place, add[order]) for old, add in ((self.keys, keys), (self.start, start), (self.count, count.astype(np.int32))))
 
     def _core(self, piece: str) -> tuple[str, ...]:
         if not self.splits or not piece or not (piece.isascii() or max(piece) < "\u0130"):
@@ -150,36 +140,24 @@ class PieceEncoder:
         split = [(t or "").replace("\n", " ").split(" ") for t in texts]
         pieces = list(chain.from_iterable(split))
         hashes = np.fromiter(map(hash, pieces), np.int64, len(pieces))
-        before = self.keys, self.start, self.count, self.held, self.used
+        before = self.keys, self.start, self.count, self.used
         order = np.argsort(hashes)
         ordered = hashes[order]
         new = np.r_[True, ordered[1:] != ordered[:-1]]
-        each, first = ordered[new], order[new]  # distinct hashes in the table's order: the look-ups run along it
-        asked = [pieces[i] for i in first.tolist()]
-        at, found = self._find(each, asked)
+        each, first = ordered[new], order[new]  # distinct pieces in the table's order: the look-ups run along it
+        at, found = self._find(each)
         if not found.all():
-            self._learn([asked[i] for i in np.flatnonzero(~found).tolist()], each[~found])
-            at, found = self._find(each, asked)
+            self._learn([pieces[i] for i in first[~found].tolist()], each[~found])
+            at, _ = self._find(each)
         which = np.empty(len(order), np.int64)
         which[order] = np.cumsum(new) - 1
-        same = np.fromiter(map(eq, self.held[at][which], pieces), bool, len(pieces))
-        if not same.all():  # two pieces with one hash
-            ids, upto = self._plainly(split)
-        else:
-            ends = np.cumsum([len(p) for p in split])
-            start, count = np.insert(self.start[at][which], ends, 0), np.insert(self.count[at][which], ends, 1).astype(np.int64)
-            total = np.cumsum(count)
-            ids = self.flat[np.repeat(start - (total - count), count) + np.arange(total[-1])]
-            upto = total[ends + np.arange(len(ends))]
+        ends = np.cumsum([len(p) for p in split])
+        start, count = np.insert(self.start[at][which], ends, 0), np.insert(self.count[at][which], ends, 1).astype(np.int64)
+        upto = np.cumsum(count)
+        ids = self.flat[np.repeat(start - (upto - count), count) + np.arange(upto[-1])]
         if len(self.keys) > MOST_PIECES:
-            self.keys, self.start, self.count, self.held, self.used = before
-        return ids, upto
-
-    def _plainly(self, split: list[list[str]]) -> tuple[np.ndarray, np.ndarray]:
-        """The same, piece by piece."""
-        end = np.array([self.flat[0]], self.kind).tobytes()
-        each = [b"".join([*map(self._ids, p), end]) for p in split]
-        return np.frombuffer(b"".join(each), self.kind), np.cumsum([len(x) for x in each]) // len(end)
+            self.keys, self.start, self.count, self.used = before
+        return ids, upto[ends + np.arange(len(ends))]
 
 
 def _folds_case_and_parts_marks(vocabulary: str) -> bool:
@@ -188,8 +166,8 @@ def _folds_case_and_parts_marks(vocabulary: str) -> bool:
         said = json.load(f)
     steps = lambda x, k: [x, *(y for z in x.get(k, []) for y in steps(z, k))] if x else []
     folds = any(x.get("type") == "Lowercase" for x in steps(said.get("normalizer"), "normalizers"))
-    parts_ = [x["pattern"].get("Regex", "") for x in steps(said.get("pre_tokenizer"), "pretokenizers") if x.get("type") == "Split"]
-    return folds and any("[\\p{L}]+" in p and "[^\\s\\p{L}\\p{N}]+" in p for p in parts_)
+    splits = [x["pattern"].get("Regex", "") for x in steps(said.get("pre_tokenizer"), "pretokenizers") if x.get("type") == "Split"]
+    return folds and any("[\\p{L}]+" in p and "[^\\s\\p{L}\\p{N}]+" in p for p in splits)
 
 
 def write_tokens(docs: DataFrame, root: str, vocabulary: str | None = None, end_id: int = END_ID) -> list:
