@@ -70,7 +70,7 @@ def n_words(text: Column) -> Column:
     return F.coalesce(F.size(F.array_remove(F.split(spaced, " "), "")), F.lit(0)).cast("long")
 
 
-def parts(texts: list, most_chars: int = 3_000_000) -> Iterator[tuple[int, int]]:
+def parts(texts: list, most_chars: int = 1_500_000) -> Iterator[tuple[int, int]]:
     """Bounds of consecutive slices of about most_chars characters, so that work arrays stay small."""
     start = size = 0
     for i, text in enumerate(texts):
