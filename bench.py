@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 import os
+import sys
 import time
 
 from pyspark.sql import SparkSession
@@ -26,6 +27,7 @@ def main() -> None:
         began = time.perf_counter()
         QUERIES[name](spark, d).write.format("noop").mode("overwrite").save()
         took[name] = round(time.perf_counter() - began, 3)
+        print(name, took[name], file=sys.stderr, flush=True)
     small = os.path.join(os.path.dirname(d.rstrip("/")), "sf0.01")
     tenth = [("tenth_", small)] if d.rstrip("/").endswith("sf0.1") and os.path.isdir(small) else []
     for name in ("cap", "phone"):
@@ -34,6 +36,7 @@ def main() -> None:
             for stage, s in experiments.mean_seconds(experiments.sweep(spark, where, experiments.SCENARIOS[name], (0.02, 0.05), splitters=("global",))).items():
                 took[f"{prefix}experiment_{name}_{stage}"] = s
             took[f"{prefix}experiment_{name}"] = round(time.perf_counter() - began, 3)
+            print(f"{prefix}experiment_{name}", took[f"{prefix}experiment_{name}"], file=sys.stderr, flush=True)
     print(json.dumps({"metric": "headline queries and experiments, wall clock", "value": round(sum(took[n] for n in [*HEADLINE, "experiment_cap", "experiment_phone"]), 3), "unit": "sec", "queries": took, "sf": os.path.basename(d.rstrip("/"))}))
 
 
