@@ -55,7 +55,8 @@ def errors_of(node, tables: dict[str, DataFrame], rules: list, violations: DataF
 
 
 def explain(node, tables: dict[str, DataFrame], rules: list, mode: str = "source_violations", splitter: str = "global", attrs: dict[str, list[str]] | list[str] | None = None, lam: float | None = None, scope: str = "relation", max_pred: int | None = None, opening_cost: float = 1.0, repair: str = "auto", repair_rule=None, trusted=None, drop_pinned: tuple = (), timer: StageTimer | None = None) -> dict[str, DataFrame]:
-    """Explanations per relation: {"report": ...} in the target modes, {source: ...} in the source modes.
+    """Explanations per relation: {"report": ...} in the target modes, {source: ...} in the source modes, for every
+    traced source with attributes; without errors there, an explanation is empty.
 
     attrs: attributes to use, of the report or by source. scope: the tuples that count as clean are those of
     the ``relation``, of the report's lineage (``report_lineage``) or of the violations' (``violation_lineage``).
@@ -87,7 +88,7 @@ def explain(node, tables: dict[str, DataFrame], rules: list, mode: str = "source
         for source, lineage in held.items():
             bad = likely.filter(F.col("source") == source).select("tid")
             use = [a for a in (attrs or {}).get(source, []) if a not in drop_pinned]
-            if not use or bad.isEmpty():
+            if not use:
                 continue
             relation = tables[source] if scope == "relation" else tables[source].join(whole[source], "tid", "left_semi")
             rate = mine.error_rate(bad, lineage) if lam is None else lam
