@@ -238,3 +238,27 @@ def test_rules_without_a_repair_have_no_error_modes(spark):
     for mode in ("target_errors", "source_errors"):
         with pytest.raises(ValueError, match="no repair"):
             explain(Project(Scan("s"), {"v": "v"}), t, [rule], mode, attrs={"s": ["v"]})
+
+
+def test_global_split_on_the_driver_equals_rounds_of_jobs(spark):
+    import random
+
+    from blameflow.operators.separate import global_split
+
+    rng = random.Random(11)
+    rows = [("s", f"v{rng.randrange(25)}", f"t{rng.randrange(18)}", rng.choice((0.2, 0.5, 0.9, 1.4, None))) for _ in range(120)]
+    scores = spark.createDataFrame(rows, "source string, vid string, tid string, c double").groupBy("source", "vid", "tid").max("c").toDF("source", "vid", "tid", "c")
+    picks = lambda held: sorted((r.source, r.tid) for r in global_split(scores, 1.0, held).collect())
+    assert picks(0) == picks(40) == picks(10_000) != []
+
+
+def test_covers_counted_together_equal_those_counted_alone(spark):
+    from blameflow.operators.metrics import covered, explanation_quality
+    from blameflow.operators.mine import combinations
+
+    rows = spark.range(60).selectExpr("cast(id as string) tid", "id % 4 a", "if(id % 5 = 0, null, id % 3) b")
+    found, ground = {"x": ["a = 1", "b = 2"], "none": []}, ["a = 1 and b = 0", "b = 1"]
+    got = covered(combinations(rows, ["a", "b"]), found, ground)
+    for name, queries in found.items():
+        want = explanation_quality(rows, queries, ground).first().asDict()
+        assert got[name] == {k: want[k] for k in ("n_hit", "n_found", "n_true")}
