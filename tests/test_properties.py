@@ -262,3 +262,10 @@ def test_covers_counted_together_equal_those_counted_alone(spark):
     for name, queries in found.items():
         want = explanation_quality(rows, queries, ground).first().asDict()
         assert got[name] == {k: want[k] for k in ("n_hit", "n_found", "n_true")}
+
+
+def test_order_pairs_are_dealt_over_tasks_and_not_formed_as_cells(spark):
+    from blameflow.catalog import QUERIES
+
+    plan = QUERIES["detect_ineq_pairs"](spark, "/root/testdata/sf0.01")._jdf.queryExecution().executedPlan().toString()
+    assert "REPARTITION_BY_NUM" in plan and "Broadcast" not in plan and "Aggregate" not in plan
