@@ -269,3 +269,26 @@ def test_order_pairs_are_dealt_over_tasks_and_not_formed_as_cells(spark):
 
     plan = QUERIES["detect_ineq_pairs"](spark, "/root/testdata/sf0.01")._jdf.queryExecution().executedPlan().toString()
     assert "REPARTITION_BY_NUM" in plan and "Broadcast" not in plan and "Aggregate" not in plan
+
+
+def test_the_best_sets_at_any_size_equal_all_sets():
+    import random
+
+    rng = random.Random(3)
+    for _ in range(60):
+        s = {f"t{k}": rng.choice((10, 20, 35, 50, 110)) for k in range(rng.randrange(1, 9))}
+        gain = lambda some: sum((2 * k - len(some)) * c for k, c in enumerate(sorted((s[t] for t in some), reverse=True), 1))
+        assert gain(separate.best_set(s)) == gain(separate.local_split_exact({t: float(c) for t, c in s.items()}))
+        rows = [(f"v{rng.randrange(6)}", f"t{rng.randrange(8)}", rng.choice((0.2, 0.5, 1.3))) for _ in range(14)]
+        pick, value = separate.best_facilities(rows, 0.6)
+        assert abs(value - separate.global_split_exact(rows, 0.6)[1]) < 1e-9
+    assert len(separate.best_set({f"t{k:02}": 7 for k in range(40)})) == 40
+
+
+def test_the_exact_queries_read_a_given_table(spark):
+    from blameflow.catalog import QUERIES
+
+    d = "/root/testdata/sf0.001"
+    for name in ("inverse_fixes", "pair_distances", "removal_subsets", "split_global_exact", "split_local_exact"):
+        plan = QUERIES[name](spark, d)._jdf.queryExecution().optimizedPlan().toString()
+        assert "parquet" in plan and "LocalRelation" not in plan and "LogicalRDD" not in plan, name
