@@ -80,3 +80,16 @@ def test_cover_on_the_driver_equals_rounds_of_jobs(spark):
     bad = rows.filter("(a = 1 and b = 2) or c = 3 and b = 1")
     here, there = (explain_greedy(rows, bad, ["a", "b", "c"], held=m).collect() for m in (10_000, 0))
     assert here == there and len(here) > 1
+
+
+def test_the_modes_share_what_they_have_in_common(spark, monkeypatch):
+    from blameflow.operators import explain as e
+
+    calls = []
+    real = e.removal_scores
+    monkeypatch.setattr(e, "removal_scores", lambda *a: calls.append("removal") or real(*a))
+    s = experiments.case_hours(spark, D)
+    monkeypatch.setitem(experiments.CASES, "hours", lambda *_: s)
+    monkeypatch.setitem(experiments.TARGETS, "hours", (["hour"], []))
+    rows = {r["mode"]: r for r in experiments.case_precision(spark, D, "hours").collect()}
+    assert calls == ["removal"] and len(rows) == 4 and rows["source_violations"].precision == 1
